@@ -90,6 +90,11 @@ def by_text(df: DataFrame, schema: str, work: Callable[[list], dict]) -> DataFra
     return df.mapInArrow(run, target)
 
 
+def bind(value: Column, body: Callable[[Column], Column]) -> Column:
+    """Evaluate value once and hand it to body as a lambda variable."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
 def trimmed(text: Column) -> Column:
     return F.trim(text, F.lit(SPACE_CHARS))
 

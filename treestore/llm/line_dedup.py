@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treestore.llm.common import ascii_lower, drop_table, materialize, trimmed
+from treestore.llm.common import ascii_lower, bind, drop_table, materialize, trimmed
 
 MIN_CHARS, MIN_DOCS = 1, 10
 BATCHES, FANOUT = 3, 2
@@ -25,11 +25,11 @@ BATCHES, FANOUT = 3, 2
 def line_keys(text: Column, min_chars: int) -> Column:
     """Per line the two halves of its key's hash, null for keys that are too short."""
 
-    def key(line: Column) -> Column:
-        k = ascii_lower(trimmed(line))
+    def hashed(k: Column) -> Column:
         return F.when(F.char_length(k) >= min_chars, F.struct(F.xxhash64(k).alias("h1"), F.xxhash64(F.lit(7), k).alias("h2")))
 
-    return F.transform(F.split(F.coalesce(text, F.lit("")), "\n", -1), key)
+    lines = F.split(F.coalesce(text, F.lit("")), "\n", -1)
+    return F.transform(lines, lambda line: bind(bind(trimmed(line), ascii_lower), hashed))
 
 
 class LineRuns:

@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from treestore.llm.common import materialize, trimmed, words_of
+from treestore.llm.common import bind, materialize, trimmed, words_of
 
 MIN_WORDS = 50
 SYMBOLS, CAPITALS = "[#*$%&|<>]", r"\p{Lu}"
@@ -24,11 +24,6 @@ PRIOR_RANGE = (1.0, 1e6)
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_capitals")
 
 
-def bind(value: Column, body) -> Column:
-    """Evaluate value once and hand it to body as a lambda variable."""
-    return F.get(F.transform(F.array(value), body), F.lit(0))
-
-
 def repeated_words(words: Column) -> Column:
     """Words that lie in a 3-word window found at least twice among the windows of the row."""
 
