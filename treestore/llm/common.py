@@ -6,15 +6,17 @@ import tempfile
 import uuid
 from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: The white space that separates words, as a character class and as characters.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 SPACE_CHARS = " \t\n\x0b\x0c\r"
-#: Texts are handed to numpy or to a tokenizer in runs of about this many characters.
-RUN_CHARS = 4_000_000
+#: Texts are handed to numpy or to a tokenizer in runs of about this many bytes.
+RUN_BYTES = 2_000_000
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -52,19 +54,19 @@ def drop_table(df: DataFrame) -> None:
         at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
 
-def text_runs(texts: list, most: int = RUN_CHARS) -> Iterator[tuple[int, int]]:
-    """Ranges of list positions, each of about `most` characters (one text may be longer)."""
-    at = size = 0
-    for k, text in enumerate(texts):
-        size += len(text or "")
-        if size >= most:
-            yield at, k + 1
-            at, size = k + 1, 0
-    if at < len(texts):
-        yield at, len(texts)
+def runs_of(column: pa.Array, most: int = RUN_BYTES) -> Iterator[tuple[int, int]]:
+    """Ranges of positions of a text, binary or list column, each of about `most` units (one entry may be longer)."""
+    size = pc.list_value_length if pa.types.is_list(column.type) else pc.binary_length
+    ends = np.cumsum(size(column).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64))
+    at = 0
+    while at < len(ends):
+        limit = (ends[at - 1] if at else 0) + most
+        to = max(at + 1, int(np.searchsorted(ends, limit, side="right")))
+        yield at, to
+        at = to
 
 
-def by_text(df: DataFrame, schema: str, work: Callable[[list], dict]) -> DataFrame:
+def by_text(df: DataFrame, schema: str, work: Callable[[list], dict], most: int = RUN_BYTES) -> DataFrame:
     """df is (key..., text); work turns a list of texts into equally long output columns; the keys are passed on.
 
     schema names the keys and then the outputs. A whole text is always within one call.
@@ -80,9 +82,9 @@ def by_text(df: DataFrame, schema: str, work: Callable[[list], dict]) -> DataFra
 
         out = to_arrow_schema(target)
         for batch in batches:
-            texts = batch.column(len(keys)).to_pylist()
-            for a, b in text_runs(texts):
-                made = work(texts[a:b])
+            texts = batch.column(len(keys))
+            for a, b in runs_of(texts, most):
+                made = work(texts.slice(a, b - a).to_pylist())
                 columns = [batch.column(k).slice(a, b - a) for k in range(len(keys))]
                 columns += [pa.array(made[n], out.field(n).type) for n in names[len(keys):]]
                 yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(columns, out, strict=True)], schema=out)
