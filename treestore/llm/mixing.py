@@ -195,7 +195,8 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     begin = F.greatest(F.col("start"), F.col("idx") * block)
     end = F.least(F.col("start") + F.col("size"), (F.col("idx") + 1) * block)
     spans = spans.select("rid", "th", "start", "sid", "idx", (begin - F.col("start")).alias("first"), (begin - F.col("idx") * block).alias("at"), (end - begin).alias("n"))
-    pieces = spans.join(slots, ["sid", "idx"]).withColumn("n", F.least(F.col("n"), F.col("take") - F.col("at"))).where("n > 0")
+    # slots come from a few rows of draws, whose size says nothing of theirs: never broadcast
+    pieces = spans.join(slots.hint("merge"), ["sid", "idx"]).withColumn("n", F.least(F.col("n"), F.col("take") - F.col("at"))).where("n > 0")
     return rows, pieces.select("rid", "th", "start", "epoch", "shard", "slot", "first", "n")
 
 
