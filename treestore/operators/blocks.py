@@ -13,21 +13,23 @@ from collections import OrderedDict
 from collections.abc import Iterable, Iterator
 from decimal import Decimal
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from treestore.functions.values import numeric_value, python_number
 
 MAX_RECORDS, MAX_BYTES, POOL_BYTES = 1000, 2 << 20, 16 << 20
-BLOCKS = "part_id int, eid int, block_no int, block_id bigint, min_nid bigint, max_nid bigint, n_rec int, raw_bytes bigint, comp_bytes bigint, nids array<bigint>, offsets array<int>, payload binary, vmin string, vmax string, nmin decimal(38,6), nmax decimal(38,6)"
+BLOCKS = "part_id int, eid int, block_no int, block_id bigint, min_nid bigint, max_nid bigint, n_rec int, raw_bytes bigint, comp_bytes bigint, nids array<bigint>, idxs array<bigint>, ancs array<array<bigint>>, offsets array<int>, payload binary, vmin string, vmax string, nmin decimal(38,6), nmax decimal(38,6)"
 MODES = ("greedy", "count", "bytes")
 
 
 def streams(nodes: DataFrame, key: str = "name") -> DataFrame:
-    """part_id, eid, nid, value of every node with a value; key index_node also splits a name's stream by index node."""
-    cols = ["part_id", "eid", "nid", "value"] + (["idx"] if key == "index_node" else [])
-    return nodes.where("value is not null").select(*cols)
+    """part_id, eid, nid, value, idx, anc of every node with a value; key index_node makes a stream of each index node (its id stands as eid)."""
+    rows = nodes.where("value is not null").select("part_id", "eid", "nid", "value", "idx", "anc")
+    return rows if key == "name" else rows.withColumn("eid", F.xxhash64("idx").cast("int"))
 
 
 def closes(records: int, size: int, mode: str, max_records: int, max_bytes: int) -> bool:
@@ -65,7 +67,7 @@ def decompress(data: bytes, codec: str = "gzip") -> bytes:
 
 
 def encode_block(part: int, eid: int, number: int, nids: list[int], values: list[str], codec: str = "gzip", level: int = 6) -> tuple:
-    """A row of BLOCKS."""
+    """A block of plain lists: part, eid, number, id, first and last node, records, bytes, compressed bytes, ids, offsets, payload, zones."""
     raw = [v.encode("utf-8", "surrogatepass") for v in values]
     offsets = [0]
     for r in raw:
@@ -96,37 +98,104 @@ def cut(rows: Iterable[tuple], mode: str = "greedy", max_records: int = MAX_RECO
 
 ARROW_BLOCKS = pa.schema(
     [("part_id", pa.int32()), ("eid", pa.int32()), ("block_no", pa.int32()), ("block_id", pa.int64()), ("min_nid", pa.int64()), ("max_nid", pa.int64()), ("n_rec", pa.int32()), ("raw_bytes", pa.int64()), ("comp_bytes", pa.int64())]
-    + [("nids", pa.list_(pa.int64())), ("offsets", pa.list_(pa.int32())), ("payload", pa.binary()), ("vmin", pa.string()), ("vmax", pa.string()), ("nmin", pa.decimal128(38, 6)), ("nmax", pa.decimal128(38, 6))]
+    + [("nids", pa.list_(pa.int64())), ("idxs", pa.list_(pa.int64())), ("ancs", pa.list_(pa.list_(pa.int64()))), ("offsets", pa.list_(pa.int32())), ("payload", pa.binary()), ("vmin", pa.string()), ("vmax", pa.string()), ("nmin", pa.decimal128(38, 6)), ("nmax", pa.decimal128(38, 6))]
 )
+PLAIN_NUMBER = r"^-?[0-9]{1,20}(\.[0-9]{1,6})?$"
+
+
+def numeric_zone(values: pa.Array) -> tuple:
+    """Smallest and largest number among texts."""
+    simple = pc.match_substring_regex(values, PLAIN_NUMBER)
+    found = []
+    plain = values.filter(simple)
+    if len(plain):
+        ends = pc.min_max(plain.cast(pa.decimal128(38, 6)))
+        found += [ends["min"].as_py(), ends["max"].as_py()]
+    rest = values.filter(pc.and_(pc.invert(simple), pc.match_substring_regex(values, "[0-9]")))
+    found += [x for x in map(python_number, pc.unique(rest).to_pylist()) if x is not None and abs(x) < Decimal(10) ** 32]
+    return min(found, default=None), max(found, default=None)
+
+
+def pack(part: int, eid: int, number: int, run: pa.RecordBatch, codec: str, level: int) -> dict:
+    """A block of consecutive rows (part_id, eid, nid, value, idx, anc), whose texts lie next to each other in one buffer."""
+    values = run.column(3)
+    at = np.frombuffer(values.buffers()[1], np.int32)[values.offset : values.offset + len(values) + 1]
+    body = values.buffers()[2][int(at[0]) : int(at[-1])].to_pybytes() if values.buffers()[2] is not None else b""
+    packed = compress(body, codec, level)
+    ends, (nmin, nmax), nids = pc.min_max(values), numeric_zone(values), run.column(2)
+    return {
+        "part_id": part, "eid": eid, "block_no": number, "block_id": nids[-1].as_py(), "min_nid": nids[0].as_py(), "max_nid": nids[-1].as_py(), "n_rec": len(values), "raw_bytes": len(body), "comp_bytes": len(packed),
+        "nids": nids, "idxs": run.column(4), "ancs": run.column(5), "offsets": at - at[0], "payload": packed, "vmin": ends["min"].as_py(), "vmax": ends["max"].as_py(), "nmin": nmin, "nmax": nmax,
+    }
+
+
+def listed(arrays: list, kind: pa.DataType) -> pa.Array:
+    """Arrays as one list column."""
+    parts = [a if isinstance(a, pa.Array) else pa.array(a, kind.value_type) for a in arrays]
+    edges = np.concatenate([[0], np.cumsum([len(a) for a in parts])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(edges), pa.concat_arrays(parts).cast(kind.value_type))
+
+
+def as_batch(held: list[dict]) -> pa.RecordBatch:
+    columns = [listed([h[f.name] for h in held], f.type) if pa.types.is_list(f.type) else pa.array([h[f.name] for h in held], f.type) for f in ARROW_BLOCKS]
+    return pa.RecordBatch.from_arrays(columns, schema=ARROW_BLOCKS)
+
+
+def joined(a: pa.RecordBatch, b: pa.RecordBatch) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.concat_arrays([x, y]) for x, y in zip(a.columns, b.columns, strict=True)], schema=a.schema)
+
+
+def cut_batches(batches: Iterable[pa.RecordBatch], mode: str, max_records: int, max_bytes: int, codec: str, level: int) -> Iterator[pa.RecordBatch]:
+    """Blocks of sorted batches; what is left of a batch's last stream waits for the next batch."""
+    waiting, number, last = None, 0, None
+    held, size = [], 0
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        rows = batch if waiting is None else joined(waiting, batch)
+        waiting = None
+        part, eid = rows.column(0).to_numpy(), rows.column(1).to_numpy()
+        edges = [0, *(np.flatnonzero((part[1:] != part[:-1]) | (eid[1:] != eid[:-1])) + 1).tolist(), len(part)]
+        at = np.frombuffer(rows.column(3).buffers()[1], np.int32)[rows.column(3).offset :][: len(part) + 1].astype(np.int64)
+        for a, b in zip(edges, edges[1:], strict=False):
+            if a == b:
+                continue
+            key = (int(part[a]), int(eid[a]))
+            number, last = (number if key == last else 0), key
+            while a < b:
+                by_count = a + max_records if mode != "bytes" else b + 1
+                by_bytes = int(np.searchsorted(at[a + 1 : b + 1], at[a] + max_bytes)) + a + 1 if mode != "count" else b + 1
+                end = min(by_count, by_bytes)
+                if end > b:
+                    if b == len(part):
+                        waiting = rows.slice(a, b - a)
+                        break
+                    end = b
+                held.append(pack(*key, number, rows.slice(a, end - a), codec, level))
+                size += held[-1]["raw_bytes"]
+                number, a = number + 1, end
+                if size > 8 << 20 or len(held) >= 256:
+                    yield as_batch(held)
+                    held, size = [], 0
+    if waiting is not None:
+        held.append(pack(*last, number, waiting, codec, level))
+    if held:
+        yield as_batch(held)
 
 
 def cut_blocks(values: DataFrame, mode: str = "greedy", max_records: int = MAX_RECORDS, max_bytes: int = MAX_BYTES, whole_streams: bool = False, codec: str = "gzip", level: int = 6) -> DataFrame:
-    """Blocks of values (part_id, eid, nid, value).
+    """Blocks of values (part_id, eid, nid, value and, if there, idx and anc).
 
     Streams are cut inside each part, so no stream is one task; whole_streams cuts each name's stream as a whole
     instead (exact for small data: a stream then is one task).
     """
     if mode not in MODES:
         raise ValueError(mode)
-    rows = values.select(F.lit(0).alias("part_id") if whole_streams else "part_id", "eid", "nid", "value")
+    none = {"idx": F.lit(0).cast("bigint"), "anc": F.array().cast("array<bigint>")}
+    extra = [F.col(c) if c in values.columns else none[c].alias(c) for c in none]
+    rows = values.select(F.lit(0).alias("part_id") if whole_streams else "part_id", "eid", "nid", "value", *extra)
     rows = rows.repartition("part_id", "eid").sortWithinPartitions("part_id", "eid", "nid")
-
-    def run(batches):
-        def each():
-            for b in batches:
-                yield from zip(*(b.column(k).to_pylist() for k in range(4)), strict=True)
-
-        held, size = [], 0
-        for block in cut(each(), mode, max_records, max_bytes, codec, level):
-            held.append(block)
-            size += block[7]
-            if size > 8 << 20 or len(held) >= 256:
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*held, strict=True), ARROW_BLOCKS, strict=True)], schema=ARROW_BLOCKS)
-                held, size = [], 0
-        if held:
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*held, strict=True), ARROW_BLOCKS, strict=True)], schema=ARROW_BLOCKS)
-
-    return rows.mapInArrow(run, BLOCKS)
+    return rows.mapInArrow(lambda it: cut_batches(it, mode, max_records, max_bytes, codec, level), BLOCKS)
 
 
 def count_cuts(values: DataFrame, max_records: int = MAX_RECORDS, whole_streams: bool = True) -> DataFrame:
@@ -137,7 +206,7 @@ def count_cuts(values: DataFrame, max_records: int = MAX_RECORDS, whole_streams:
 
 def directory(blocks: DataFrame) -> DataFrame:
     """Block ids and zone maps, without payloads."""
-    return blocks.drop("payload", "nids", "offsets")
+    return blocks.drop("payload", "nids", "idxs", "ancs", "offsets")
 
 
 def locate(block_ids: list[int], nid: int) -> int | None:
@@ -209,19 +278,26 @@ def worker_pool(limit: int) -> Pool:
     return _pools.setdefault(limit, Pool(limit))
 
 
-def decode(blocks: DataFrame, codec: str = "gzip", store: str = "", pool_bytes: int = POOL_BYTES) -> DataFrame:
-    """part_id, eid, nid, value of the given blocks; each Python worker keeps a pool of decoded ones."""
+def decode(blocks: DataFrame, codec: str = "gzip", store: str = "", pool_bytes: int = POOL_BYTES, structure: bool = True) -> DataFrame:
+    """part_id, eid, nid, value (and idx, anc) of the given blocks; each Python worker keeps a pool of decoded ones."""
+    extra = [("idx", pa.int64()), ("anc", pa.list_(pa.int64()))] if structure else []
+    schema = pa.schema([("part_id", pa.int32()), ("eid", pa.int32()), ("nid", pa.int64()), ("value", pa.string()), *extra])
 
     def run(batches):
-        schema = pa.schema([("part_id", pa.int32()), ("eid", pa.int32()), ("nid", pa.int64()), ("value", pa.string())])
         pool = worker_pool(pool_bytes)
         for batch in batches:
-            for part, eid, no, nids, offsets, payload in zip(*(batch.column(k).to_pylist() for k in range(6)), strict=True):
-                body = pool.get((store, part, eid, no), lambda p=payload: decompress(p, codec))
-                values = pa.StringArray.from_buffers(len(nids), pa.array(offsets, pa.int32()).buffers()[1], pa.py_buffer(body))
-                yield pa.RecordBatch.from_arrays([pa.array([part] * len(nids), pa.int32()), pa.array([eid] * len(nids), pa.int32()), pa.array(nids, pa.int64()), values], schema=schema)
-
-    return blocks.select("part_id", "eid", "block_no", "nids", "offsets", "payload").mapInArrow(run, "part_id int, eid int, nid bigint, value string")
+            parts, eids, numbers = (batch.column(k).to_pylist() for k in range(3))
+            for i, (part, eid, no) in enumerate(zip(parts, eids, numbers, strict=True)):
+                body = pool.get((store, part, eid, no), lambda k=i: decompress(batch.column(5)[k].as_py(), codec))  # noqa: B023
+                nids = batch.column(3)[i].values
+                offsets = np.ascontiguousarray(batch.column(4)[i].values.to_numpy())
+                values = pa.StringArray.from_buffers(len(nids), pa.py_buffer(offsets), pa.py_buffer(body))
+                columns = [pa.array(np.full(len(nids), part, np.int32)), pa.array(np.full(len(nids), eid, np.int32)), nids, values]
+                columns += [batch.column(k)[i].values for k in (6, 7)] if structure else []
+                yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+
+    names = ["part_id", "eid", "block_no", "nids", "offsets", "payload"] + (["idxs", "ancs"] if structure else [])
+    return blocks.select(*names).mapInArrow(run, "part_id int, eid int, nid bigint, value string" + ", idx bigint, anc array<bigint>" * structure)
 
 
 def prune(blocks: DataFrame, op: str, operand) -> DataFrame:

@@ -71,7 +71,7 @@ def restore(nodes: DataFrame) -> DataFrame:
 
 def restore_store(store) -> DataFrame:
     """Full decompression: structure from the node table without values, values from all blocks."""
-    values = store.values(list(range(1, len(store.names) + 1))).select("nid", "value")
+    values = store.values(list(range(1, len(store.names) + 1)), structure=False).select("nid", "value")
     return restore(store.nodes.drop("value").join(values, "nid", "left"))
 
 

@@ -48,12 +48,13 @@ class Evaluator:
     def rows(self, idxs: frozenset[int], value: bool = False, zone: tuple[str, object] | None = None) -> DataFrame:
         """nid, idx, anc (and value) of the nodes of some index nodes."""
         eids = sorted({self.tree.eid[i] for i in idxs})
-        df = self.store.structure(eids, value=value and self.engine == "nodes")
+        if value and self.engine == "blocks":
+            df = self.store.values(eids, zone).select("nid", "idx", "anc", "eid", "value")
+        else:
+            df = self.store.structure(eids, value=value)
         everything = {i for i, e in self.tree.eid.items() if e in set(eids) and i}
         if idxs != everything:
             df = self.among(df, idxs)
-        if value and self.engine == "blocks":
-            df = df.join(self.store.values(eids, zone).select("nid", "value"), "nid")
         if value:
             self.touched += [(e, *(zone or (None, None))) for e in eids]
         return df
@@ -348,14 +349,14 @@ class Evaluator:
 
     def valued(self, at: NodeSet, zone=None) -> DataFrame:
         """nid, idx, anc, value; nodes without a value have null, except under a zone (where they cannot match)."""
-        if at.df is None and self.engine == "nodes":
-            return self.rows(at.idxs, True)
+        if at.df is None and (self.engine == "nodes" or zone is not None or self.store.all_valued(at.idxs)):
+            return self.rows(at.idxs, True, zone)
         if at.df is not None and "value" in at.df.columns:
             return at.df
         rows = self.plain(at)
         eids = sorted({self.tree.eid[i] for i in at.idxs})
         self.touched += [(e, *(zone or (None, None))) for e in eids]
-        return rows.join(self.store.values(eids, zone).select("nid", "value"), "nid", "left" if zone is None else "inner")
+        return rows.join(self.store.values(eids, zone, structure=False).select("nid", "value"), "nid", "left" if zone is None else "inner")
 
     def any(self, at: NodeSet) -> bool:
         if not at.idxs:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -27,7 +28,8 @@ class Store:
         self.spark, self.name, self.names, self.nodes, self.msi, self.codec = spark, name, names, nodes, msi, codec
         self._tree: Tree | None = None
         self._blocks: DataFrame | None = None
-        self._views = 0
+        self._unvalued: set[int] | None = None
+        self.key = f"{name}-{uuid.uuid4().hex[:8]}"
 
     @classmethod
     def create(cls, spark: SparkSession, records: Records, equiv: str = "ordered", eid_order: str = "name") -> Store:
@@ -59,12 +61,19 @@ class Store:
         df = self.nodes.where(F.col("eid").isin(*eids)) if eids else self.nodes.limit(0)
         return df.select("nid", "idx", "anc", "eid", *(["value"] if value else []))
 
-    def values(self, eids: list[int], zone: tuple[str, object] | None = None) -> DataFrame:
-        """part_id, eid, nid, value, decoded from the blocks of some names that a zone allows."""
+    def all_valued(self, idxs) -> bool:
+        """Whether every node of some index nodes has a value, so that blocks alone hold them all."""
+        if self._unvalued is None:
+            rows = self.nodes.where("value is null").select("idx").distinct()
+            self._unvalued = {r["idx"] for r in collected(rows)}
+        return self._unvalued.isdisjoint(idxs)
+
+    def values(self, eids: list[int], zone: tuple[str, object] | None = None, structure: bool = True) -> DataFrame:
+        """part_id, eid, nid, value (and idx, anc), decoded from the blocks of some names that a zone allows."""
         held = self.blocks.where(F.col("eid").isin(*eids)) if eids else self.blocks.limit(0)
         if zone:
             held = B.prune(held, *zone)
-        return B.decode(held, self.codec, self.name)
+        return B.decode(held, self.codec, self.key, structure=structure)
 
     def kept(self, df: DataFrame) -> DataFrame:
         """A shared part of a plan, computed once."""
