@@ -20,6 +20,8 @@ from treestore.llm.common import ascii_lower, bind, drop_table, materialize, tri
 
 MIN_CHARS, MIN_DOCS = 1, 10
 BATCHES, FANOUT = 3, 2
+#: Frequent keys up to this many go into a broadcast table (some 60 bytes each).
+MOST_BROADCAST = 100_000
 
 
 def line_keys(text: Column, min_chars: int) -> Column:
@@ -93,30 +95,60 @@ def batches_by_range(docs: DataFrame, id_col: str, n: int) -> list[DataFrame]:
     return out
 
 
-def drop_frequent_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, batches: int = BATCHES, keep=None) -> DataFrame:
-    """row (struct of the columns in keep, default all), kept_text, n_lines, n_dropped."""
-    runs = LineRuns(docs.sparkSession, min_docs)
-    for part in batches_by_range(docs, id_col, batches):
-        runs.add(part.select(text_col), min_chars)
-    frequent = runs.frequent()
+def bucket_table(frequent: DataFrame, count: int) -> DataFrame:
+    """One row: `buckets`, an array of arrays of keys; a key is in the bucket of its first half modulo their number."""
+    n = 1 << max(0, count - 1).bit_length()
+    held = frequent.groupBy(F.pmod("h1", F.lit(n)).alias("b")).agg(F.collect_list(F.struct("h1", "h2")).alias("keys"))
+    dense = frequent.sparkSession.range(n).withColumnRenamed("id", "b").join(held, "b", "left")
+    entry = F.struct("b", F.coalesce("keys", F.array().cast("array<struct<h1:bigint,h2:bigint>>")).alias("keys"))
+    return dense.agg(F.transform(F.sort_array(F.collect_list(entry)), lambda x: x["keys"]).alias("buckets"))
+
+
+def kept_by_table(docs: DataFrame, row: Column, text_col: str, min_chars: int, frequent: DataFrame, count: int) -> DataFrame:
+    """row, lines, kept: every line is looked up in the broadcast table."""
+    table = F.broadcast(bucket_table(frequent, count).withColumn("one", F.lit(1)))
+    text = F.coalesce(docs[text_col], F.lit(""))
+    rows = docs.select(row, text.alias("whole"), F.lit(1).alias("one")).join(table, "one")
+    rows = rows.select("row", "buckets", F.split("whole", "\n", -1).alias("lines"), line_keys(F.col("whole"), min_chars).alias("keys"))
+
+    def hit(key: Column) -> Column:
+        bucket = F.get(F.col("buckets"), F.pmod(key["h1"], F.size("buckets")).cast("int"))
+        return F.coalesce(F.exists(bucket, lambda x: (x["h1"] == key["h1"]) & (x["h2"] == key["h2"])), F.lit(False))
+
+    kept = F.filter(F.col("lines"), lambda _, i: ~bind(F.get(F.col("keys"), i), hit))
+    return rows.select("row", "lines", kept.alias("kept"))
+
+
+def kept_by_join(docs: DataFrame, row: Column, id_col: str, text_col: str, min_chars: int, frequent: DataFrame) -> DataFrame:
+    """row, lines, kept: positions of frequent lines are found by a join and brought back to their rows by id and text hash."""
     text = F.coalesce(docs[text_col], F.lit(""))
     ident = [docs[id_col].alias("rid"), F.xxhash64(text).alias("rhash")]
     lines = docs.select(*ident, F.posexplode(line_keys(docs[text_col], min_chars)).alias("pos", "k")).where("k is not null")
     hit = lines.select("rid", "rhash", "pos", F.col("k.h1").alias("h1"), F.col("k.h2").alias("h2")).join(frequent, ["h1", "h2"], "left_semi")
     hits = materialize(hit.groupBy("rid", "rhash").agg(F.collect_set("pos").alias("gone")), "line-hits")
     hits = hits.select(F.col("rid").alias("hit_rid"), F.col("rhash").alias("hit_rhash"), "gone")
-    row = F.struct(*[docs[c] for c in (keep or docs.columns)]).alias("row")
     rows = docs.select(row, *ident, text.alias("whole"))
     rows = rows.join(hits, F.col("rid").eqNullSafe(F.col("hit_rid")) & (F.col("rhash") == F.col("hit_rhash")), "left")
-    rows = rows.select("row", "whole", "gone", F.split("whole", "\n", -1).alias("lines"))
+    rows = rows.select("row", "gone", F.split("whole", "\n", -1).alias("lines"))
     left = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), F.col("gone"))
-    kept = F.array_join(F.transform(left, lambda i: F.get(F.col("lines"), i)), "\n")
-    return rows.select(
-        "row",
-        F.when(F.col("gone").isNull(), F.col("whole")).otherwise(kept).alias("kept_text"),
-        F.size("lines").cast("long").alias("n_lines"),
-        F.when(F.col("gone").isNull(), 0).otherwise(F.size("gone")).cast("long").alias("n_dropped"),
-    )
+    kept = F.transform(left, lambda i: F.get(F.col("lines"), i))
+    return rows.select("row", "lines", F.when(F.col("gone").isNull(), F.col("lines")).otherwise(kept).alias("kept"))
+
+
+def drop_frequent_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, batches: int = BATCHES, keep=None, most_broadcast: int = MOST_BROADCAST) -> DataFrame:
+    """row (struct of the columns in keep, default all), kept_text, n_lines, n_dropped."""
+    runs = LineRuns(docs.sparkSession, min_docs)
+    for part in batches_by_range(docs, id_col, batches):
+        runs.add(part.select(text_col), min_chars)
+    frequent = runs.frequent()
+    count = frequent.count()
+    row = F.struct(*[docs[c] for c in (keep or docs.columns)]).alias("row")
+    if count <= most_broadcast:
+        out = kept_by_table(docs, row, text_col, min_chars, frequent, count)
+    else:
+        out = kept_by_join(docs, row, id_col, text_col, min_chars, frequent)
+    n_lines, n_kept = F.size("lines").cast("long"), F.size("kept").cast("long")
+    return out.select("row", F.array_join("kept", "\n").alias("kept_text"), n_lines.alias("n_lines"), (n_lines - n_kept).alias("n_dropped"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
