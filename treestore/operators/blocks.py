@@ -314,3 +314,9 @@ def zone_rows(values: DataFrame, max_records: int) -> DataFrame:
     """Zone maps of blocks cut by count, by expressions only: eid, block_no, n_rec, nmin, nmax."""
     cuts = count_cuts(values, max_records).withColumn("number", numeric_value(F.col("value")))
     return cuts.groupBy("eid", "block_no").agg(F.count(F.lit(1)).alias("n_rec"), F.min("number").alias("nmin"), F.max("number").alias("nmax"), F.max("nid").alias("block_id"))
+
+
+def matched_bitmaps(matched: DataFrame) -> DataFrame:
+    """Matched nodes (nid, idx) as bitmaps: idx, bucket, bits, n."""
+    rows = matched.groupBy("idx", F.bitmap_bucket_number("nid").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("nid")).alias("bits"))
+    return rows.withColumn("n", F.bitmap_count("bits"))
