@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Callable, Iterable, Iterator
@@ -66,6 +68,13 @@ def runs_of(column: pa.Array, most: int = RUN_BYTES) -> Iterator[tuple[int, int]
         at = to
 
 
+def give_back() -> None:
+    """Hand memory that a task has freed back to the system; idle workers stay alive between tasks."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 def by_text(df: DataFrame, schema: str, work: Callable[[list], dict], most: int = RUN_BYTES) -> DataFrame:
     """df is (key..., text); work turns a list of texts into equally long output columns; the keys are passed on.
 
@@ -88,6 +97,7 @@ def by_text(df: DataFrame, schema: str, work: Callable[[list], dict], most: int
                 columns = [batch.column(k).slice(a, b - a) for k in range(len(keys))]
                 columns += [pa.array(made[n], out.field(n).type) for n in names[len(keys):]]
                 yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(columns, out, strict=True)], schema=out)
+        give_back()
 
     return df.mapInArrow(run, target)
 
