@@ -443,7 +443,7 @@ def test_language(spark, small, docs, empty):
 
 def test_language_windows():
     """Folded tables give the plain convolution, whole texts are covered."""
-    net = langid.train(["the cat sat", "le chat noir"] * 20, ["en", "fr"] * 20)
+    net = langid.train([langid.picked(t) for t in ["the cat sat", "le chat noir"] * 20], ["en", "fr"] * 20)
     w = langid.windows_of(b"abc" * 100)
     assert w.shape == (3, langid.WINDOW) and bytes(w.ravel()[:300]) == b"abc" * 100
     pooled = langid.responses(w, net, net.folded())

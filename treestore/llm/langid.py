@@ -15,6 +15,7 @@ a text shorter than a window is one padded window.
 
 from __future__ import annotations
 
+import zlib
 from dataclasses import dataclass
 
 import numpy as np
@@ -104,16 +105,23 @@ def classify(net: Network, texts: list, folded=None) -> tuple[list[str], list[fl
     return langs, scores
 
 
-def train(texts: list[str], labels: list[str], seed: int = SEED) -> Network:
-    """Adam on cross-entropy; languages weigh alike."""
+def picked(text: str | None) -> bytes:
+    """Up to PER_DOCUMENT windows from anywhere in a text, chosen by its own hash; none of a text without letters."""
+    if text is None or not any(c.isalpha() for c in text):
+        return b""
+    data = text.encode("utf-8", "replace")
+    windows = windows_of(data)
+    order = np.random.default_rng(zlib.crc32(data)).permutation(len(windows))
+    return windows[order[:PER_DOCUMENT]].tobytes()
+
+
+def train(samples: list[bytes], labels: list[str], seed: int = SEED) -> Network:
+    """Adam on cross-entropy over the windows of each sample; languages weigh alike."""
     rng = np.random.default_rng(seed)
     languages = sorted(set(labels))
     windows, target = [], []
-    for text, label in zip(texts, labels, strict=True):
-        data = text.encode("utf-8", "replace")
-        w = windows_of(data)
-        for k in rng.permutation(len(w))[:PER_DOCUMENT]:
-            window = w[k].copy()
+    for data, label in zip(samples, labels, strict=True):
+        for window in np.frombuffer(data, np.uint8).reshape(-1, WINDOW).copy():
             if rng.random() < 0.3:  # short texts occur too
                 window[rng.integers(8, WINDOW) :] = 0
             windows.append(window)
@@ -171,19 +179,20 @@ def gradients(net: Network, x: np.ndarray, y: np.ndarray, weight: np.ndarray) ->
 
 
 def sample(docs: DataFrame, id_col: str, text_col: str, lang_col: str, most: int = PER_LANGUAGE) -> list:
-    """About `most` (text, lang) rows of each language, by a hash of the id."""
+    """(lang, id, windows) of about `most` rows of each language, by a hash of the id; the windows are cut out on the executors."""
     pool = docs.where(docs[lang_col].isNotNull() & docs[text_col].isNotNull() & (F.coalesce(crc_mod(docs[id_col], 5), F.lit(0)) != 0))
     counts = pool.groupBy(pool[lang_col].alias("l")).agg(F.count(F.lit(1)).alias("n"))
     rate = materialize(counts.select("l", F.least(F.lit(1.0), F.lit(float(most)) / F.col("n")).alias("rate")), "lang-rates")
     chance = F.shiftrightunsigned(F.xxhash64(pool[id_col], F.lit("sample")), 11) / F.lit(float(1 << 53))
     rows = pool.select(pool[id_col].alias("id"), pool[text_col].alias("t"), pool[lang_col].alias("l"), chance.alias("u")).join(rate, "l").where("u < rate")
-    # a window's worth of places from over the whole text is enough to learn from
-    return sorted((r["l"], r["id"], r["t"]) for r in rows.select("l", "id", "t").collect())
+    kinds = f"l {docs.schema[lang_col].dataType.simpleString()}, id {docs.schema[id_col].dataType.simpleString()}, windows binary"
+    cut = by_text(rows.select("l", "id", "t"), kinds, lambda texts: {"windows": [picked(t) for t in texts]})
+    return sorted((r["l"], r["id"], bytes(r["windows"])) for r in cut.collect() if r["windows"])
 
 
 def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Network:
     """Learn from rows whose id's crc32 modulo 5 is not 0."""
-    rows = [r for r in sample(docs, id_col, text_col, lang_col) if any(c.isalpha() for c in r[2])]
+    rows = sample(docs, id_col, text_col, lang_col)
     return train([r[2] for r in rows], [r[0] for r in rows])
 
 

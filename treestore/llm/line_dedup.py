@@ -109,13 +109,14 @@ def kept_by_table(docs: DataFrame, row: Column, text_col: str, min_chars: int, f
     table = F.broadcast(bucket_table(frequent, count).withColumn("one", F.lit(1)))
     text = F.coalesce(docs[text_col], F.lit(""))
     rows = docs.select(row, text.alias("whole"), F.lit(1).alias("one")).join(table, "one")
-    rows = rows.select("row", "buckets", F.split("whole", "\n", -1).alias("lines"), line_keys(F.col("whole"), min_chars).alias("keys"))
+    rows = rows.select("row", "whole", "buckets", F.split("whole", "\n", -1).alias("lines"))
 
     def hit(key: Column) -> Column:
         bucket = F.get(F.col("buckets"), F.pmod(key["h1"], F.size("buckets")).cast("int"))
         return F.coalesce(F.exists(bucket, lambda x: (x["h1"] == key["h1"]) & (x["h2"] == key["h2"])), F.lit(False))
 
-    kept = F.filter(F.col("lines"), lambda _, i: ~bind(F.get(F.col("keys"), i), hit))
+    # the keys are bound once for each row: named as a column they would be worked out anew for every line
+    kept = bind(line_keys(F.col("whole"), min_chars), lambda keys: F.filter(F.col("lines"), lambda _, i: ~bind(F.get(keys, i), hit)))
     return rows.select("row", "lines", kept.alias("kept"))
 
 

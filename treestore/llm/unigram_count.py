@@ -13,6 +13,7 @@ Defined results: null and empty texts have no tokens and score 0.
 
 from __future__ import annotations
 
+import math
 import re
 
 import ahocorasick
@@ -24,7 +25,7 @@ from treestore.llm.common import by_text
 MODEL = "piece_bpe_32k.model"
 MARK = "▁"
 UNKNOWN_PENALTY = 10.0
-CACHE_SEGMENTS = 300_000
+CACHE_SEGMENTS = 150_000
 SEGMENT = re.compile(f"{MARK}[^{MARK}]*|[^{MARK}]+")
 
 
@@ -40,12 +41,25 @@ class Counter:
             if piece:
                 self.machine.add_word(piece, (len(piece), score))
         self.machine.make_automaton()
-        self.cache: dict[str, tuple[int, float]] = {}
+        self.single = {p for p in self.vocab if len(p) == 1}
+        self.counts: dict[str, int] = {}
+        self.scores: dict[str, float] = {}
 
     def segment(self, text: str) -> tuple[int, float]:
-        """Piece count and score of the best path. State per end position: score, count, width of a fused unknown's tail."""
-        if text in self.vocab and len(text) == 1:
-            return 1, self.vocab[text]
+        """Piece count and score of the best path. Matches come by rising end, at one end the longest first, which is by rising start."""
+        if not self.single.issuperset(text):
+            return self.with_unknown(text)
+        n = len(text)
+        best, count = [0.0] + [-math.inf] * n, [0] * (n + 1)
+        for last, (length, score) in self.machine.iter(text):
+            start = last + 1 - length
+            s = best[start] + score
+            if s > best[last + 1]:
+                best[last + 1], count[last + 1] = s, count[start] + 1
+        return count[n], best[n]
+
+    def with_unknown(self, text: str) -> tuple[int, float]:
+        """The same where characters without a piece occur. State per end position: score, count, whether it ends in an unknown."""
         n = len(text)
         ends: list[list[tuple[int, float]]] = [[] for _ in range(n)]
         for last, (length, score) in self.machine.iter(text):
@@ -53,7 +67,7 @@ class Counter:
         best: list[tuple[float, int, bool]] = [(0.0, 0, False)]
         for last in range(n):
             top, single = None, False
-            for length, score in sorted(ends[last], reverse=True):  # longest first: rising start
+            for length, score in ends[last]:
                 single |= length == 1
                 s, c, _ = best[last + 1 - length]
                 if top is None or s + score > top[0]:
@@ -70,18 +84,13 @@ class Counter:
         if not text:
             return 0, 0.0
         text = text.replace(" ", MARK)
-        count, score = 0, 0.0
-        for part in SEGMENT.findall(text if text[0] == MARK else MARK + text):
-            held = self.cache.get(part)
-            if held is None:
-                if len(self.cache) > CACHE_SEGMENTS:
-                    self.cache.clear()
-                held = self.segment(part)
-                if len(part) < 100:
-                    self.cache[part] = held
-            count += held[0]
-            score += held[1]
-        return count, score
+        parts = SEGMENT.findall(text if text[0] == MARK else MARK + text)
+        if len(self.counts) > CACHE_SEGMENTS:
+            self.counts.clear()
+            self.scores.clear()
+        for part in set(parts).difference(self.counts):
+            self.counts[part], self.scores[part] = self.segment(part)
+        return sum(map(self.counts.__getitem__, parts)), sum(map(self.scores.__getitem__, parts))
 
 
 def load_pieces(path: str) -> list[tuple[str, float]]:
