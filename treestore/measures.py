@@ -5,13 +5,15 @@ from __future__ import annotations
 import time
 from collections.abc import Iterable
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from treestore.baselines import compressors, indexes, item
 from treestore.io import collected
 from treestore.operators import blocks as B
-from treestore.operators.restore import restore
+from treestore.operators.fold import Folder
+from treestore.operators.restore import restore, restore_store
 from treestore.plans.language import parse
 from treestore.plans.reference import Evaluator
 from treestore.plans.select import on_index
@@ -176,3 +178,73 @@ def naive_and_memoised(tree: Tree, text: str) -> tuple[int, int]:
         e.nodes(query.path, 0)
         out.append(e.visits)
     return out[0], out[1]
+
+
+RECORD_SIZES = (10, 100, 300, 1000, 5000)
+BYTE_SIZES = (1 << 10, 8 << 10, 64 << 10, 512 << 10)
+
+
+def block_sizes(store: Store, key: str = "name") -> DataFrame:
+    """unit, size, blocks, comp_bytes, ratio of the values by block size, in records and in bytes; key index_node cuts a stream for each index node."""
+    values, out = B.streams(store.nodes, key), None
+    for unit, sizes in (("records", RECORD_SIZES), ("bytes", BYTE_SIZES)):
+        for size in sizes:
+            cut = B.cut_blocks(values, "count" if unit == "records" else "bytes", max_records=size, max_bytes=size)
+            part = cut.agg(F.count(F.lit(1)).alias("blocks"), F.sum("comp_bytes").alias("comp_bytes"), F.sum("raw_bytes").alias("raw"))
+            part = part.select(F.lit(unit).alias("unit"), F.lit(size).cast("long").alias("size"), "blocks", "comp_bytes", F.round(100 * (1 - F.col("comp_bytes") / F.col("raw")), 4).alias("ratio"))
+            out = part if out is None else out.union(part)
+    return out
+
+
+def fold_counters(store: Store) -> DataFrame:
+    """nodes, merges, lookups, max_stack of folding every record of a store once more, summed over parts (max_stack: the largest)."""
+    rows = store.nodes.where("doc_id >= 0").select("part_id", "doc_id", "nid", "depth", "name")
+    rows = rows.repartition("part_id").sortWithinPartitions("part_id", "nid")
+    names = ("nodes", "merges", "lookups", "max_stack")
+
+    def run(batches):
+        folder, held, doc = Folder(), [], None
+
+        def fold() -> None:
+            top = held[0][0]
+            folder.shapes_of([d - top for d, _ in held], [n for _, n in held])
+
+        for batch in batches:
+            for d, depth, name in zip(*(batch.column(k).to_pylist() for k in (1, 3, 4)), strict=True):
+                if d != doc and held:
+                    fold()
+                    held = []
+                doc = d
+                held.append((depth, name))
+        if held:
+            fold()
+        yield pa.RecordBatch.from_arrays([pa.array([folder.counters[n]], pa.int64()) for n in names], list(names))
+
+    parts = rows.mapInArrow(run, ", ".join(f"{n} bigint" for n in names))
+    return parts.agg(*[F.sum(n).alias(n) for n in names[:3]], F.max("max_stack").alias("max_stack"))
+
+
+def path_methods(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each method looks at to answer suffix paths: all elements (item codec), distinct paths (intervals), visited index nodes (ours)."""
+    s, rows = store_of(spark, sf_dir, "trade"), []
+    n, held = s.nodes.count(), item.interval_paths(s)
+    for suffix in ("item/price", "order/total", "customer/@id"):
+        found = on_index(s.tree, parse(f"//{suffix}"))
+        rows.append((suffix, n, len(held.intervals), found.visits))
+    return spark.createDataFrame(rows, "suffix string, elements_scanned long, paths_tested long, index_visits long")
+
+
+def phase_times(spark: SparkSession, sf_dir: str, corpus: str) -> DataFrame:
+    """Seconds of building (tree, index and nodes, blocks), of a full restore cold and warm, of loading the index, and of the item codec's coding both ways."""
+    build, s = timed(lambda: Store.create(spark, CORPORA[corpus](spark, sf_dir)))
+    cut, _ = timed(lambda: s.blocks.count())
+    load, _ = timed(lambda: len(s.tree))
+    touch = lambda df: df.write.format("noop").mode("overwrite").save()
+    cold, _ = timed(lambda: touch(restore_store(s)))
+    warm, _ = timed(lambda: touch(restore_store(s)))
+    tables = item.code_tables(s.nodes)
+    items = item.item_encode(s.nodes, tables)
+    there, _ = timed(lambda: touch(items))
+    back, _ = timed(lambda: touch(item.item_decode(items, tables)))
+    rows = [("build", build), ("blocks", cut), ("load_index", load), ("restore_cold", cold), ("restore_warm", warm), ("item_encode", there), ("item_decode_with_encode", back)]
+    return spark.createDataFrame([(corpus, k, round(v, 3)) for k, v in rows], "corpus string, phase string, seconds double")

@@ -29,7 +29,7 @@ MODES = ("greedy", "count", "bytes")
 def streams(nodes: DataFrame, key: str = "name") -> DataFrame:
     """part_id, eid, nid, value, idx, anc of every node with a value; key index_node makes a stream of each index node (its id stands as eid)."""
     rows = nodes.where("value is not null").select("part_id", "eid", "nid", "value", "idx", "anc")
-    return rows if key == "name" else rows.withColumn("eid", F.xxhash64("idx").cast("int"))
+    return rows if key == "name" else rows.withColumn("eid", F.hash("idx"))
 
 
 def closes(records: int, size: int, mode: str, max_records: int, max_bytes: int) -> bool:

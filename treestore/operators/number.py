@@ -16,6 +16,8 @@ from treestore.io import collected, materialize
 from treestore.operators.fold import Folder
 from treestore.sources.corpora import Records
 
+#: A task forgets its interned shapes beyond this many classes.
+FOLDER_CLASSES = 500_000
 NODES = "part_id int, doc_id bigint, nid bigint, pnid bigint, depth int, eid int, name string, last_nid bigint, anc array<bigint>, value string, cls string, pcls string"
 
 
@@ -118,6 +120,8 @@ def number(spark: SparkSession, records: Records, equiv: str = "ordered", eid_or
             texts, classes, parents = label.to_pylist(), [], []
             depth_list = depths.tolist()
             for a, n in zip(starts.tolist(), sizes[filled].tolist(), strict=True):
+                if len(folder.class_of) > FOLDER_CLASSES:  # classes are hashes of content, so a new folder gives the same ones
+                    folder = Folder(equiv, folder.order)
                 classes += folder.classes(depth_list[a : a + n], texts[a : a + n], up_class)
             lens = up_depth + depths
             offsets = np.concatenate([[0], np.cumsum(lens)])

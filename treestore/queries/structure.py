@@ -241,25 +241,29 @@ UNION ALL SELECT 'between 1000 and 1010', count(*), CAST(sum(CASE WHEN lo <= 101
 """
 
 
-def sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """For each block size and selectivity: matching records, and blocks that hold one."""
-    s = store_of(spark, sf_dir, "line_table")
-    prices = B.streams(s.nodes).where(F.col("eid") == s.names.index("price") + 1).withColumn("x", numeric_value(F.col("value")))
-    cuts = prices.agg(*[F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY x)").alias(f"q{k}") for k, q in enumerate((0.001, 0.01, 0.2))]).first()
-    out = None
-    for size in SELECTIVITY:
-        blocks = B.count_cuts(prices, size).groupBy("block_no").agg(*[F.sum((F.col("x") <= F.lit(str(c)).cast("decimal(38,6)")).cast("long")).alias(f"m{k}") for k, c in enumerate(cuts)])
-        total = blocks.agg(*[F.sum(f"m{k}").alias(f"matched{k}") for k in range(3)], *[F.sum((F.col(f"m{k}") > 0).cast("long")).alias(f"touched{k}") for k in range(3)])
-        part = total.select(F.lit(size).cast("long").alias("block_size"), *total.columns)
-        out = part if out is None else out.union(part)
-    return out
-
-
-QUERIES["selectivity_sweep"] = sweep
-ORACLES["selectivity_sweep"] = f"WITH p AS (SELECT l_extendedprice AS x, row_number() OVER (ORDER BY {LINE_KEY}) - 1 AS i FROM lineitem), c AS (SELECT quantile_disc(x, 0.001) AS q0, quantile_disc(x, 0.01) AS q1, quantile_disc(x, 0.2) AS q2 FROM p)" + " UNION ALL ".join(
-    f" SELECT CAST({k} AS BIGINT) AS block_size, CAST(sum(m0) AS BIGINT) AS matched0, CAST(sum(m1) AS BIGINT) AS matched1, CAST(sum(m2) AS BIGINT) AS matched2, CAST(count(*) FILTER (WHERE m0 > 0) AS BIGINT) AS touched0, CAST(count(*) FILTER (WHERE m1 > 0) AS BIGINT) AS touched1, CAST(count(*) FILTER (WHERE m2 > 0) AS BIGINT) AS touched2 FROM (SELECT i // {k} AS b, count(*) FILTER (WHERE x <= q0) AS m0, count(*) FILTER (WHERE x <= q1) AS m1, count(*) FILTER (WHERE x <= q2) AS m2 FROM p, c GROUP BY 1)"
-    for k in SELECTIVITY
-)
+def sweep(corpus: str, name: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """For each block size and selectivity (0.1, 1, 20 %): matching records, and blocks that hold one."""
+        s = store_of(spark, sf_dir, corpus)
+        values = B.streams(s.nodes).where(F.col("eid") == s.names.index(name) + 1).withColumn("x", numeric_value(F.col("value")))
+        cuts = values.agg(*[F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY x)").alias(f"q{k}") for k, q in enumerate((0.001, 0.01, 0.2))]).first()
+        out = None
+        for size in SELECTIVITY:
+            blocks = B.count_cuts(values, size).groupBy("block_no").agg(*[F.sum((F.col("x") <= F.lit(str(c)).cast("decimal(38,6)")).cast("long")).alias(f"m{k}") for k, c in enumerate(cuts)])
+            total = blocks.agg(*[F.sum(f"m{k}").alias(f"matched{k}") for k in range(3)], *[F.sum((F.col(f"m{k}") > 0).cast("long")).alias(f"touched{k}") for k in range(3)])
+            part = total.select(F.lit(size).cast("long").alias("block_size"), *total.columns)
+            out = part if out is None else out.union(part)
+        return out
+
+    return run
+
+
+for corpus, name, value, source, key in (("line_table", "price", "l_extendedprice", "lineitem", LINE_KEY), ("order_book", "total", "o_totalprice", "orders", "o_orderkey"), ("library", "chars", "n_chars", "documents", "doc_id")):
+    QUERIES[f"selectivity_sweep_{corpus}"] = sweep(corpus, name)
+    ORACLES[f"selectivity_sweep_{corpus}"] = f"WITH p AS (SELECT {value} AS x, row_number() OVER (ORDER BY {key}) - 1 AS i FROM {source}), c AS (SELECT quantile_disc(x, 0.001) AS q0, quantile_disc(x, 0.01) AS q1, quantile_disc(x, 0.2) AS q2 FROM p)" + " UNION ALL ".join(
+        f" SELECT CAST({k} AS BIGINT) AS block_size, CAST(sum(m0) AS BIGINT) AS matched0, CAST(sum(m1) AS BIGINT) AS matched1, CAST(sum(m2) AS BIGINT) AS matched2, CAST(count(*) FILTER (WHERE m0 > 0) AS BIGINT) AS touched0, CAST(count(*) FILTER (WHERE m1 > 0) AS BIGINT) AS touched1, CAST(count(*) FILTER (WHERE m2 > 0) AS BIGINT) AS touched2 FROM (SELECT i // {k} AS b, count(*) FILTER (WHERE x <= q0) AS m0, count(*) FILTER (WHERE x <= q1) AS m1, count(*) FILTER (WHERE x <= q2) AS m2 FROM p, c GROUP BY 1)"
+        for k in SELECTIVITY
+    )
 
 
 def pool_sim(spark: SparkSession, sf_dir: str) -> DataFrame:

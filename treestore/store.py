@@ -35,7 +35,7 @@ class Store:
     def create(cls, spark: SparkSession, records: Records, equiv: str = "ordered", eid_order: str = "name") -> Store:
         classed, names = number(spark, records, equiv, eid_order)
         classed = materialize(classed, f"{records.name}-classed")
-        msi = materialize(index_of(classed).coalesce(1), f"{records.name}-msi")
+        msi = materialize(index_of(classed), f"{records.name}-msi")
         m = msi.count()
         nodes = classed.join(small(msi.select("cls", "idx"), m), "cls").select(*NODE_COLUMNS)
         nodes = nodes.sortWithinPartitions("part_id", "eid", "nid") if m <= 200_000 else nodes.repartition("part_id").sortWithinPartitions("part_id", "eid", "nid")
@@ -113,6 +113,16 @@ class Store:
             read += (B.prune(held, op, operand) if op else held).count()
         return {"index_visits": picked.visits, "index_nodes": len(self.tree), "found": len(picked.found), "blocks": total, "blocks_of_names": touched, "blocks_read": read}
 
+    def trace(self, text: str) -> DataFrame:
+        """seq, part_id, eid, block_no, raw_bytes of the blocks that a query reads, name by name."""
+        e, out = Evaluator(self, "blocks"), None
+        e.result(parse(text))
+        for seq, (eid, op, operand) in enumerate(dict.fromkeys(e.touched)):
+            held = self.blocks.where(F.col("eid") == eid)
+            part = (B.prune(held, op, operand) if op else held).select(F.lit(seq).alias("seq"), "part_id", "eid", "block_no", "raw_bytes")
+            out = part if out is None else out.union(part)
+        return self.spark.createDataFrame([], "seq int, part_id int, eid int, block_no int, raw_bytes long") if out is None else out
+
     def save(self, path: str) -> None:
         self.nodes.write.mode("overwrite").parquet(f"{path}/nodes")
         self.msi.write.mode("overwrite").parquet(f"{path}/msi")
