@@ -83,9 +83,9 @@ class LineRuns:
 
 
 def batches_by_range(docs: DataFrame, id_col: str, n: int) -> list[DataFrame]:
-    """n slices of the id's range; where files are clustered by id, statistics let a slice read only its own part."""
+    """n slices of an integer id's range; where files are clustered by id, statistics let a slice read only its own part. Other ids make one slice."""
     low, high = docs.agg(F.min(id_col), F.max(id_col)).first()
-    if low is None or high == low or n < 2:
+    if not isinstance(low, int) or high == low or n < 2:
         return [docs]
     edges = [low + (high - low) * k // n for k in range(1, n)]
     col, out = F.col(id_col), []
