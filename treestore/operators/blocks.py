@@ -22,6 +22,8 @@ from pyspark.sql import functions as F
 from treestore.functions.values import numeric_value, python_number
 
 MAX_RECORDS, MAX_BYTES, POOL_BYTES = 1000, 2 << 20, 16 << 20
+#: Rows that decoding hands on together.
+DECODED_ROWS = 20_000
 BLOCKS = "part_id int, eid int, block_no int, block_id bigint, min_nid bigint, max_nid bigint, n_rec int, raw_bytes bigint, comp_bytes bigint, nids array<bigint>, idxs array<bigint>, ancs array<array<bigint>>, offsets array<int>, payload binary, vmin string, vmax string, nmin decimal(38,6), nmax decimal(38,6)"
 MODES = ("greedy", "count", "bytes")
 
@@ -278,13 +280,17 @@ def worker_pool(limit: int) -> Pool:
     return _pools.setdefault(limit, Pool(limit))
 
 
+def together(held: list[list[pa.Array]], schema: pa.Schema) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.concat_arrays(list(c)) for c in zip(*held, strict=True)], schema=schema)
+
+
 def decode(blocks: DataFrame, codec: str = "gzip", store: str = "", pool_bytes: int = POOL_BYTES, structure: bool = True) -> DataFrame:
     """part_id, eid, nid, value (and idx, anc) of the given blocks; each Python worker keeps a pool of decoded ones."""
     extra = [("idx", pa.int64()), ("anc", pa.list_(pa.int64()))] if structure else []
     schema = pa.schema([("part_id", pa.int32()), ("eid", pa.int32()), ("nid", pa.int64()), ("value", pa.string()), *extra])
 
     def run(batches):
-        pool = worker_pool(pool_bytes)
+        pool, held, rows = worker_pool(pool_bytes), [], 0
         for batch in batches:
             parts, eids, numbers = (batch.column(k).to_pylist() for k in range(3))
             for i, (part, eid, no) in enumerate(zip(parts, eids, numbers, strict=True)):
@@ -294,7 +300,13 @@ def decode(blocks: DataFrame, codec: str = "gzip", store: str = "", pool_bytes:
                 values = pa.StringArray.from_buffers(len(nids), pa.py_buffer(offsets), pa.py_buffer(body))
                 columns = [pa.array(np.full(len(nids), part, np.int32)), pa.array(np.full(len(nids), eid, np.int32)), nids, values]
                 columns += [batch.column(k)[i].values for k in (6, 7)] if structure else []
-                yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+                held.append([c.cast(f.type) for c, f in zip(columns, schema, strict=True)])
+                rows += len(nids)
+                if rows >= DECODED_ROWS:
+                    yield together(held, schema)
+                    held, rows = [], 0
+        if held:
+            yield together(held, schema)
 
     names = ["part_id", "eid", "block_no", "nids", "offsets", "payload"] + (["idxs", "ancs"] if structure else [])
     return blocks.select(*names).mapInArrow(run, "part_id int, eid int, nid bigint, value string" + ", idx bigint, anc array<bigint>" * structure)

@@ -54,6 +54,7 @@ class Store:
         if self._blocks is None:
             cut = B.cut_blocks(B.streams(self.nodes), codec=self.codec)
             self._blocks = materialize(cut.sortWithinPartitions("part_id", "eid", "block_no"), f"{self.name}-blocks")
+            self.all_valued(())
         return self._blocks
 
     def structure(self, eids: list[int], value: bool = False) -> DataFrame:
