@@ -247,8 +247,7 @@ class Encoder:
         """Words of each text; all of them can be looked up afterwards."""
         cut = [self.pattern.findall(t) if t else [] for t in texts]
         if len(self.packed) > CACHE_WORDS:
-            self.packed.clear()
-            self.spelled.clear()
+            self.forget()
         new = list({w for words in cut for w in words}.difference(self.packed))
         if new:
             for word, ids in zip(new, replay([w.encode("utf-8", "replace") for w in new], self.ranks, self.pairs), strict=True):
@@ -256,6 +255,10 @@ class Encoder:
                 self.spelled[word] = str(ids)[1:-1].replace(" ", "")
         return cut
 
+    def forget(self) -> None:
+        self.packed.clear()
+        self.spelled.clear()
+
     def ids(self, words: list[str]) -> np.ndarray:
         return np.frombuffer(b"".join(map(self.packed.__getitem__, words)), np.int32)
 
@@ -295,7 +298,7 @@ def encode(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", tex
     kind = docs.schema[id_col].dataType.simpleString()
     schema = f"doc_id {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
     work = lambda texts: digests(encoder_for(path, pattern), texts, with_ids)
-    return by_text(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col)), schema, work, RUN_BYTES)
+    return by_text(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col)), schema, work, RUN_BYTES, lambda: encoder_for(path, pattern).forget())
 
 
 def decode(tokens: DataFrame, path: str, pattern: str) -> DataFrame:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import contextlib
 import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterable, Iterator
@@ -70,15 +71,16 @@ def runs_of(column: pa.Array, most: int = RUN_BYTES) -> Iterator[tuple[int, int]
 
 def give_back() -> None:
     """Hand memory that a task has freed back to the system; idle workers stay alive between tasks."""
+    gc.collect()
     pa.default_memory_pool().release_unused()
     with contextlib.suppress(OSError, AttributeError):
         ctypes.CDLL("libc.so.6").malloc_trim(0)
 
 
-def by_text(df: DataFrame, schema: str, work: Callable[[list], dict], most: int = RUN_BYTES) -> DataFrame:
+def by_text(df: DataFrame, schema: str, work: Callable[[list], dict], most: int = RUN_BYTES, done: Callable[[], None] | None = None) -> DataFrame:
     """df is (key..., text); work turns a list of texts into equally long output columns; the keys are passed on.
 
-    schema names the keys and then the outputs. A whole text is always within one call.
+    schema names the keys and then the outputs. A whole text is always within one call. done is called at a task's end.
     """
     from pyspark.sql.types import StructType
 
@@ -97,6 +99,8 @@ def by_text(df: DataFrame, schema: str, work: Callable[[list], dict], most: int
                 columns = [batch.column(k).slice(a, b - a) for k in range(len(keys))]
                 columns += [pa.array(made[n], out.field(n).type) for n in names[len(keys):]]
                 yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip(columns, out, strict=True)], schema=out)
+        if done is not None:
+            done()
         give_back()
 
     return df.mapInArrow(run, target)

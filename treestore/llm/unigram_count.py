@@ -80,14 +80,17 @@ class Counter:
             best.append(top)
         return best[n][1], best[n][0]
 
+    def forget(self) -> None:
+        self.counts.clear()
+        self.scores.clear()
+
     def text(self, text: str | None) -> tuple[int, float]:
         if not text:
             return 0, 0.0
         text = text.replace(" ", MARK)
         parts = SEGMENT.findall(text if text[0] == MARK else MARK + text)
         if len(self.counts) > CACHE_SEGMENTS:
-            self.counts.clear()
-            self.scores.clear()
+            self.forget()
         for part in set(parts).difference(self.counts):
             self.counts[part], self.scores[part] = self.segment(part)
         return sum(map(self.counts.__getitem__, parts)), sum(map(self.scores.__getitem__, parts))
@@ -119,7 +122,7 @@ def count_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: s
         return {"n_tokens": [m[0] for m in made], "score": [m[1] for m in made], "n_chars_seen": [len(t or "") for t in texts]}
 
     schema = f"doc_id {kind}, n_tokens bigint, score double, n_chars_seen bigint"
-    return by_text(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col)), schema, work)
+    return by_text(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col)), schema, work, done=lambda: counter_for(path).forget())
 
 
 def query(spark, sf_dir: str) -> DataFrame:
