@@ -30,11 +30,15 @@ class NodeSet:
 
 @dataclass
 class Truth:
-    """For a set of index nodes: those where a condition always holds, those where it depends, and the nodes (nid, idx) for the latter."""
+    """For a set of index nodes: those where a condition always holds, those where it depends, and the nodes (nid) for the latter.
+
+    own: a test of the node's own value that says the same as df, where there is one; its zone lets blocks be skipped.
+    """
 
     true: frozenset[int]
     maybe: frozenset[int]
     df: DataFrame | None = None
+    own: object = None
 
 
 class Evaluator:
@@ -127,6 +131,11 @@ class Evaluator:
         idxs = truth.true | truth.maybe
         if not truth.maybe:
             return NodeSet(idxs, None if at.df is None else (at.df if idxs == at.idxs else self.among(at.df, idxs)))
+        if truth.own is not None and not truth.true:
+            if at.df is None:
+                return NodeSet(idxs, self.rows(idxs, True, getattr(truth.own, "zone", None)).where(truth.own(F.col("value"))))
+            if "value" in at.df.columns:
+                return NodeSet(idxs, at.df.where(truth.own(F.col("value"))))
         base = at.df if at.df is not None else self.rows(idxs, self.engine == "nodes")
         if not truth.true:
             return NodeSet(idxs, base.join(truth.df.select("nid"), "nid", "left_semi"))
@@ -247,10 +256,10 @@ class Evaluator:
     def held(self, live: frozenset[int], pairs: DataFrame | None) -> Truth:
         if pairs is None:
             return Truth(frozenset(), frozenset())
-        return Truth(frozenset(), live, pairs.select(F.col("ctx").alias("nid")).distinct())
+        return Truth(frozenset(), live, pairs.select(F.col("ctx").alias("nid")))
 
     def both(self, op: str, parts: list[Truth], idxs: frozenset[int]) -> Truth:
-        out = parts[0]
+        out, own = parts[0], joint(op, parts)
         for t in parts[1:]:
             if op == "and":
                 true = out.true & t.true
@@ -261,8 +270,9 @@ class Evaluator:
                 true = out.true | t.true
                 maybe = (out.maybe | t.maybe) - true
                 dfs = [x.df for x in (out, t) if x.df is not None]
-                df = (dfs[0] if len(dfs) == 1 else dfs[0].select("nid").union(dfs[1].select("nid")).distinct()) if dfs and maybe else None
+                df = (dfs[0] if len(dfs) == 1 else dfs[0].select("nid").union(dfs[1].select("nid"))) if dfs and maybe else None
             out = Truth(true, maybe, df if maybe else None)
+        out.own = own
         return out
 
     def spread(self, t: Truth, idxs: frozenset[int]) -> DataFrame | None:
@@ -284,7 +294,10 @@ class Evaluator:
             return Truth(idxs if rows.where(test(F.col("value"))).limit(1).count() else frozenset(), frozenset())
         reached, _ = self.structural(idxs, operand.steps)
         live = frozenset(i for i, r in reached.items() if r)
-        return self.held(live, self.pairs(live, operand, True, test) if live else None)
+        out = self.held(live, self.pairs(live, operand, True, test) if live else None)
+        if all(s.axis == "self" and not s.preds for s in operand.steps):
+            out.own = test
+        return out
 
     def aggregated(self, x: Aggregate, test, idxs: frozenset[int]) -> Truth:
         """Contexts whose aggregate passes; contexts without nodes count as empty."""
@@ -322,7 +335,7 @@ class Evaluator:
         typed = isinstance(left, Aggregate) or isinstance(right, Aggregate)
         strings = F.lit(False) if typed else operator(op, F.col("ta"), F.col("tb"))
         hit = a.join(b, "ctx").where(F.when(numeric, operator(op, F.col("na"), F.col("nb"))).otherwise(F.coalesce(strings, F.lit(False))))
-        return Truth(frozenset(), idxs, hit.select(F.col("ctx").alias("nid")).distinct())
+        return Truth(frozenset(), idxs, hit.select(F.col("ctx").alias("nid")))
 
     def side(self, x, idxs: frozenset[int]) -> DataFrame | None:
         """ctx, text, num of an operand."""
@@ -428,6 +441,23 @@ class Evaluator:
         return bool(t.true) or (t.df is not None and t.df.limit(1).count() > 0)
 
 
+def joint(op: str, parts: list[Truth]):
+    """One test of the own value for several over the same index nodes; under `and` the first zone holds for all."""
+    if any(t.own is None or t.true or t.maybe != parts[0].maybe for t in parts):
+        return None
+    tests = [t.own for t in parts]
+
+    def test(value: Column) -> Column:
+        out = tests[0](value)
+        for t in tests[1:]:
+            out = out & t(value) if op == "and" else out | t(value)
+        return out
+
+    if op == "and" and (zones := [t.zone for t in tests if hasattr(t, "zone")]):
+        test.zone = zones[0]
+    return test
+
+
 def rooted(x):
     if isinstance(x, Aggregate):
         return Aggregate(x.op, rooted(x.path))
