@@ -27,9 +27,9 @@ from treestore.llm.common import by_text
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 #: Words kept between runs; beyond it the cache starts anew.
-CACHE_WORDS = 150_000
+CACHE_WORDS = 120_000
 #: Bytes of text whose new words are merged together.
-RUN_BYTES = 6_000_000
+RUN_BYTES = 2_500_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -39,7 +39,7 @@ def load_ranks(path: str) -> dict[bytes, int]:
 
 SHIFT = 24
 #: Ranks with at least so many places on average (over the last PACE ranks) are applied to all places at once.
-BULK, PACE = 40, 64
+BULK, PACE = 12, 64
 
 
 class Pairs:
@@ -239,20 +239,28 @@ class Encoder:
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.ranks, self.pairs, self.pattern = ranks, Pairs(ranks), regex.compile(pattern)
-        self.bytes_of = {i: b for b, i in ranks.items()}
+        top = max(ranks.values()) + 1
+        self.bytes_of, self.names = [b""] * top, [str(i) for i in range(top)]
+        for b, i in ranks.items():
+            self.bytes_of[i] = b
         self.packed: dict[str, bytes] = {}
         self.spelled: dict[str, str] = {}
 
     def words(self, texts: list) -> list[list[str]]:
         """Words of each text; all of them can be looked up afterwards."""
-        cut = [self.pattern.findall(t) if t else [] for t in texts]
+        one: dict[str, str] = {}  # equal words share one string
+        cut = []
+        for t in texts:
+            found = self.pattern.findall(t) if t else []
+            cut.append(list(map(one.setdefault, found, found)))
         if len(self.packed) > CACHE_WORDS:
             self.forget()
-        new = list({w for words in cut for w in words}.difference(self.packed))
+        new = [w for w in one if w not in self.packed]
+        name = self.names.__getitem__
         if new:
             for word, ids in zip(new, replay([w.encode("utf-8", "replace") for w in new], self.ranks, self.pairs), strict=True):
                 self.packed[word] = array("i", ids).tobytes()
-                self.spelled[word] = str(ids)[1:-1].replace(" ", "")
+                self.spelled[word] = ",".join(map(name, ids))
         return cut
 
     def forget(self) -> None:
