@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treestore.io import materialize
-from treestore.plans.language import Both, Exists, Not, Path, Query, Step, UnsupportedQuery
+from treestore.plans.language import Aggregate, Both, Compare, Exists, Literal, Not, Path, Query, Step, UnsupportedQuery
 
 
 def with_paths(msi: DataFrame, max_depth: int | None = None) -> DataFrame:
@@ -52,8 +52,8 @@ def outermost(paths: DataFrame, contexts: DataFrame) -> DataFrame:
 class Selector:
     """Selection by joins over the index table."""
 
-    def __init__(self, msi: DataFrame):
-        self.paths = with_paths(msi)
+    def __init__(self, msi: DataFrame, paths: DataFrame | None = None):
+        self.paths = with_paths(msi) if paths is None else paths
 
     def tested(self, step: Step) -> DataFrame:
         if step.test == "*":
@@ -110,6 +110,36 @@ class Selector:
         return at.select("idx").distinct()
 
 
+class NodeSelector(Selector):
+    """Selection by joins over the node table itself: exact for structural conditions and counts, without an index on the driver."""
+
+    def __init__(self, nodes: DataFrame):
+        super().__init__(nodes, nodes.select(F.col("nid").alias("idx"), F.col("pnid").alias("parent_idx"), "name", "depth", F.col("anc").alias("up")))
+
+    def kept(self, at: DataFrame, condition) -> DataFrame:
+        if isinstance(condition, Not):
+            return at.join(self.kept(at, condition.inner).select("idx"), "idx", "left_anti")
+        if isinstance(condition, Compare):
+            if not counted(condition):
+                raise UnsupportedQuery("only counts are compared")
+            pairs = at.select(F.col("idx").alias("ctx"), "idx").distinct()
+            for s in condition.left.path.steps:
+                pairs = self.moved(pairs, s, ("ctx",))
+                for p in s.preds:
+                    pairs = self.kept(pairs, p)
+            counts = pairs.groupBy(F.col("ctx").alias("idx")).agg(F.count(F.lit(1)).alias("n"))
+            n, x = F.coalesce("n", F.lit(0)), F.lit(condition.right.value)
+            test = {"=": n == x, "!=": n != x, "<": n < x, "<=": n <= x, ">": n > x, ">=": n >= x}[condition.op]
+            return at.join(at.select("idx").distinct().join(counts, "idx", "left").where(test), "idx", "left_semi")
+        if isinstance(condition, Both) or isinstance(condition, Exists) and not condition.path.absolute:
+            return super().kept(at, condition)
+        raise UnsupportedQuery(type(condition).__name__)
+
+
+def counted(c) -> bool:
+    return isinstance(c, Compare) and isinstance(c.left, Aggregate) and c.left.op == "count" and not c.left.path.absolute and isinstance(c.right, Literal) and not isinstance(c.right.value, str)
+
+
 def structural(c) -> bool:
     if isinstance(c, Both):
         return all(structural(p) for p in c.parts)

@@ -50,8 +50,8 @@ for corpus, rows in NAME_COUNTS.items():
     QUERIES[f"names_{corpus}"], ORACLES[f"names_{corpus}"] = names(corpus), counts(rows)
 QUERIES["names_feed"] = names("feed")
 ORACLES["names_feed"] = counts({"feed": "SELECT 1"} | dict.fromkeys(("@id", "ts", "user", "value", "k"), "SELECT count(*) FROM events")) + " UNION ALL SELECT event_type, count(*) FROM events GROUP BY event_type"
-for corpus in ("web", "prose_tree"):
-    QUERIES[f"names_{corpus}"] = names(corpus)
+QUERIES["names_web"] = names("web")
+QUERIES["names_prose_tree"] = names("prose")
 
 # sizes
 
@@ -95,8 +95,9 @@ SIZES = {
     "order_book_sparse": SPARSE + "SELECT CAST(1 + sum(nodes) AS BIGINT) AS nodes, CAST(1 + (SELECT sum(folded) FROM (SELECT DISTINCT shape, folded FROM o)) AS BIGINT) AS index_nodes, CAST(4 AS BIGINT) AS depth FROM o",
     "trade": DENSE + "SELECT CAST(2 + sum(nodes) AS BIGINT) AS nodes, CAST(2 + (SELECT sum(folded) FROM (SELECT DISTINCT shape, folded FROM c)) AS BIGINT) AS index_nodes, CAST(7 AS BIGINT) AS depth FROM c",
 }
-for corpus in (*SIZES, "trade_sparse", "web", "web_plain", "prose_tree", "geo"):
+for corpus in (*SIZES, "trade_sparse", "web", "web_plain", "geo"):
     QUERIES[f"msi_size_{corpus}"] = size(corpus)
+QUERIES["msi_size_prose_tree"] = size("prose")
 ORACLES |= {f"msi_size_{c}": q for c, q in SIZES.items()}
 for equiv in ("set", "branch"):
     QUERIES[f"msi_size_order_book_sparse_{equiv}"] = size("order_book_sparse", equiv)
@@ -136,8 +137,9 @@ for corpus, count in {"line_table": "12 * count(*) + 2 FROM lineitem", "feed": "
     QUERIES[f"expand_roundtrip_{corpus}"] = expand_roundtrip(corpus)
     a, b = count.split(" FROM ")
     ORACLES[f"expand_roundtrip_{corpus}"] = f"SELECT CAST({a} AS BIGINT) AS nodes, CAST(0 AS BIGINT) AS mismatches FROM {b}"
-for corpus in ("order_book_sparse", "web", "prose_tree", "dialogue", "geo"):
+for corpus in ("order_book_sparse", "web", "dialogue", "geo"):
     QUERIES[f"expand_roundtrip_{corpus}"] = expand_roundtrip(corpus)
+QUERIES["expand_roundtrip_prose_tree"] = expand_roundtrip("prose")
 
 
 def restored(corpus: str):

@@ -12,7 +12,7 @@ from treestore.functions.values import money, plain, stamp
 from treestore.io import table
 from treestore.sources.markup import TREE, markup_trees
 
-#: Longest chain of words in the prose view, and how much of the documents it takes.
+#: Longest chain of words in the prose views, and how much of the documents the sample takes.
 PROSE_CAP, PROSE_CHARS, PROSE_DOCS = 30, 4000, 200
 
 
@@ -165,20 +165,30 @@ def dialogue(spark: SparkSession, sf_dir: str) -> Records:
     return Records("dialogue", turns.select("conv_id", tree.alias("tree")), ["conv_id"], [("dialogues", None, None)])
 
 
-def prose_tree(spark: SparkSession, sf_dir: str) -> Records:
-    """Every word hangs under the one before it in its clause; a bounded sample of short English texts is the view's definition."""
-    docs = table(spark, sf_dir, "documents").where((F.col("lang") == "en") & (F.col("n_chars") <= PROSE_CHARS)).orderBy("doc_id").limit(PROSE_DOCS)
+def _prose(name: str, docs: DataFrame, chain: Callable[[Column], Column]) -> Records:
+    """Every word hangs under the one before it in its clause; chain gives a clause's words with their places in it."""
 
     def clause(text: Column) -> Column:
-        words = F.slice(F.regexp_extract_all(F.lower(text), F.lit("([a-z]+)")), 1, PROSE_CAP)
-        return F.transform(words, lambda w, i: F.struct((i + 2).alias("d"), F.concat(F.lit("w"), F.substring(w, 1, 1)).alias("name"), F.lit(None).cast("string").alias("v")))
+        words = chain(F.regexp_extract_all(F.lower(text), F.lit("([a-z]+)")))
+        return F.transform(words, lambda w, i: F.struct((i % PROSE_CAP + 2).cast("int").alias("d"), F.concat(F.lit("w"), F.substring(w, 1, 1)).alias("name"), F.lit(None).cast("string").alias("v")))
 
     def sentence(text: Column) -> Column:
         inner = F.flatten(F.transform(F.split(text, ","), clause))
         return F.when(F.trim(text) != "", F.concat(node(1, "s"), inner)).otherwise(F.array().cast(TREE))
 
-    tree = F.concat(node(0, "doc"), F.flatten(F.transform(F.split("text", r"[\n.]"), sentence)))
-    return Records("prose_tree", docs.select("doc_id", tree.alias("tree")), ["doc_id"], [("corpus", None, None)])
+    tree = F.concat(node(0, "doc"), F.flatten(F.transform(F.split(F.coalesce("text", F.lit("")), r"[\n.]"), sentence)))
+    return Records(name, docs.select("doc_id", tree.alias("tree")), ["doc_id"], [("corpus", None, None)])
+
+
+def prose(spark: SparkSession, sf_dir: str) -> Records:
+    """All English documents with all their words; after each PROSE_CAP words of a clause a new chain begins below its sentence."""
+    return _prose("prose", table(spark, sf_dir, "documents").where("lang = 'en'"), lambda words: words)
+
+
+def prose_tree(spark: SparkSession, sf_dir: str) -> Records:
+    """A small sample for tests: the first short English documents, and of every clause only the first PROSE_CAP words."""
+    docs = table(spark, sf_dir, "documents").where((F.col("lang") == "en") & (F.col("n_chars") <= PROSE_CHARS)).orderBy("doc_id").limit(PROSE_DOCS)
+    return _prose("prose_tree", docs, lambda words: F.slice(words, 1, PROSE_CAP))
 
 
 def web(spark: SparkSession, sf_dir: str, presentation_tags=()) -> Records:
@@ -224,6 +234,7 @@ CORPORA: dict[str, Callable[[SparkSession, str], Records]] = {
     "library": library,
     "feed": feed,
     "dialogue": dialogue,
+    "prose": prose,
     "prose_tree": prose_tree,
     "web": web,
     "web_plain": lambda s, d: web(s, d, ("b", "br")),

@@ -12,8 +12,9 @@ from treestore.io import DRIVER_ROWS, collected, materialize, small
 from treestore.operators import blocks as B
 from treestore.operators.index import index_of
 from treestore.operators.number import number
+from treestore.plans.distributed import NodeSelector
 from treestore.plans.evaluate import Evaluator
-from treestore.plans.language import parse
+from treestore.plans.language import UnsupportedQuery, parse
 from treestore.plans.select import on_index
 from treestore.plans.tree import Tree
 from treestore.sources.corpora import CORPORA, Records
@@ -84,6 +85,16 @@ class Store:
         out = Evaluator(self, engine, nested).result(parse(text, strict_parens))
         return out.orderBy("arm", "nid") if ordered and "nid" in out.columns else out
 
+    def select(self, text: str, most: int = DRIVER_ROWS) -> DataFrame:
+        """nid, name of what a path with structural conditions and counts selects; by joins where the index has over `most` rows."""
+        if self.msi.count() <= most:
+            return self.query(text).select("nid", "name")
+        query = parse(text)
+        if query.form != "elements" or query.path is None or query.path.arms:
+            raise UnsupportedQuery("only one path of elements")
+        found = NodeSelector(self.nodes).select(query.path)
+        return self.nodes.select("nid", "name").join(found.withColumnRenamed("idx", "nid"), "nid", "left_semi")
+
     def query_many(self, texts: list[str], **options) -> dict[str, DataFrame]:
         return {t: self.query(t, **options) for t in texts}
 
