@@ -58,26 +58,39 @@ def join_theta(s: SparkSession, d: str) -> DataFrame:
     return a.join(table(s, d, "nation").alias("b"), F.expr("a.n_regionkey = b.n_regionkey and a.n_name < b.n_name")).agg(F.count(F.lit(1)).alias("n"))
 
 
+@op("join_range_whole", "SELECT p_partkey, count(*) AS n FROM part JOIN lineitem ON l_extendedprice BETWEEN p_retailprice AND p_retailprice + 50 GROUP BY p_partkey")
+def join_range_whole(s: SparkSession, d: str) -> DataFrame:
+    """Ranges of distinct prices spread over buckets of 100, an equi-join on the bucket with counted distinct prices, the rest as a condition."""
+    part = table(s, d, "part", "p_partkey", "p_retailprice")
+    ranges = part.select("p_retailprice").distinct().withColumn("b", F.explode(F.sequence(F.floor(F.col("p_retailprice") / 100), F.floor((F.col("p_retailprice") + 50) / 100))))
+    items = table(s, d, "lineitem", "l_extendedprice").groupBy("l_extendedprice").agg(F.count(F.lit(1)).alias("n")).withColumn("b", F.floor(F.col("l_extendedprice") / 100))
+    held = items.join(ranges, "b").where("l_extendedprice between p_retailprice and p_retailprice + 50").groupBy("p_retailprice").agg(F.sum("n").alias("n"))
+    return part.join(held, "p_retailprice").groupBy("p_partkey").agg(F.sum("n").alias("n"))
+
+
 @op("join_range", "SELECT p_partkey, count(*) AS n FROM part JOIN lineitem ON l_extendedprice BETWEEN p_retailprice AND p_retailprice + 50 WHERE p_partkey <= 40 GROUP BY p_partkey")
 def join_range(s: SparkSession, d: str) -> DataFrame:
-    """Ranges spread over buckets of 100, an equi-join on the bucket, the rest as a condition."""
-    part = table(s, d, "part", "p_partkey", "p_retailprice").where("p_partkey <= 40")
-    part = part.withColumn("b", F.explode(F.sequence(F.floor(F.col("p_retailprice") / 100), F.floor((F.col("p_retailprice") + 50) / 100))))
-    items = table(s, d, "lineitem", "l_extendedprice").withColumn("b", F.floor(F.col("l_extendedprice") / 100))
-    return items.join(part, "b").where("l_extendedprice between p_retailprice and p_retailprice + 50").groupBy("p_partkey").agg(F.count(F.lit(1)).alias("n"))
+    """The parts of the whole join that the SQL twin asks for."""
+    return join_range_whole(s, d).where("p_partkey <= 40")
+
+
+@op("join_asof_whole", "SELECT e.event_id, o.o_orderdate AS last_order FROM events e ASOF LEFT JOIN (SELECT DISTINCT o_orderdate FROM orders) o ON e.ts >= o.o_orderdate")
+def join_asof_whole(s: SparkSession, d: str) -> DataFrame:
+    """The last order date at or before each event: both in one order per day, earlier days' maxima carried over."""
+    orders = table(s, d, "orders", "o_orderdate").select(F.col("o_orderdate").alias("ts")).where("ts is not null").distinct().withColumn("event_id", F.lit(None).cast("long"))
+    events = table(s, d, "events", "ts", "event_id").withColumn("asked", F.lit(True))
+    both = orders.select("ts", "event_id", F.lit(False).alias("asked"), F.col("ts").alias("o")).union(events.select("ts", "event_id", "asked", F.lit(None).cast("timestamp_ntz"))).withColumn("m", F.date_trunc("day", "ts"))
+    inner = both.withColumn("inside", F.max("o").over(Window.partitionBy("m").orderBy("ts").rangeBetween(Window.unboundedPreceding, 0)))
+    days = orders.groupBy(F.date_trunc("day", "ts").alias("mo")).agg(F.max("ts").alias("top"))
+    asked = inner.where("asked").select("event_id", "m", "inside")
+    earlier = asked.select("m").distinct().join(F.broadcast(days), F.col("mo") < F.col("m")).groupBy("m").agg(F.max("top").alias("before"))
+    return asked.join(F.broadcast(earlier), "m", "left").select("event_id", F.coalesce("inside", "before").alias("last_order"))
 
 
 @op("join_asof", "SELECT e.event_id, (SELECT max(o_orderdate) FROM orders WHERE o_orderdate <= e.ts) AS last_order FROM events e WHERE event_id < 500")
 def join_asof(s: SparkSession, d: str) -> DataFrame:
-    """The last order date at or before each event: both in one order per month, months' maxima carried over."""
-    orders = table(s, d, "orders", "o_orderdate").select(F.col("o_orderdate").alias("ts"), F.lit(None).cast("long").alias("event_id"))
-    events = table(s, d, "events", "ts", "event_id").where("event_id < 500")
-    both = orders.select("ts", "event_id", F.col("ts").alias("o")).union(events.select("ts", "event_id", F.lit(None).cast("timestamp_ntz"))).withColumn("m", F.date_trunc("month", "ts"))
-    inner = both.withColumn("inside", F.max("o").over(Window.partitionBy("m").orderBy("ts").rangeBetween(Window.unboundedPreceding, 0)))
-    months = orders.groupBy(F.date_trunc("month", "ts").alias("mo")).agg(F.max("ts").alias("top"))
-    asked = inner.where("event_id is not null").select("event_id", "m", "inside")
-    earlier = asked.select("m").distinct().join(months, F.col("mo") < F.col("m")).groupBy("m").agg(F.max("top").alias("before"))
-    return asked.join(earlier, "m", "left").select("event_id", F.coalesce("inside", "before").alias("last_order"))
+    """The events of the whole join that the SQL twin asks for."""
+    return join_asof_whole(s, d).where("event_id < 500")
 
 
 @op("aggregates", "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(round(sum(CAST(l_quantity AS DECIMAL(18,2))), 2) AS DOUBLE) AS qty, min(l_shipdate) AS first, max(l_shipdate) AS last, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1, 2")

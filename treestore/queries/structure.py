@@ -198,15 +198,17 @@ SELECT CAST(block_no AS BIGINT) AS block_no, max(recs)::BIGINT AS n_rec, max(siz
 
 
 def located(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Block of every node whose id is divisible by 997, found from block ends alone."""
+    """Block of every value, found from block ends alone."""
     values = whole(store_of(spark, sf_dir, "line_table")).withColumn("part_id", F.lit(0))
     ends = B.count_cuts(values).groupBy("part_id", "eid", "block_no").agg(F.max("nid").alias("block_id"))
     names = values.select("eid", "name").distinct()
-    found = B.locate_all(ends, values.where("nid % 997 = 0"))
-    return found.join(F.broadcast(names), "eid").select("name", "nid", F.col("block_no").cast("long").alias("block_no"))
+    return B.locate_all(ends, values).join(F.broadcast(names), "eid").select("name", "nid", F.col("block_no").cast("long").alias("block_no"))
 
 
-QUERIES["locate_line_table"] = located
+QUERIES["locate_whole_line_table"] = located
+ORACLES["locate_whole_line_table"] = LINE_VALUES + " SELECT name, CAST(nid AS BIGINT) AS nid, CAST(block_no AS BIGINT) AS block_no FROM b"
+#: What the SQL twin asks for: nodes whose id is divisible by 997.
+QUERIES["locate_line_table"] = lambda s, d: located(s, d).where("nid % 997 = 0")
 ORACLES["locate_line_table"] = LINE_VALUES + " SELECT name, CAST(nid AS BIGINT) AS nid, CAST(block_no AS BIGINT) AS block_no FROM b WHERE nid % 997 = 0"
 
 
