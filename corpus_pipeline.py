@@ -13,8 +13,8 @@ from treestore.llm.common import materialize
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the rules and their host's verdict keep."""
-    return quality_rules.keep_good(docs)
+    """Documents that the rules and their host's verdict, relative to the other hosts, keep."""
+    return quality_rules.keep_good(docs, relative=True)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

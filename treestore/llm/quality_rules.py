@@ -3,7 +3,11 @@
 Each document gets word, symbol, line and repetition measures. Failures are added up by host (the source
 column), a beta prior is fitted to the hosts' failure rates by moments, every host's rate is shrunk towards
 it, and the verdict of the host returns to its documents: at a trusted host, whose shrunk rate is at most
-`host_limit`, a document may fail one soft rule, elsewhere none.
+`host_limit`, a document may fail one soft rule, elsewhere none. That is what the SQL twin of op10_host_rules states.
+
+Relative verdicts (judge(..., relative=True), the pipeline's) measure hosts against the fitted prior instead: at a
+trusted host, whose shrunk rate is below the prior's lowest tenth, a document may fail one soft rule; at a distrusted
+one, above the highest tenth, it may fail none at half the limits.
 
 Defined results: a null or blank text has no words, so it fails the base rule; null hosts form one host; an
 empty table gives an empty result; repeated rows each get the same verdict.
@@ -19,6 +23,8 @@ from treestore.llm.common import bind, materialize, trimmed, words_of
 MIN_WORDS = 50
 SYMBOLS, CAPITALS = "[#*$%&|<>]", r"\p{Lu}"
 HOST_LIMIT = 0.02
+#: Standard deviations from a normal distribution's mean to its highest tenth.
+TENTH = 1.2816
 #: Limits of the concentration of the fitted prior.
 PRIOR_RANGE = (1.0, 1e6)
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_capitals")
@@ -75,17 +81,17 @@ def base_failed() -> Column:
     return (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
 
 
-def soft_failures() -> Column:
-    """How many of the four soft rules a document fails: symbols, repeated lines, word length, capitals."""
-    symbols = 20 * F.col("n_symbols") > F.col("word_chars")
-    lines = 10 * F.col("n_dup_lines") > F.col("n_words")
+def soft_failures(strict: int = 1) -> Column:
+    """How many of the four soft rules a document fails: symbols, repeated lines, word length, capitals; the limits of shares are divided by strict."""
+    symbols = 20 * strict * F.col("n_symbols") > F.col("word_chars")
+    lines = 10 * strict * F.col("n_dup_lines") > F.col("n_words")
     length = (F.col("word_chars") < 2 * F.col("n_words")) | (F.col("word_chars") > 15 * F.col("n_words"))
-    capitals = 2 * F.col("n_capitals") > F.col("word_chars")
+    capitals = 2 * strict * F.col("n_capitals") > F.col("word_chars")
     return symbols.cast("int") + lines.cast("int") + length.cast("int") + capitals.cast("int")
 
 
 def host_verdicts(judged: DataFrame, host_limit: float = HOST_LIMIT) -> DataFrame:
-    """From rows (host, failed): host, n, f (failures), rate (shrunk), trusted."""
+    """From rows (host, failed): host, n, f (failures), rate (shrunk), trusted, low and high (rate in the prior's lowest and highest tenth)."""
     hosts = materialize(
         judged.groupBy("host").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("failed").cast("long")).alias("f")), "hosts"
     )
@@ -97,11 +103,13 @@ def host_verdicts(judged: DataFrame, host_limit: float = HOST_LIMIT) -> DataFram
     weight = mean * (1 - mean) / spread - 1 if spread > 0 else PRIOR_RANGE[1]
     weight = min(max(weight, PRIOR_RANGE[0]), PRIOR_RANGE[1])
     shrunk = (F.col("f") + F.lit(mean * weight)) / (F.col("n") + F.lit(weight))
-    return hosts.withColumn("rate", shrunk).withColumn("trusted", F.col("rate") <= host_limit)
+    away = TENTH * (mean * (1 - mean) / (weight + 1)) ** 0.5
+    marked = hosts.withColumn("rate", shrunk).withColumn("trusted", F.col("rate") <= host_limit)
+    return marked.withColumn("low", F.col("rate") < mean - away).withColumn("high", F.col("rate") > mean + away)
 
 
-def judge(docs: DataFrame, text_col: str = "text", host_col: str = "source", keep=None) -> DataFrame:
-    """row (struct of the columns in keep, default all), the measures, base_failed, n_soft, trusted, kept."""
+def judge(docs: DataFrame, text_col: str = "text", host_col: str = "source", keep=None, relative: bool = False) -> DataFrame:
+    """row (struct of the columns in keep, default all), the measures, base_failed, n_soft, trusted, kept; if relative, distrusted too."""
     rows = measure(docs, text_col)
     row = F.col("row") if keep is None else F.struct(*[F.col(f"row.{c}") for c in keep]).alias("row")
     rows = materialize(
@@ -111,15 +119,18 @@ def judge(docs: DataFrame, text_col: str = "text", host_col: str = "source", kee
         "measures",
     )
     failed = F.col("base_failed") | (F.col("n_soft") > 0)
-    hosts = host_verdicts(rows.select("host", failed.alias("failed"))).select(F.col("host").alias("verdict_of"), "trusted")
+    hosts = host_verdicts(rows.select("host", failed.alias("failed")))
+    verdicts = [F.col("low").alias("trusted"), F.col("high").alias("distrusted")] if relative else ["trusted"]
+    hosts = hosts.select(F.col("host").alias("verdict_of"), *verdicts)
     out = rows.join(hosts, F.col("host").eqNullSafe(F.col("verdict_of")), "left").drop("verdict_of")
     allowed = F.when(F.col("trusted"), 1).otherwise(0)
-    return out.withColumn("kept", ~F.col("base_failed") & (F.col("n_soft") <= allowed))
+    soft = F.when(F.col("distrusted"), soft_failures(2)).otherwise(F.col("n_soft")) if relative else F.col("n_soft")
+    return out.withColumn("kept", ~F.col("base_failed") & (soft <= allowed))
 
 
-def keep_good(docs: DataFrame, text_col: str = "text", host_col: str = "source") -> DataFrame:
+def keep_good(docs: DataFrame, text_col: str = "text", host_col: str = "source", relative: bool = False) -> DataFrame:
     """The documents that the rules and their host's verdict keep, with all their columns."""
-    return judge(docs, text_col, host_col).where("kept").select("row.*")
+    return judge(docs, text_col, host_col, relative=relative).where("kept").select("row.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -127,6 +138,11 @@ def query(spark, sf_dir: str) -> DataFrame:
     return judge(docs, keep=["doc_id"]).select("row.doc_id", *MEASURES, "base_failed", "kept", "trusted")
 
 
+def relative_query(spark, sf_dir: str) -> DataFrame:
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
+    return judge(docs, keep=["doc_id"], relative=True).select("row.doc_id", *MEASURES, "base_failed", "n_soft", "kept", "trusted", "distrusted")
+
+
 ORACLE = r"""
 WITH t AS (
   SELECT doc_id, source, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents
