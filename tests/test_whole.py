@@ -5,6 +5,7 @@ import re
 import pytest
 from pyspark.sql import functions as F
 
+from treestore.baselines import indexes
 from treestore.plans.distributed import NodeSelector
 from treestore.plans.language import UnsupportedQuery, parse
 from treestore.queries import QUERIES
@@ -62,3 +63,15 @@ def test_range_and_asof_by_brute_force(spark, tmp_path):
     assert {r["p_partkey"]: r["n"] for r in QUERIES["ops_join_range_whole"](spark, str(tmp_path)).collect()} == want
     want = {k: max((o for o in orders if o <= t), default=None) for k, t in events}
     assert {r["event_id"]: r["last_order"] for r in QUERIES["ops_join_asof_whole"](spark, str(tmp_path)).collect()} == want
+
+
+def test_indexes_of_a_deep_tree(spark):
+    """A chain of equal names has a block for each level, however deep; a cap that is reached is an error."""
+    n = 70
+    chain = spark.createDataFrame([(k, k - 1, "a") for k in range(1, n + 1)], "nid long, pnid long, name string").coalesce(1)
+    assert indexes.one_index(chain).select("block").distinct().count() == n
+    pairs = spark.createDataFrame([(k, k // 2, "a") for k in range(1, 16)], "nid long, pnid long, name string").coalesce(1)
+    assert indexes.fb_index(pairs).select("block").distinct().count() == 4
+    for make in (indexes.one_index, indexes.fb_index):
+        with pytest.raises(RuntimeError):
+            make(chain, 3)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -10,17 +12,22 @@ from treestore.plans.language import Both, Compare, Exists, Literal, Path, Query
 from treestore.plans.evaluate import value_test
 
 
-def one_index(nodes: DataFrame, max_rounds: int = 64) -> DataFrame:
-    """nid, block: backward bisimulation. Round k separates nodes by their label paths of length k; on trees the end is the label path."""
+def refined(nodes: DataFrame, step: Callable[[DataFrame], DataFrame], tag: str, max_rounds: int | None) -> DataFrame:
+    """nid, block after steps until the number of blocks stays, which it does at the number of nodes at last; an error where max_rounds end before."""
     now = nodes.select("nid", "pnid", F.md5(F.col("name").cast("binary")).alias("block"))
-    count = now.select("block").distinct().count()
-    for _ in range(max_rounds):
-        now = materialize(by_parent(now), "one-index")
-        new = now.select("block").distinct().count()
+    count, rounds = now.select("block").distinct().count(), 0
+    while max_rounds is None or rounds < max_rounds:
+        now = materialize(step(now), tag)
+        new, rounds = now.select("block").distinct().count(), rounds + 1
         if new == count:
-            break
+            return now.select("nid", "block")
         count = new
-    return now.select("nid", "block")
+    raise RuntimeError(f"{tag}: not stable after {max_rounds} rounds")
+
+
+def one_index(nodes: DataFrame, max_rounds: int | None = None) -> DataFrame:
+    """nid, block: backward bisimulation. Round k separates nodes by their label paths of length k; on trees the end is the label path."""
+    return refined(nodes, by_parent, "one-index", max_rounds)
 
 
 def by_parent(now: DataFrame) -> DataFrame:
@@ -33,17 +40,9 @@ def by_children(now: DataFrame) -> DataFrame:
     return now.join(kids, "nid", "left").select("nid", "pnid", F.md5(F.concat_ws("|", "block", F.coalesce("kids", F.lit(""))).cast("binary")).alias("block"))
 
 
-def fb_index(nodes: DataFrame, max_rounds: int = 64) -> DataFrame:
+def fb_index(nodes: DataFrame, max_rounds: int | None = None) -> DataFrame:
     """nid, block: forward and backward bisimulation, refined in turns by parent block and by the set of child blocks until the number of blocks stays."""
-    now = nodes.select("nid", "pnid", F.md5(F.col("name").cast("binary")).alias("block"))
-    count = now.select("block").distinct().count()
-    for _ in range(max_rounds):
-        now = materialize(by_children(by_parent(now)), "fb-index")
-        new = now.select("block").distinct().count()
-        if new == count:
-            break
-        count = new
-    return now.select("nid", "block")
+    return refined(nodes, lambda now: by_children(by_parent(now)), "fb-index", max_rounds)
 
 
 def block_tree(nodes: DataFrame, blocks: DataFrame) -> DataFrame:
