@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from treestore.functions.values import money, plain, stamp
-from treestore.io import materialize, shared_dir
+from treestore.io import collected, materialize, shared_dir
 from treestore.operators.fold import Folder
 from treestore.operators.index import append, index_of
 
@@ -33,12 +33,12 @@ class Ingest:
     """Record batches folded into one index; node ids go on from a high-water mark, a batch id is taken once."""
 
     def __init__(self, spark: SparkSession):
-        self.spark, self.msi, self.mark, self.seen = spark, None, 1, set()
+        self.spark, self.msi, self.mark, self.seen, self.names = spark, None, 1, set(), []
 
     def take(self, events: DataFrame, batch_id: int) -> None:
         if batch_id in self.seen:
             return
-        classed = feed_nodes(events, self.mark)
+        classed = feed_nodes(events, self.mark, self.names)
         classed = materialize(classed, "stream-nodes")
         last = classed.agg(F.max("nid")).first()[0]
         if last is None:
@@ -51,8 +51,16 @@ class Ingest:
 FIELDS = ("@id", "k", "ts", "user", "value")
 
 
-def feed_nodes(events: DataFrame, mark: int) -> DataFrame:
-    """Classed nodes of event records, numbered after mark: nid, cls, pcls, eid, name, depth. All records have one size, so a rank is enough."""
+def kinds_of(events: DataFrame) -> list[str | None]:
+    """Event types found, a null one first."""
+    return sorted((r["event_type"] for r in collected(events.select("event_type").distinct())), key=lambda k: (k is not None, k or ""))
+
+
+def feed_nodes(events: DataFrame, mark: int, names: list[str | None]) -> DataFrame:
+    """Classed nodes of event records, numbered after mark: nid, cls, pcls, eid, name, depth. All records have one size, so a rank is enough.
+
+    names holds the names so far, in eid order, and grows by new ones.
+    """
     laid = materialize(events.repartitionByRange("ts", "event_id").withColumn("part", F.spark_partition_id()), "stream-laid")
     sums = sorted((r["part"], r["count"]) for r in laid.groupBy("part").count().collect())
     starts, at = [], 0
@@ -66,17 +74,18 @@ def feed_nodes(events: DataFrame, mark: int) -> DataFrame:
     values = {"@id": plain(F.col("event_id")), "k": F.get_json_object("props", "$.k"), "ts": stamp(F.col("ts")), "user": plain(F.col("user_id")), "value": money(F.col("value"))}
     folder = Folder()
     shape = folder.classes
-    kinds = ["click", "error", "purchase", "signup", "view"]
+    kinds = kinds_of(events)
     table = []
     for kind in kinds:
-        cls = shape([0] + [1] * len(FIELDS), [kind, *FIELDS], "/feed")
+        cls = shape([0] + [1] * len(FIELDS), ["\0" if kind is None else kind, *FIELDS], "/feed")
         for k, name in enumerate([kind, *FIELDS]):
             table.append((kind, k, cls[k], "/feed" if k == 0 else cls[0], name))
-    names = sorted({r[4] for r in table})
+    names += sorted({r[4] for r in table} - set(names), key=lambda n: (n is not None, n or ""))
     classes = events.sparkSession.createDataFrame([(*r, names.index(r[4]) + 1) for r in table], "event_type string, k int, cls string, pcls string, name string, eid int")
     cells = F.array(F.lit(None).cast("string"), *[values[f] for f in FIELDS])
     long = rows.select("event_type", base.alias("base"), F.posexplode(cells).alias("k", "value"))
-    return long.join(F.broadcast(classes), ["event_type", "k"]).select((F.col("base") + F.col("k")).alias("nid"), "cls", "pcls", "eid", "name", F.when(F.col("k") == 0, 2).otherwise(3).alias("depth"), "value")
+    classes = classes.withColumnsRenamed({"event_type": "kind", "k": "place"})
+    return long.join(F.broadcast(classes), F.col("event_type").eqNullSafe(F.col("kind")) & (F.col("k") == F.col("place"))).select((F.col("base") + F.col("k")).alias("nid"), "cls", "pcls", "eid", "name", F.when(F.col("k") == 0, 2).otherwise(3).alias("depth"), "value")
 
 
 def append_index(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -122,12 +131,14 @@ def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def joined(spark: SparkSession, sf_dir: str) -> DataFrame:
     """event_type, depth, n: stream joined with the static index of its record types."""
-    static = spark.createDataFrame([(k, 2) for k in ("click", "error", "purchase", "signup", "view")], "event_type string, depth int")
-    return last_result(event_stream(spark, sf_dir).join(F.broadcast(static), "event_type").groupBy("event_type", "depth").agg(F.count(F.lit(1)).alias("n")))
+    kinds = kinds_of(spark.read.parquet(f"{sf_dir}/events.parquet"))
+    static = spark.createDataFrame([(k, 2) for k in kinds], "kind string, depth int")
+    both = event_stream(spark, sf_dir).join(F.broadcast(static), F.col("event_type").eqNullSafe(F.col("kind")))
+    return last_result(both.groupBy("event_type", "depth").agg(F.count(F.lit(1)).alias("n")))
 
 
-def keyed_blocks(spark: SparkSession, sf_dir: str, max_records: int = 100) -> DataFrame:
-    """event_type, block_no, n_rec of full blocks; each name's open block is keyed state."""
+def keyed_blocks_whole(spark: SparkSession, sf_dir: str, max_records: int = 100) -> DataFrame:
+    """event_type, block_no, n_rec of all blocks; each name's open block is keyed state, and its last standing is its short last block."""
 
     def cut(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         number, waiting = state.get if state.exists else (0, 0)
@@ -138,7 +149,9 @@ def keyed_blocks(spark: SparkSession, sf_dir: str, max_records: int = 100) -> Da
                 out.append((key[0], number, max_records))
                 number, waiting = number + 1, waiting - max_records
         state.update((number, waiting))
-        yield pd.DataFrame(out, columns=["event_type", "block_no", "n_rec"]).astype({"block_no": "int64", "n_rec": "int64"})
+        if waiting:
+            out.append((key[0], number, waiting))
+        yield pd.DataFrame(out, columns=["event_type", "block_no", "n_rec"]).astype({"event_type": "object", "block_no": "int64", "n_rec": "int64"})
 
     stream = event_stream(spark, sf_dir).select("event_type", "event_id")
     blocks = stream.groupBy("event_type").applyInPandasWithState(cut, "event_type string, block_no long, n_rec long", "number long, waiting long", "append", GroupStateTimeout.NoTimeout)
@@ -147,4 +160,9 @@ def keyed_blocks(spark: SparkSession, sf_dir: str, max_records: int = 100) -> Da
     out = held[0]
     for df in held[1:]:
         out = out.unionByName(df)
-    return out
+    return out.groupBy("event_type", "block_no").agg(F.max("n_rec").alias("n_rec"))
+
+
+def keyed_blocks(spark: SparkSession, sf_dir: str, max_records: int = 100) -> DataFrame:
+    """event_type, block_no, n_rec of the full blocks, which are those that the SQL twin asks for."""
+    return keyed_blocks_whole(spark, sf_dir, max_records).where(F.col("n_rec") == max_records)
