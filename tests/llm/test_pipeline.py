@@ -33,10 +33,10 @@ def test_names_and_order():
 
 
 def test_quality(stages):
-    def soft(text):
+    def soft(text, strict=1):
         n, chars, symbols, lines, _ = measures(text)
         capitals = sum(c.isupper() for c in text)
-        return (20 * symbols > chars) + (10 * lines > n) + (chars < 2 * n or chars > 15 * n) + (2 * capitals > chars)
+        return (20 * strict * symbols > chars) + (10 * strict * lines > n) + (chars < 2 * n or chars > 15 * n) + (2 * strict * capitals > chars)
 
     def base(text):
         n, _, _, _, repeated = measures(text)
@@ -46,12 +46,11 @@ def test_quality(stages):
     failed = {r["doc_id"]: base(r["text"]) or soft(r["text"]) > 0 for r in rows}
     hosts, bad = Counter(r["source"] for r in rows), Counter(r["source"] for r in rows if failed[r["doc_id"]])
     n, f = len(rows), sum(bad.values())
-    mean = f / n
-    spread = max(0.0, sum(bad[h] * bad[h] / hosts[h] for h in hosts) / n - mean * mean)
-    low, high = quality_rules.PRIOR_RANGE
-    weight = min(max(mean * (1 - mean) / spread - 1 if spread else high, low), high)
-    trusted = {h: (bad[h] + mean * weight) / (hosts[h] + weight) <= quality_rules.HOST_LIMIT for h in hosts}
-    want = {r["doc_id"] for r in rows if not base(r["text"]) and soft(r["text"]) <= trusted[r["source"]]}
+    mean, rho = quality_rules.prior(n, f, sum(bad[h] ** 2 / hosts[h] for h in hosts), sum(v * v for v in hosts.values()), len(hosts))
+    away = ((bad[h] + mean * (1 / rho - 1)) / (hosts[h] + 1 / rho - 1) - mean for h in hosts)
+    verdict = {h: 0 if rho <= 1e-6 else (d > 0) - (d < 0) if abs(d) > (mean * (1 - mean) * rho) ** 0.5 else 0 for h, d in zip(hosts, away)}
+    passed = {0: lambda t: not soft(t), -1: lambda t: soft(t) <= 1, 1: lambda t: not soft(t, 2)}
+    want = {r["doc_id"] for r in rows if not base(r["text"]) and passed[verdict[r["source"]]](r["text"])}
     assert {r["doc_id"] for r in stages[1]} == want and 0 < len(want) < n
     assert set(stages[1]) <= set(rows)
 

@@ -15,13 +15,13 @@ def test_both_host_verdicts_change_documents(spark):
     for host, (n, bad) in shares.items():
         rows += [(f"{host}-{k}", short if k < bad else clean, host) for k in range(n)] + [(f"{host}-soft", soft, host), (f"{host}-near", near, host)]
     docs = spark.createDataFrame(rows, "doc_id string, text string, source string")
-    out = {r["doc_id"]: r for r in quality_rules.judge(docs, keep=["doc_id"], relative=True).select("row.doc_id", "base_failed", "n_soft", "kept", "trusted", "distrusted").collect()}
+    out = {r["doc_id"]: r for r in quality_rules.judge(docs, keep=["doc_id"]).select("row.doc_id", "base_failed", "n_soft", "kept", "trusted", "distrusted").collect()}
     assert {d.rsplit("-", 1)[0] for d, r in out.items() if r["trusted"]} == {"good"}
     assert {d.rsplit("-", 1)[0] for d, r in out.items() if r["distrusted"]} == {"bad"}
     for host in shares:
         assert out[f"{host}-soft"]["n_soft"] == 1 and out[f"{host}-near"]["n_soft"] == 0
         assert out[f"{host}-soft"]["kept"] == (host == "good") and out[f"{host}-near"]["kept"] == (host != "bad")
-    fixed = {r["doc_id"]: r["kept"] for r in quality_rules.judge(docs, keep=["doc_id"]).select("row.doc_id", "kept").collect()}
-    assert fixed["bad-near"] and {d for d in out if out[d]["kept"] != fixed[d]} <= {"good-soft", "bad-near"}
-    kept = quality_rules.keep_good(docs, relative=True)
+    alone = {r["doc_id"]: r["kept"] for r in quality_rules.judge(docs, keep=["doc_id"], away=1e9).select("row.doc_id", "kept").collect()}
+    assert {d for d in out if out[d]["kept"] != alone[d]} == {"good-soft", "bad-near"}
+    kept = quality_rules.keep_good(docs)
     assert kept.columns == docs.columns and kept.count() == sum(r["kept"] for r in out.values())

@@ -1,16 +1,15 @@
 """Quality rules with host-level verdicts, in DataFrame functions only.
 
 Each document gets word, symbol, line and repetition measures. Failures are added up by host (the source
-column), a beta prior is fitted to the hosts' failure rates by moments, every host's rate is shrunk towards
-it, and the verdict of the host returns to its documents: at a trusted host, whose shrunk rate is at most
-`host_limit`, a document may fail one soft rule, elsewhere none. That is what the SQL twin of op10_host_rules states.
-
-Relative verdicts (judge(..., relative=True), the pipeline's) measure hosts against the fitted prior instead: at a
-trusted host, whose shrunk rate is below the prior's lowest tenth, a document may fail one soft rule; at a distrusted
-one, above the highest tenth, it may fail none at half the limits.
-
-Defined results: a null or blank text has no words, so it fails the base rule; null hosts form one host; an
-empty table gives an empty result; repeated rows each get the same verdict.
+column), a beta prior is fitted to the hosts' failure rates by moments (the spread that sampling alone would make is
+taken off first), every host's rate is shrunk towards it, and the verdict of the host returns to its documents. Hosts are
+measured against the fitted prior: one whose shrunk rate lies over `AWAY` standard deviations below the prior's mean is
+trusted, and a document of it may fail one soft rule; one that lies as far above is distrusted, and a document of it may fail
+none at half the limits; elsewhere a document may fail none.
+
+Defined results: a null or blank text has no words, so it fails the base rule; null hosts form one host; hosts that do not
+differ, or a single one, get no verdict; an empty table gives an empty result; repeated rows each count and get the same
+verdict; texts of any length are measured whole; other columns, whatever their names, are carried in `row`.
 """
 
 from __future__ import annotations
@@ -22,11 +21,10 @@ from treestore.llm.common import bind, materialize, trimmed, words_of
 
 MIN_WORDS = 50
 SYMBOLS, CAPITALS = "[#*$%&|<>]", r"\p{Lu}"
-HOST_LIMIT = 0.02
-#: Standard deviations from a normal distribution's mean to its highest tenth.
-TENTH = 1.2816
-#: Limits of the concentration of the fitted prior.
-PRIOR_RANGE = (1.0, 1e6)
+#: Standard deviations of the fitted prior between its mean and the rates of trusted and distrusted hosts.
+AWAY = 1.0
+#: Limits of the correlation inside hosts, 1 / (1 + the prior's weight); at the lower one there is no verdict.
+CORRELATION = (1e-6, 0.5)
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_capitals")
 
 
@@ -90,57 +88,58 @@ def soft_failures(strict: int = 1) -> Column:
     return symbols.cast("int") + lines.cast("int") + length.cast("int") + capitals.cast("int")
 
 
-def host_verdicts(judged: DataFrame, host_limit: float = HOST_LIMIT) -> DataFrame:
-    """From rows (host, failed): host, n, f (failures), rate (shrunk), trusted, low and high (rate in the prior's lowest and highest tenth)."""
+def host_verdicts(judged: DataFrame, away: float = AWAY) -> DataFrame:
+    """From rows (host, failed): host, n, f (failures), rate (shrunk), trusted, distrusted."""
     hosts = materialize(
         judged.groupBy("host").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("failed").cast("long")).alias("f")), "hosts"
     )
-    rate = F.col("f") / F.col("n")
-    total = hosts.agg(F.sum("n").alias("n"), F.sum("f").alias("f"), F.sum(F.col("f") * rate).alias("s")).first()
-    n = total["n"] or 0
-    mean = total["f"] / n if n else 0.0
-    spread = max(0.0, total["s"] / n - mean * mean) if n else 0.0
-    weight = mean * (1 - mean) / spread - 1 if spread > 0 else PRIOR_RANGE[1]
-    weight = min(max(weight, PRIOR_RANGE[0]), PRIOR_RANGE[1])
-    shrunk = (F.col("f") + F.lit(mean * weight)) / (F.col("n") + F.lit(weight))
-    away = TENTH * (mean * (1 - mean) / (weight + 1)) ** 0.5
-    marked = hosts.withColumn("rate", shrunk).withColumn("trusted", F.col("rate") <= host_limit)
-    return marked.withColumn("low", F.col("rate") < mean - away).withColumn("high", F.col("rate") > mean + away)
-
-
-def judge(docs: DataFrame, text_col: str = "text", host_col: str = "source", keep=None, relative: bool = False) -> DataFrame:
-    """row (struct of the columns in keep, default all), the measures, base_failed, n_soft, trusted, kept; if relative, distrusted too."""
+    n, f = F.col("n").cast("double"), F.col("f").cast("double")
+    total = hosts.agg(F.sum(n).alias("n"), F.sum(f).alias("f"), F.sum(f * f / n).alias("s"), F.sum(n * n).alias("nn"), F.count(F.lit(1)).alias("k")).first()
+    mean, rho = prior(total["n"] or 0.0, total["f"] or 0.0, total["s"] or 0.0, total["nn"] or 0.0, total["k"])
+    weight, spread = 1 / rho - 1, (mean * (1 - mean) * rho) ** 0.5
+    marked = hosts.withColumn("rate", (f + F.lit(mean * weight)) / (n + F.lit(weight)))
+    sure = F.lit(rho > CORRELATION[0])
+    return marked.withColumn("trusted", sure & (F.col("rate") < mean - away * spread)).withColumn("distrusted", sure & (F.col("rate") > mean + away * spread))
+
+
+def prior(n: float, f: float, s: float, nn: float, k: int) -> tuple[float, float]:
+    """Mean and inner correlation of a beta prior by moments, from k hosts' sizes n_i and failures f_i: the sums of n_i, f_i, f_i * f_i / n_i and n_i * n_i."""
+    mean = f / n if n else 0.0
+    chance = mean * (1 - mean)
+    between, sampling = (1 - nn / (n * n), (k - 1) / n) if n else (0.0, 0.0)
+    if chance <= 0 or between <= sampling:
+        return mean, CORRELATION[0]
+    rho = ((s / n - mean * mean) / chance - sampling) / (between - sampling)
+    return mean, min(max(rho, CORRELATION[0]), CORRELATION[1])
+
+
+def judge(docs: DataFrame, text_col: str = "text", host_col: str = "source", keep=None, away: float = AWAY) -> DataFrame:
+    """row (struct of the columns in keep, default all), the measures, base_failed, n_soft, n_strict, trusted, distrusted, kept."""
     rows = measure(docs, text_col)
     row = F.col("row") if keep is None else F.struct(*[F.col(f"row.{c}") for c in keep]).alias("row")
     rows = materialize(
         rows.select(row, F.col(f"row.{host_col}").alias("host"), *MEASURES)
         .withColumn("base_failed", base_failed())
-        .withColumn("n_soft", soft_failures()),
+        .withColumn("n_soft", soft_failures())
+        .withColumn("n_strict", soft_failures(2)),
         "measures",
     )
     failed = F.col("base_failed") | (F.col("n_soft") > 0)
-    hosts = host_verdicts(rows.select("host", failed.alias("failed")))
-    verdicts = [F.col("low").alias("trusted"), F.col("high").alias("distrusted")] if relative else ["trusted"]
-    hosts = hosts.select(F.col("host").alias("verdict_of"), *verdicts)
+    hosts = host_verdicts(rows.select("host", failed.alias("failed")), away)
+    hosts = hosts.select(F.col("host").alias("verdict_of"), "trusted", "distrusted")
     out = rows.join(hosts, F.col("host").eqNullSafe(F.col("verdict_of")), "left").drop("verdict_of")
-    allowed = F.when(F.col("trusted"), 1).otherwise(0)
-    soft = F.when(F.col("distrusted"), soft_failures(2)).otherwise(F.col("n_soft")) if relative else F.col("n_soft")
-    return out.withColumn("kept", ~F.col("base_failed") & (soft <= allowed))
+    passed = F.when(F.col("trusted"), F.col("n_soft") <= 1).when(F.col("distrusted"), F.col("n_strict") == 0).otherwise(F.col("n_soft") == 0)
+    return out.withColumn("kept", ~F.col("base_failed") & passed)
 
 
-def keep_good(docs: DataFrame, text_col: str = "text", host_col: str = "source", relative: bool = False) -> DataFrame:
+def keep_good(docs: DataFrame, text_col: str = "text", host_col: str = "source") -> DataFrame:
     """The documents that the rules and their host's verdict keep, with all their columns."""
-    return judge(docs, text_col, host_col, relative=relative).where("kept").select("row.*")
+    return judge(docs, text_col, host_col).where("kept").select("row.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
-    return judge(docs, keep=["doc_id"]).select("row.doc_id", *MEASURES, "base_failed", "kept", "trusted")
-
-
-def relative_query(spark, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
-    return judge(docs, keep=["doc_id"], relative=True).select("row.doc_id", *MEASURES, "base_failed", "n_soft", "kept", "trusted", "distrusted")
+    return judge(docs, keep=["doc_id"]).select("row.doc_id", *MEASURES, "base_failed", "n_soft", "kept", "trusted", "distrusted")
 
 
 ORACLE = r"""
@@ -162,16 +161,20 @@ WITH t AS (
 ), b AS (
   SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed,
     CAST(20 * n_symbols > word_chars AS INT) + CAST(10 * n_dup_lines > n_words AS INT)
-      + CAST(word_chars < 2 * n_words OR word_chars > 15 * n_words AS INT) + CAST(2 * n_capitals > word_chars AS INT) AS n_soft
+      + CAST(word_chars < 2 * n_words OR word_chars > 15 * n_words AS INT) + CAST(2 * n_capitals > word_chars AS INT) AS n_soft,
+    CAST(40 * n_symbols > word_chars AS INT) + CAST(20 * n_dup_lines > n_words AS INT)
+      + CAST(word_chars < 2 * n_words OR word_chars > 15 * n_words AS INT) + CAST(4 * n_capitals > word_chars AS INT) AS n_strict
   FROM m
 ), h AS (
-  SELECT source, count(*) AS n, sum(CASE WHEN base_failed OR n_soft > 0 THEN 1 ELSE 0 END) AS f FROM b GROUP BY source
+  SELECT source, CAST(count(*) AS DOUBLE) AS n, CAST(sum(CASE WHEN base_failed OR n_soft > 0 THEN 1 ELSE 0 END) AS DOUBLE) AS f FROM b GROUP BY source
 ), p AS (
-  SELECT sum(f) / sum(n) AS mean, greatest(0.0, sum(f * (f / n)) / sum(n) - (sum(f) / sum(n)) * (sum(f) / sum(n))) AS spread FROM h
+  SELECT sum(f) / sum(n) AS mean, sum(f * f / n) / sum(n) AS s, 1 - sum(n * n) / (sum(n) * sum(n)) AS between_hosts, (count(*) - 1) / sum(n) AS sampling FROM h
 ), q AS (
-  SELECT mean, least(greatest(CASE WHEN spread > 0 THEN mean * (1 - mean) / spread - 1 ELSE 1e6 END, 1.0), 1e6) AS weight FROM p
-), v AS (SELECT source, (f + mean * weight) / (n + weight) <= 0.02 AS trusted FROM h, q)
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_capitals, base_failed,
-  NOT base_failed AND n_soft <= CASE WHEN trusted THEN 1 ELSE 0 END AS kept, trusted
+  SELECT mean, CASE WHEN mean <= 0 OR mean >= 1 OR between_hosts <= sampling THEN 1e-6
+    ELSE least(greatest(((s - mean * mean) / (mean * (1 - mean)) - sampling) / (between_hosts - sampling), 1e-6), 0.5) END AS rho FROM p
+), z AS (SELECT source, (f + mean * (1 / rho - 1)) / (n + (1 / rho - 1)) AS rate, mean, sqrt(mean * (1 - mean) * rho) AS spread, rho > 1e-6 AS sure FROM h, q
+), v AS (SELECT source, sure AND rate < mean - spread AS trusted, sure AND rate > mean + spread AS distrusted FROM z)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_capitals, base_failed, n_soft,
+  NOT base_failed AND CASE WHEN trusted THEN n_soft <= 1 WHEN distrusted THEN n_strict = 0 ELSE n_soft = 0 END AS kept, trusted, distrusted
 FROM b JOIN v ON b.source IS NOT DISTINCT FROM v.source
 """

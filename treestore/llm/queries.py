@@ -15,7 +15,6 @@ QUERIES = {
     "op8_simhash_ball": near_dup.query,
     "op9_bpe_replay": bpe.query,
     "op10_host_rules": quality_rules.query,
-    "op10_host_rules_relative": quality_rules.relative_query,
 }
 
 ORACLES = {
