@@ -79,11 +79,23 @@ def test_quality_rules(docs, empty):
 
 def test_host_verdicts(spark):
     rows = [("bad", k < 90) for k in range(100)] + [("good", k < 1) for k in range(500)] + [(None, False)] * 3
+    rows += [(f"plain{j}", k < 30) for j in range(10) for k in range(100)]
     v = {r["host"]: r for r in quality_rules.host_verdicts(spark.createDataFrame(rows, "host string, failed boolean")).collect()}
-    assert not v["bad"]["trusted"] and v["good"]["trusted"] and v[None]["n"] == 3
+    assert v["bad"]["distrusted"] and not v["bad"]["trusted"] and v["good"]["trusted"] and v[None]["n"] == 3
     assert 0.5 < v["bad"]["rate"] < 0.9 and 0 < v[None]["rate"] < v["bad"]["rate"]
 
 
+def test_prior_takes_sampling_off():
+    """Hosts that differ by chance only give no verdict; hosts drawn from a beta prior give back its correlation."""
+    rng = np.random.default_rng(5)
+    sums = lambda n, f: quality_rules.prior(n.sum(), f.sum(), (f * f / n).sum(), (n * n).sum(), len(n))
+    n = rng.integers(50, 2000, 4000).astype(float)
+    assert sums(n, rng.binomial(n.astype(int), 0.2).astype(float))[1] < 2e-4
+    mean, rho = sums(n, rng.binomial(n.astype(int), rng.beta(2, 8, len(n))).astype(float))
+    assert abs(mean - 0.2) < 0.01 and abs(rho - 1 / 11) < 0.01
+    assert quality_rules.prior(0.0, 0.0, 0.0, 0.0, 0) == (0.0, 1e-6) and sums(n[:1], n[:1] / 2)[1] == 1e-6
+
+
 # line de-duplication
 
 
@@ -339,6 +351,99 @@ def brute_phrases(text):
 
 
 CASES = ["MIT License", "the mit-license; MIT\nLICENSE", "GNU General Public License and Apache License", "CC-BY-NC 4.0", "cc by cc by cc by", "smit license", "// SPDX-License-Identifier: (MIT OR Apache-2.0) AND GPL-2.0-only WITH Classpath-exception-2.0", "SPDX-License-Identifier: MIT OR", None, "", "été mit license été"]
+CASES += ["License: MIT OR Apache-2.0\nnext line", '{"license": "BSD-3-Clause"}', "license = Unlicense", "SPDX-License-Identifier: MIT. See the LICENSE file for details", "licence: see file", "License: Foo-1.0 AND MIT", "license: (mit or gpl-3.0", "license: mit and see the docs", "<!-- SPDX-License-Identifier: LGPL-2.1+ --> license: (mpl-2.0)/isc) cc0", "license\n: mit", "license: mit with x and (cc-by-sa-4.0 or bsd)"]
+# longest complete prefix, labels, value
+EXPRESSIONS = [
+    ("mit or apache-2.0 and gpl-2.0 with x", ["mit", "apache-2.0", "gpl-2.0", "x", "with", "and", "or"], {"mit", "apache", "gpl"}, 0.95),
+    ("mit or gpl-3.0", ["mit", "gpl-3.0", "or"], {"mit", "gpl"}, 0.95),
+    ("mit and gpl-3.0-only", ["mit", "gpl-3.0-only", "and"], {"mit", "gpl"}, 0.4),
+    ("(mit or gpl-2.0) and cc-by-nc-4.0", ["mit", "gpl-2.0", "or", "cc-by-nc-4.0", "and"], {"mit", "gpl", "cc-by-nc"}, 0.1),
+    ("gpl-2.0 with classpath-exception-2.0", ["gpl-2.0", "classpath-exception-2.0", "with"], {"gpl"}, 0.7),
+    ("mit or", ["mit"], {"mit"}, 0.95),
+    ("mit. see the license file", ["mit"], {"mit"}, 0.95),
+    ("mit and foo-1.0", ["mit", "foo-1.0", "and"], {"mit"}, 0.0),
+    ("mit and see the docs", ["mit"], {"mit"}, 0.95),
+    ("mit)", ["mit"], {"mit"}, 0.95),
+    ("mit/apache-2.0", ["mit", "apache-2.0", "or"], {"mit", "apache"}, 0.95),
+    ("and mit", [], set(), 0.0),
+    ("(mit", [], set(), 0.0),
+    ("()", [], set(), 0.0),
+    ("see file", [], set(), 0.0),
+    ("foo-1.0", ["foo-1.0"], set(), 0.0),
+    ("mit -->", ["mit"], {"mit"}, 0.95),
+]
+
+
+def brute_scan(text):
+    """Labels and score by naive phrase search, and by trying every prefix of a tagged line on a recursive descent parser."""
+    low = (text or "").translate({c: c + 32 for c in range(65, 91)})
+    spans = list(re.finditer(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low))
+    w = [m[0] for m in spans]
+    at = lambda phrase: [i for i in range(len(w)) if w[i : i + len(phrase.split())] == phrase.split()]
+    labels = {x for p, x in (licenses.BASE_PHRASES | licenses.MORE_PHRASES).items() if at(p)}
+    values = [licenses.FREEDOM[x] for x in labels]
+
+    def parsed(words):
+        """(labels, value), or None if the words are no expression."""
+        place = 0
+
+        def peek():
+            return words[place] if place < len(words) else None
+
+        def take():
+            nonlocal place
+            place += 1
+            return words[place - 1]
+
+        def one():
+            if peek() == "(":
+                take()
+                out = chain("or")
+                if peek() != ")":
+                    raise ValueError
+                take()
+            else:
+                name = peek()
+                if name is None or name in ("and", "or", "with", ")") or not (licenses.label_of(name) or re.search(r"[0-9-]", name)):
+                    raise ValueError
+                take()
+                label = licenses.label_of(name)
+                out = ({label}, licenses.FREEDOM[label]) if label else (set(), 0.0)
+            while peek() == "with":
+                take()
+                if peek() in (None, "and", "or", "with", "(", ")"):
+                    raise ValueError
+                take()
+                out = (out[0], (1 + out[1]) / 2 if out[0] else 0.0)
+            return out
+
+        def chain(op):
+            inner = one if op == "and" else lambda: chain("and")
+            out = inner()
+            while peek() == op:
+                take()
+                b = inner()
+                out = (out[0] | b[0], (max if op == "or" else min)(out[1], b[1]))
+            return out
+
+        try:
+            out = chain("or")
+        except ValueError:
+            return None
+        return out if place == len(words) else None
+
+    ends = sorted({spans[i + len(t.split()) - 1].end() for t in licenses.TAGS for i in at(t)})
+    for end in ends:
+        if opens := re.match(r"[\"']?[ \t]*[:=][ \t]*[\"']?([^\n]*)", low[end:]):
+            line, toks = opens[1], []
+            while m := re.match(r"[ \t]*(\(|\)|/|[a-z0-9](?:[a-z0-9.+\-]*[a-z0-9+])?)", line):
+                toks.append("or" if m[1] == "/" else m[1])
+                line = line[m.end() :]
+            whole = [p for k in range(len(toks), 0, -1) if (p := parsed(toks[:k]))]
+            if whole and whole[0][0]:
+                labels |= whole[0][0]
+                values.append(whole[0][1])
+    return ",".join(sorted(labels)), min(values, default=0.0)
 
 
 @pytest.mark.parametrize("text", CASES)
@@ -350,21 +455,37 @@ def test_license_scan(text):
     assert (got["first_word"], got["last_word"]) == ((min(starts), max(starts)) if hits else (None, None))
     assert got["base_labels"] == ",".join(sorted({x for _, x in hits}))
     assert set(got["base_labels"].split(",")) - {""} <= set(got["labels"].split(",")) and 0 <= got["score"] <= 1
-
-
-def test_expressions():
-    assert licenses.to_postfix("mit or apache-2.0 and gpl-2.0 with x") == ["mit", "apache-2.0", "gpl-2.0", "x", "with", "and", "or"]
-    assert licenses.evaluate("mit or gpl-3.0") == ({"mit", "gpl"}, licenses.FREEDOM["mit"])
-    assert licenses.evaluate("mit and gpl-3.0-only")[1] == licenses.FREEDOM["gpl"]
-    assert licenses.evaluate("(mit or gpl-2.0) and cc-by-nc-4.0") == ({"mit", "gpl", "cc-by-nc"}, licenses.FREEDOM["cc-by-nc"])
-    for bad in ("mit or", "and mit", "(mit", "mit)", "mit gpl", "()"):
-        with pytest.raises(ValueError):
-            licenses.to_postfix(bad)
-    assert licenses.evaluate("mit gpl-2.0 or")[0] == {"mit", "gpl"}
-
-
-def test_license_table(docs, empty):
-    assert licenses.scan_licenses(docs).count() == docs.count() and licenses.scan_licenses(empty).count() == 0
+    assert (got["labels"], got["score"]) == brute_scan(text)
+
+
+@pytest.mark.parametrize(("text", "postfix", "labels", "value"), EXPRESSIONS)
+def test_expressions(text, postfix, labels, value):
+    assert licenses.to_postfix(licenses.tokens(text)) == postfix
+    assert licenses.evaluate(postfix) == (labels, pytest.approx(value))
+
+
+def test_license_random():
+    """Random lines of expression tokens, prose and tags, against brute force."""
+    r = random.Random(12)
+    parts = ["mit", "MIT", "GPL-2.0-only", "apache-2.0", "or", "AND", "with", "(", ")", "foo-1.0", "see", "License:", "SPDX-License-Identifier:", "\n", "licence =", "cc by", "mit license", "all rights reserved", "/", ","]
+    for _ in range(3000):
+        text = " ".join(r.choice(parts) for _ in range(r.randint(1, 14)))
+        got = licenses.scan(text)
+        assert (got["labels"], got["score"]) == brute_scan(text), text
+
+
+def test_license_table(spark, docs, empty):
+    """The whole table against brute force, with notices and expressions among its texts."""
+    more = docs.sparkSession.createDataFrame([(1000 + k, t, None, None, 0, None, None, None) for k, t in enumerate(CASES)], docs.schema)
+    both = docs.where("doc_id is not null").union(more)
+    labelled = 0
+    for r, text in rows_by_id(licenses.scan_licenses(both), both):
+        n, hits = brute_phrases(text)
+        assert (r["n_words"], r["n_base"], r["base_labels"]) == (n, len(hits), ",".join(sorted({x for _, x in hits})))
+        assert (r["labels"], r["score"]) == brute_scan(text)
+        labelled += bool(r["labels"])
+    assert labelled > 15
+    assert licenses.scan_licenses(empty).count() == 0
 
 
 # media

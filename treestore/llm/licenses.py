@@ -1,18 +1,24 @@
 """Licence scan: Aho-Corasick over words finds notice phrases and identifier tags, a shunting-yard parser evaluates expressions.
 
 A text becomes its words (ASCII letters lower-cased; runs of ASCII letters, digits and any other non-ASCII characters),
-joined by single spaces, and one automaton with space-bounded phrases passes over it. Identifier tags
-(`SPDX-License-Identifier:`) are read from the raw text: the expression after the tag runs to the end of its line and is parsed with the
-precedence with > and > or. The value of an expression is how freely it lets the text be reused, 0 to 1: `or`
-takes the freer side, `and` the stricter one, `with` (an exception) raises its licence half-way to 1.
-
-Defined results: null is the empty text; without any licence the labels are empty and the score is 0; a malformed
-expression gives the licences that it names, all of which must then be met.
+joined by single spaces, and one automaton with space-bounded phrases and tags passes over it. Where a colon or an equals sign follows
+a tag in the raw text, the rest of that line is read as an expression, as far as it is one: names of known licences,
+`and`, `or` (or a slash), `with` and parentheses, in the longest prefix that is complete; the first token that cannot go on ends it.
+A name that is not known is an operand only if it looks like an identifier (it has a digit or a hyphen); it gives no
+label and the value 0. An expression without a known licence is none. `with` binds closest, then `and`, then `or`.
+
+The value of an expression is how freely it lets the text be reused, 0 to 1: `or` takes the freer side, `and` the
+stricter one, `with` (an exception) raises its licence half-way to 1. The score is the least of the phrases' and expressions' values.
+
+Defined results: null is the empty text; without any licence the labels are empty and the score is 0; overlapping places all
+count; texts of any length are scanned whole; repeated rows and rows with equal ids each give a row; an empty table
+gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
 
 import re
+from collections.abc import Iterable, Iterator
 
 import ahocorasick
 from pyspark.sql import DataFrame
@@ -67,13 +73,18 @@ FREEDOM = {
     "cc-by-nc": 0.1,
     "proprietary": 0.0,
 }
+# Words after which an expression may stand.
+TAGS = ("spdx license identifier", "license", "licence", "license expression")
 #: Identifier prefixes, longest first, to labels.
 FAMILIES = sorted(["cc-by-nc", "cc-by-sa", "cc-by-nd", "cc-by", "cc0", "mit", "isc", "bsd", "apache", "mpl", "epl", "lgpl", "agpl", "gpl", "unlicense"], key=len, reverse=True)
 
 LOWER = {c: c + 32 for c in range(65, 91)}
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
-TAG = re.compile(r"spdx-license-identifier:[ \t]*([^\n\r]*)")
-TOKEN = re.compile(r"\(|\)|[a-z0-9][a-z0-9.+\-]*")
+#: From a tag's last word to its expression.
+OPENS = re.compile(r"[\"']?[ \t]*[:=][ \t]*[\"']?")
+TOKEN = re.compile(r"[ \t]*(\(|\)|/|[a-z0-9](?:[a-z0-9.+\-]*[a-z0-9+])?)")
+IDENTIFIER = re.compile(r"[0-9\-]")
+FAMILY = re.compile(rf"({'|'.join(FAMILIES)})(?:[-v]?[0-9].*|-.*|s)?\+?")
 BINDS = {"or": 1, "and": 2, "with": 3}
 
 
@@ -81,6 +92,8 @@ def _automaton() -> ahocorasick.Automaton:
     machine = ahocorasick.Automaton()
     for phrase, label in (BASE_PHRASES | MORE_PHRASES).items():
         machine.add_word(f" {phrase} ", (len(phrase) + 2, label, phrase in BASE_PHRASES))
+    for tag in TAGS:
+        machine.add_word(f" {tag} ", (len(tag) + 2, None, tag.count(" ")))
     machine.make_automaton()
     return machine
 
@@ -88,91 +101,102 @@ def _automaton() -> ahocorasick.Automaton:
 MACHINE = _automaton()
 
 
-def label_of(identifier: str) -> str:
-    """The family that an identifier belongs to, itself where none fits."""
-    name = identifier.rstrip("+")
-    return next((f for f in FAMILIES if name == f or name.startswith(f + "-") or name == f + "s"), name)
+def label_of(identifier: str) -> str | None:
+    """The known licence that an identifier names."""
+    found = FAMILY.fullmatch(identifier)
+    return found[1] if found else None
+
 
+def tokens(text: str, at: int = 0) -> Iterator[str]:
+    """Tokens that stand one after another from a position on."""
+    while found := TOKEN.match(text, at):
+        yield "or" if found[1] == "/" else found[1]
+        at = found.end()
 
-def to_postfix(text: str) -> list[str]:
-    """Shunting-yard: identifiers and operators in postfix order; ValueError if the text is no expression."""
+
+def to_postfix(found: Iterable[str]) -> list[str]:
+    """Shunting-yard: identifiers and operators of the longest complete expression that begins the tokens, in postfix order."""
     out: list[str] = []
     held: list[str] = []
-    operand = True
-    for token in TOKEN.findall(text):
+    best: list[str] = []
+    operand, exception = True, False
+    for token in found:
         if token == "(":
-            if not operand:
-                raise ValueError(text)
+            if not operand or exception:
+                break
             held.append(token)
         elif token == ")":
-            while held and held[-1] != "(":
+            if operand or "(" not in held:
+                break
+            while held[-1] != "(":
                 out.append(held.pop())
-            if not held or operand:
-                raise ValueError(text)
             held.pop()
         elif token in BINDS:
             if operand:
-                raise ValueError(text)
+                break
             while held and BINDS.get(held[-1], 0) >= BINDS[token]:
                 out.append(held.pop())
             held.append(token)
-            operand = True
+            operand, exception = True, token == "with"
         else:
-            if not operand:
-                raise ValueError(text)
+            if not operand or not (exception or label_of(token) or IDENTIFIER.search(token)):
+                break
             out.append(token)
-            operand = False
-    if operand or "(" in held:
-        raise ValueError(text)
-    return out + held[::-1]
-
-
-def evaluate(text: str) -> tuple[set[str], float]:
-    """Labels and freedom of an expression (lower case)."""
-    try:
-        postfix = to_postfix(text)
-    except ValueError:
-        names = {label_of(t) for t in TOKEN.findall(text) if t not in BINDS and t not in "()"}
-        return names, min((FREEDOM.get(n, 0.0) for n in names), default=0.0)
+            operand = exception = False
+        if not operand and "(" not in held:
+            best = out + held[::-1]
+    return best
+
+
+def evaluate(postfix: list[str]) -> tuple[set[str], float]:
+    """Labels and freedom of an expression in postfix order; none without a known licence."""
     stack: list[tuple[set[str], float]] = []
     for token in postfix:
         if token not in BINDS:
             name = label_of(token)
-            stack.append(({name}, FREEDOM.get(name, 0.0)))
+            stack.append(({name} if name else set(), FREEDOM.get(name, 0.0)))
             continue
         (b, right), (a, left) = stack.pop(), stack.pop()
         if token == "with":
-            stack.append((a, (1 + left) / 2))
+            stack.append((a, (1 + left) / 2 if a else 0.0))
         else:
             stack.append((a | b, max(left, right) if token == "or" else min(left, right)))
-    return stack[0]
+    return stack[0] if stack else (set(), 0.0)
 
 
 def scan(text: str | None) -> dict:
     lowered = (text or "").translate(LOWER)
     words = WORD.findall(lowered)
     joined = f" {' '.join(words)} "
-    base, labels, n_base, first, last = set(), set(), 0, None, None
+    base, labels, n_base, first, last, tagged = set(), set(), 0, None, None, []
     at = index = 0
-    for end, (length, label, is_base) in MACHINE.iter(joined):
+    for end, (length, label, kind) in MACHINE.iter(joined):
+        if label is not None and not kind:
+            labels.add(label)
+            continue
+        start = end - length + 1
+        index += joined.count(" ", at, start) if start >= at else -joined.count(" ", start, at)
+        at = start
+        if label is None:
+            tagged.append(index + kind)
+            continue
         labels.add(label)
-        if is_base:
-            start = end - length + 1
-            index += joined.count(" ", at, start) if start >= at else -joined.count(" ", start, at)
-            at = start
-            base.add(label)
-            n_base += 1
-            first = index if first is None else min(first, index)
-            last = index if last is None else max(last, index)
+        base.add(label)
+        n_base += 1
+        first = index if first is None else min(first, index)
+        last = index if last is None else max(last, index)
     values = [FREEDOM.get(x, 0.0) for x in labels]
     expressions = []
-    if "spdx" in lowered:
-        for found in TAG.finditer(lowered):
-            names, value = evaluate(found[1])
-            if names:
-                labels |= names
-                values.append(value)
-                expressions.append(" ".join(TOKEN.findall(found[1])))
+    if tagged:
+        ends = [m.end() for m in WORD.finditer(lowered)]
+        for k in sorted(set(tagged)):
+            if opens := OPENS.match(lowered, ends[k]):
+                postfix = to_postfix(tokens(lowered, opens.end()))
+                names, value = evaluate(postfix)
+                if names:
+                    labels |= names
+                    values.append(value)
+                    expressions.append(" ".join(postfix))
     return {
         "n_words": len(words),
         "n_base": n_base,
