@@ -52,11 +52,13 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
 
 def drop_table(df: DataFrame) -> None:
     """Remove the files of a materialized table that nothing reads any more."""
-    spark = df.sparkSession
-    jvm = spark.sparkContext._jvm
     for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
-        at = jvm.org.apache.hadoop.fs.Path(name)
-        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+        drop_path(df.sparkSession, name)
+
+
+def drop_path(spark: SparkSession, path: str) -> None:
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
 
 def runs_of(column: pa.Array, most: int = RUN_BYTES) -> Iterator[tuple[int, int]]:

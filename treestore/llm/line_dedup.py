@@ -1,27 +1,36 @@
 """Line de-duplication over levelled sorted runs of line keys, in DataFrame functions only.
 
-A run is a Parquet table of (128-bit key hash, number of documents), sorted by hash. Documents come in
-batches. A batch's keys are counted, keys already settled (known to stand in at least `min_docs` documents)
-are merge-anti-joined out, and the rest is written as a new run. When a level holds `fanout` runs they
-are compacted into one run of the next level, and keys that reach the threshold there move to the settled
-run. At the end the settled run and the sums over all open runs give the frequent keys, and every document loses
-the lines with such a key.
-
-Defined results: a null or empty text is one empty line; rows with equal ids count as documents of their own;
-keys of fewer than `min_chars` code points are never dropped; an empty table gives an empty result.
+A run is a table of (128-bit key hash, number of documents), bucketed and sorted by hash; no two runs share a key. Documents
+come in batches. A batch's keys are counted and merge-joined with every run: those that no run has (anti-join) become the
+batch's own run, the others are noted as met again. Two runs of a level are merged into one of the next level, so there are
+logarithmically many. At the end a merge join adds what was met again to what each run counted, keys of at least `min_docs`
+documents are frequent, and every document loses the lines with such a key.
+
+Each batch reads all runs, so a table is taken in `BATCHES` batches whatever its size: Spark, not the batch, bounds a task's memory.
+
+Defined results: a null or empty text is one empty line; rows with equal ids count as documents of their own, so repeated
+rows make their lines frequent; keys of fewer than `min_chars` code points are never dropped; lines of any length are compared whole, by 128
+bits of hash; an empty table gives an empty result; other columns, whatever their names, are carried in `row`.
 """
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegralType
 
-from treestore.llm.common import ascii_lower, bind, drop_table, materialize, trimmed
+from treestore.llm.common import ascii_lower, bind, drop_path, drop_table, materialize, shared_dir, trimmed
 
 MIN_CHARS, MIN_DOCS = 1, 10
-BATCHES, FANOUT = 3, 2
+BATCHES = 4
 #: Frequent keys up to this many go into a broadcast table (some 60 bytes each).
 MOST_BROADCAST = 100_000
+#: Settings under which a bucket's file counts as sorted and buckets are not put together.
+SORTED_BUCKETS = {"spark.sql.legacy.bucketedTableScan.outputOrdering": "true", "spark.sql.sources.bucketing.autoBucketedScan.enabled": "false"}
 
 
 def line_keys(text: Column, min_chars: int) -> Column:
@@ -34,58 +43,133 @@ def line_keys(text: Column, min_chars: int) -> Column:
     return F.transform(lines, lambda line: bind(bind(trimmed(line), ascii_lower), hashed))
 
 
+def counted(texts: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
+    """h1, h2, n of the line keys of texts (one string column)."""
+    keys = texts.select(F.explode(F.array_distinct(line_keys(texts[texts.columns[0]], min_chars))).alias("k")).where("k is not null")
+    return keys.groupBy(F.col("k.h1").alias("h1"), F.col("k.h2").alias("h2")).agg(F.count(F.lit(1)).alias("n"))
+
+
+class Run:
+    """A sorted run: a table (h1, h2, n) bucketed and sorted by hash, so that merge joins of runs need no shuffle and no sort."""
+
+    def __init__(self, rows: DataFrame, buckets: int):
+        self.spark, self.name = rows.sparkSession, f"line_run_{uuid.uuid4().hex}"
+        self.path = f"{shared_dir(self.spark).rstrip('/')}/{self.name}"
+        with sorted_buckets(self.spark):
+            rows.select("h1", "h2", "n").write.option("path", self.path).bucketBy(buckets, "h1", "h2").sortBy("h1", "h2").saveAsTable(self.name)
+
+    def rows(self) -> DataFrame:
+        return self.spark.table(self.name)
+
+    def merged(self) -> DataFrame:
+        """Its keys as the other side of a merge join."""
+        return self.rows().select("h1", "h2").hint("merge")
+
+    def drop(self) -> None:
+        self.spark.sql(f"DROP TABLE IF EXISTS {self.name}")
+        drop_path(self.spark, self.path)
+
+
+@contextmanager
+def sorted_buckets(spark: SparkSession) -> Iterator[None]:
+    """Plans made inside take bucketed tables as they are laid out: each bucket is one sorted file."""
+    held = {k: spark.conf.get(k, None) for k in SORTED_BUCKETS}
+    for k, v in SORTED_BUCKETS.items():
+        spark.conf.set(k, v)
+    try:
+        yield
+    finally:
+        for k, v in held.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
 class LineRuns:
     """The runs of one corpus; add() takes a batch, frequent() returns the keys of at least min_docs documents."""
 
-    def __init__(self, spark: SparkSession, min_docs: int = MIN_DOCS, fanout: int = FANOUT):
-        self.spark, self.min_docs, self.fanout = spark, min_docs, fanout
-        self.levels: list[list[DataFrame]] = []
-        self.settled: DataFrame | None = None
+    def __init__(self, spark: SparkSession, min_docs: int = MIN_DOCS, buckets: int | None = None):
+        self.spark, self.min_docs = spark, min_docs
+        self.buckets = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
+        self.levels: list[Run | None] = []
+        self.again: list[DataFrame] = []
+
+    @property
+    def runs(self) -> list[Run]:
+        return [run for run in self.levels if run is not None]
+
+    def fresh(self, batch: Run) -> DataFrame:
+        """The batch's rows whose key is in no run, by merge anti-joins."""
+        out = batch.rows()
+        for run in self.runs:
+            out = out.join(run.merged(), ["h1", "h2"], "left_anti")
+        return out
 
     def add(self, texts: DataFrame, min_chars: int = MIN_CHARS) -> None:
         """texts: one string column; each row is a document."""
-        text = texts[texts.columns[0]]
-        keys = texts.select(F.explode(F.array_distinct(line_keys(text, min_chars))).alias("k")).where("k is not null")
-        counts = keys.groupBy(F.col("k.h1").alias("h1"), F.col("k.h2").alias("h2")).agg(F.count(F.lit(1)).alias("n"))
-        if self.settled is not None:
-            counts = counts.join(self.settled, ["h1", "h2"], "left_anti")
-        self._push(0, materialize(counts.sortWithinPartitions("h1", "h2"), "line-run"))
-
-    def _push(self, level: int, run: DataFrame) -> None:
-        while len(self.levels) <= level:
-            self.levels.append([])
-        self.levels[level].append(run)
-        if len(self.levels[level]) < self.fanout:
+        batch = Run(counted(texts, min_chars), self.buckets)
+        if not self.runs:
+            self.levels = [batch]
             return
-        runs, self.levels[level] = self.levels[level], []
-        merged = materialize(self._sum(runs).sortWithinPartitions("h1", "h2"), "line-run")
-        full = merged.where(F.col("n") >= self.min_docs).select("h1", "h2")
-        old, self.settled = self.settled, materialize(full if self.settled is None else full.union(self.settled), "line-settled")
-        for run in runs if old is None else [*runs, old]:
-            drop_table(run)
-        self._push(level + 1, merged.where(F.col("n") < self.min_docs))
-
-    def _sum(self, runs: list[DataFrame]) -> DataFrame:
-        both = runs[0]
-        for run in runs[1:]:
-            both = both.unionByName(run)
-        return both.groupBy("h1", "h2").agg(F.sum("n").alias("n"))
+        with sorted_buckets(self.spark):
+            for run in self.runs:  # runs share no key, so each known key is met once
+                self.again.append(materialize(batch.rows().join(run.merged(), ["h1", "h2"], "left_semi"), "line-again"))
+            own = Run(self.fresh(batch), self.buckets)
+        batch.drop()
+        self._push(own)
+
+    def _push(self, run: Run) -> None:
+        """Runs of one level are merged in pairs into one of the next."""
+        for level, held in enumerate(self.levels):
+            if held is None:
+                self.levels[level] = run
+                return
+            run, self.levels[level] = self._compacted(held, run), None
+        self.levels.append(run)
+
+    def _compacted(self, a: Run, b: Run) -> Run:
+        other = b.rows().withColumnRenamed("n", "m").hint("merge")
+        with sorted_buckets(self.spark):
+            out = Run(a.rows().join(other, ["h1", "h2"], "full").withColumn("n", F.coalesce("n", "m")), self.buckets)
+        a.drop(), b.drop()
+        return out
 
     def frequent(self) -> DataFrame:
-        """Distinct (h1, h2). Keys settled early may lie in open runs too, with what came before they were settled."""
-        open_runs = [run for level in self.levels for run in level]
-        parts = [self._sum(open_runs).where(F.col("n") >= self.min_docs).select("h1", "h2")] if open_runs else []
-        parts += [self.settled] if self.settled is not None else []
-        out = parts[0]
-        for part in parts[1:]:
-            out = out.union(part)
-        return materialize(out.distinct(), "line-frequent")
-
-
-def batches_by_range(docs: DataFrame, id_col: str, n: int) -> list[DataFrame]:
-    """n slices of an integer id's range; where files are clustered by id, statistics let a slice read only its own part. Other ids make one slice."""
+        """Distinct (h1, h2): what a run counted in the batch that brought the key, and what later batches met again."""
+        again = Run(summed(self.again), self.buckets) if self.again else None
+        out = None
+        with sorted_buckets(self.spark):
+            for run in self.runs:
+                part = run.rows()
+                if again is not None:
+                    part = part.join(again.rows().withColumnRenamed("n", "m").hint("merge"), ["h1", "h2"], "left")
+                    part = part.withColumn("n", F.col("n") + F.coalesce("m", F.lit(0)))
+                part = part.where(F.col("n") >= self.min_docs).select("h1", "h2")
+                out = part if out is None else out.union(part)
+            done = materialize(out, "line-frequent")
+        for run in [*self.runs, *([again] if again else [])]:
+            run.drop()
+        for table in self.again:
+            drop_table(table)
+        self.levels, self.again = [], []
+        return done
+
+
+def summed(parts: list[DataFrame]) -> DataFrame:
+    both = parts[0]
+    for part in parts[1:]:
+        both = both.unionByName(part)
+    return both.groupBy("h1", "h2").agg(F.sum("n").alias("n"))
+
+
+def slices(docs: DataFrame, id_col: str, n: int) -> list[DataFrame]:
+    """n batches: slices of an integer id's range, of which a scan with statistics reads its own part only; of other ids by hash."""
+    if not isinstance(docs.schema[id_col].dataType, IntegralType):
+        return [docs.where(F.pmod(F.xxhash64(docs[id_col]), F.lit(n)) == k) for k in range(n)]
+    return by_range(docs, id_col, n)
+
+
+def by_range(docs: DataFrame, id_col: str, n: int) -> list[DataFrame]:
     low, high = docs.agg(F.min(id_col), F.max(id_col)).first()
-    if not isinstance(low, int) or high == low or n < 2:
+    if low is None or high == low or n < 2:
         return [docs]
     edges = [low + (high - low) * k // n for k in range(1, n)]
     col, out = F.col(id_col), []
@@ -139,7 +223,7 @@ def kept_by_join(docs: DataFrame, row: Column, id_col: str, text_col: str, min_c
 def drop_frequent_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, batches: int = BATCHES, keep=None, most_broadcast: int = MOST_BROADCAST) -> DataFrame:
     """row (struct of the columns in keep, default all), kept_text, n_lines, n_dropped."""
     runs = LineRuns(docs.sparkSession, min_docs)
-    for part in batches_by_range(docs, id_col, batches):
+    for part in slices(docs, id_col, batches):
         runs.add(part.select(text_col), min_chars)
     frequent = runs.frequent()
     count = frequent.count()
