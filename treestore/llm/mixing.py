@@ -12,7 +12,8 @@ Word positions inside a source come from three levels of bounded prefix sums ove
 holds a whole source. Per-source totals, one row for each source name, are the only thing the driver sees.
 
 Defined results: a null or blank text has no words and none are taken; null sources form one source, ranked last; repeated rows
-are mixed each for itself; an empty table gives an empty result.
+are mixed each for itself, and lie next to each other in the stream; texts of any length are cut into blocks; equal hashes (ties) go by
+id; an empty table gives an empty result; other columns, whatever their names, go with their row.
 """
 
 from __future__ import annotations
@@ -32,8 +33,10 @@ from treestore.llm.common import materialize, words_of
 WEIGHTS = (3, 1, 2)
 SHARE, LIMIT = Fraction(3, 2), 2
 BLOCK, SEED, ROUNDS = 128, 20240229, 24
-#: Slots of an output shard; more where the mix would have over MOST_SHARDS shards.
-SHARD_SLOTS, MOST_SHARDS = 1 << 16, 1024
+#: Output shards of a mix, each an equal share of its slots; the driver draws for them, a row each shard and source.
+SHARDS = 256
+#: Slots that a task makes in all, of very large mixes more.
+TASK_SLOTS, MOST_TASKS = 1 << 16, 20_000
 #: Slots that a task makes from one draw at a time.
 STEP = 4096
 #: Rows that a prefix-sum group holds on average.
@@ -79,10 +82,10 @@ def permute(x: np.ndarray, n: np.ndarray, key: np.ndarray, rounds: int = ROUNDS)
     return x.astype(np.int64)
 
 
-def plan(sizes: list[int], goals: list[int], block: int = BLOCK, shard_slots: int = SHARD_SLOTS, seed: int = SEED) -> list[tuple[int, int, int, int]]:
+def plan(sizes: list[int], goals: list[int], block: int = BLOCK, shards: int = SHARDS, seed: int = SEED) -> list[tuple[int, int, int, int]]:
     """Rows (shard, source, first slot, slots) of all shards; their slots add up to what each goal needs."""
     owed = np.array([slots_for(s, g, block, k, seed)[0] for k, (s, g) in enumerate(zip(sizes, goals, strict=True))], np.int64)
-    shard_slots = max(shard_slots, -(-int(owed.sum()) // MOST_SHARDS))
+    shard_slots = -(-int(owed.sum()) // shards)
     rng, done, out, shard = np.random.default_rng(seed), np.zeros(len(owed), np.int64), [], 0
     while (left := owed - done).sum():
         need, drawn = min(shard_slots, int(left.sum())), np.zeros(len(owed), np.int64)
@@ -150,7 +153,7 @@ def offsets(rows: DataFrame, total_rows: int) -> DataFrame:
     coarse = coarse.select("sid", "g1", F.coalesce(F.sum("s").over(run(["sid"], ["g1"])), F.lit(0)).alias("o1"))
     fine = fine.select("sid", "g1", "g2", F.coalesce(F.sum("s").over(run(["sid", "g1"], ["g2"])), F.lit(0)).alias("o2"))
     base = materialize(fine.join(coarse, ["sid", "g1"]).select("sid", "g2", (F.col("o1") + F.col("o2")).alias("o")), "mix-offsets")
-    own = F.coalesce(F.sum("size").over(run(["sid", "g2"], ["h"])), F.lit(0))
+    own = F.coalesce(F.sum("size").over(run(["sid", "g2"], ["h", "rid", "th"])), F.lit(0))
     rows = rows.withColumn("own", own).drop("g1")
     return rows.join(base, ["sid", "g2"]).withColumn("start", F.col("o") + F.col("own")).drop("g2", "o", "own")
 
@@ -168,8 +171,9 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     pieces, one for each part of a block that a slot takes from a row: rid, th, start, epoch, shard, slot, first (word in the document), n.
     """
     spark = docs.sparkSession
-    base = docs.select(docs[id_col].alias("doc_id"), *identity(docs, id_col, text_col, source_col), docs[source_col].alias("src"), F.size(words_of(docs[text_col])).cast("long").alias("size"))
-    base = materialize(base, "mix-sizes")
+    base = docs.select(docs[id_col].alias("doc_id"), *identity(docs, id_col, text_col, source_col), docs[source_col].alias("src"), F.size(words_of(docs[text_col])).cast("long").alias("one"))
+    # rows alike in id, text and source become one row with a count, so that none of the groups below is one of repeats
+    base = materialize(base.groupBy("doc_id", "rid", "th", "src", "one").agg(F.count(F.lit(1)).alias("copies")).withColumn("size", F.col("one") * F.col("copies")), "mix-sizes")
     found = base.groupBy("src").agg(F.sum("size").alias("size"), F.count(F.lit(1)).alias("n")).collect()
     names = sorted(found, key=lambda r: (r["src"] is None, (r["src"] or "").encode("utf-32-be", "surrogatepass")))
     sizes = [r["size"] for r in names]
@@ -179,6 +183,8 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     catalog = spark.createDataFrame([(r["src"], k, r["size"], float(exact[k])) for k, r in enumerate(names)], kind)
     rows = base.join(catalog, F.col("src").eqNullSafe(F.col("src2"))).drop("src", "src2")
     rows = materialize(offsets(rows.withColumn("h", F.xxhash64("rid", "th")), sum(r["n"] for r in names)), "mix-rows")
+    rows = rows.withColumn("copy", F.explode(F.sequence(F.lit(0).cast("long"), F.col("copies") - 1)))
+    rows = rows.withColumn("start", F.col("start") + F.col("copy") * F.col("one")).withColumn("size", F.col("one")).drop("one", "copies", "copy")
     shards = [(shard, k, first, n, sizes[k], goals[k]) for shard, k, first, n in plan(sizes, goals, block, seed=seed)]
     draws = spark.createDataFrame(shards, "shard long, sid long, first long, n long, size long, goal long")
     draws = draws.withColumn("part", F.explode(F.sequence(F.lit(0), F.expr(f"(n - 1) div {STEP}"))))
@@ -189,7 +195,8 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
             for at in range(0, len(frame), 32):
                 yield slot_rows(frame.iloc[at : at + 32], block, seed)
 
-    slots = draws.repartition("sid", "first").mapInPandas(fill, "shard long, sid long, slot long, epoch long, idx long, take long")
+    tasks = min(MOST_TASKS, 1 + sum(n for _, _, _, n, _, _ in shards) // TASK_SLOTS)
+    slots = draws.repartition(tasks, "sid", "first").mapInPandas(fill, "shard long, sid long, slot long, epoch long, idx long, take long")
     blocks = F.sequence(F.expr(f"start div {block}"), F.expr(f"(start + size - 1) div {block}"))
     spans = rows.where("size > 0").withColumn("idx", F.explode(blocks))
     begin = F.greatest(F.col("start"), F.col("idx") * block)
