@@ -9,12 +9,18 @@ The sample holds about `SAMPLE` labelled rows, chosen by a hash of the id (all w
 the table's size; so the broadcast is at most some 2 MB.
 
 Defined results: null is the empty text, which has terms of its own and is scored like any other; without labels every score
-is 0.5; several labels of one id count as their mean.
+is 0.5; several labels of one id count as their mean, of several texts of a labelled id the least is learned from; rows equally near
+at the edge of the neighbours are taken in an order that numpy fixes; texts of any length are counted whole, a megabyte at a time; repeated
+rows are each scored; an empty table gives an empty result; other columns, whatever their names, are not read.
 """
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterator
+
 import numpy as np
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,6 +33,9 @@ TERMS = BYTE_TERMS + CLASS_TERMS + BUCKETS
 #: Texts whose vectors are compared at once.
 BLOCK = 256
 THRESHOLD = 0.7
+#: Bytes of a text that are counted at once.
+PIECE = 1 << 20
+SPACE = re.compile(rb"[ \t-\r]")
 
 
 def _classes() -> np.ndarray:
@@ -44,24 +53,49 @@ def hashed(b: np.ndarray, n: int) -> np.ndarray:
     return ((key * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(40)) % np.uint64(n)
 
 
+def pieces(data: bytes, size: int = PIECE) -> Iterator[bytes]:
+    """A text in pieces that end at white space where there is some."""
+    at = 0
+    while at < len(data):
+        cut = SPACE.search(data, at + size)
+        to = cut.start() if cut else len(data)
+        yield data[at:to]
+        at = to
+
+
 def terms(text: str | None) -> np.ndarray:
-    """Logarithmic term counts, scaled to unit length in each of the three groups."""
-    data = (text or "").encode("utf-8", "replace")
-    b = np.frombuffer(b"  " + data + b"  ", np.uint8).astype(np.uint64)
-    words = data.lower().split()
+    """Logarithmic term counts, scaled to unit length in each of the three groups; long texts are counted piece by piece."""
+    data = b"  " + (text or "").encode("utf-8", "replace") + b"  "
+    first, second = np.zeros(BYTE_TERMS, np.int64), np.zeros(CLASS_TERMS, np.int64)
+    for at in range(0, len(data) - 2, PIECE):
+        b = np.frombuffer(data, np.uint8, min(PIECE + 2, len(data) - at), at).astype(np.uint64)
+        first += np.bincount(hashed(b, BYTE_TERMS).astype(np.int64), minlength=BYTE_TERMS)
+        second += np.bincount(hashed(CLASSES[b], CLASS_TERMS).astype(np.int64), minlength=CLASS_TERMS)
     out = np.zeros(TERMS, np.float32)
-    out[:BYTE_TERMS] = np.bincount(hashed(b, BYTE_TERMS).astype(np.int64), minlength=BYTE_TERMS)
-    out[BYTE_TERMS:-BUCKETS] = np.bincount(hashed(CLASSES[b], CLASS_TERMS).astype(np.int64), minlength=CLASS_TERMS)
+    out[:BYTE_TERMS], out[BYTE_TERMS:-BUCKETS] = first, second
     np.log1p(out, out=out)
     for part in (out[:BYTE_TERMS], out[BYTE_TERMS:-BUCKETS]):
         part /= np.sqrt(float(part @ part)) or 1.0
-    distinct = len(set(words)) / len(words) if words else 0.0
-    expected = min(1.0, 3 / np.sqrt(max(1, len(words))))  # longer texts repeat more
+    n, distinct = repeats(data.lower())
+    expected = min(1.0, 3 / np.sqrt(max(1, n)))  # longer texts repeat more
     out[TERMS - BUCKETS + int(min(63, 32 * distinct / expected))] = 0.5
-    out[TERMS - 64 + int(min(63, 4 * np.log1p(len(words))))] = 0.1
+    out[TERMS - 64 + int(min(63, 4 * np.log1p(n)))] = 0.1
     return out
 
 
+def repeats(data: bytes) -> tuple[int, float]:
+    """Number of words, and the share of distinct ones."""
+    if len(data) <= PIECE:
+        words = data.split()
+        return len(words), len(set(words)) / len(words) if words else 0.0
+    n, seen = 0, []
+    for piece in pieces(data):
+        words = piece.split()
+        n += len(words)
+        seen.append(np.fromiter(map(xxhash.xxh64_intdigest, set(words)), np.uint64))
+    return n, len(np.unique(np.concatenate(seen))) / n if n else 0.0
+
+
 class Voter:
     """Labelled vectors and the way to score others."""
 
@@ -107,8 +141,9 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     rate = min(1.0, SAMPLE / max(1, pool.count()))
     chance = F.shiftrightunsigned(F.xxhash64("lid", F.lit("sample")), 11) / F.lit(float(1 << 53))
     pool = materialize(pool.where(chance < rate), "labelled")
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col)).join(F.broadcast(pool), F.col("id") == F.col("lid"))
-    packed = by_text(rows.select("id", "label", text_col), f"id {docs.schema[id_col].dataType.simpleString()}, label double, terms binary", lambda texts: {"terms": [pack(terms(t)) for t in texts]})
+    rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).join(F.broadcast(pool), F.col("id") == F.col("lid"))
+    rows = rows.groupBy("id").agg(F.first("label").alias("label"), F.min("text").alias("text"))  # one text of each id, however often it is repeated
+    packed = by_text(rows.select("id", "label", "text"), f"id {docs.schema[id_col].dataType.simpleString()}, label double, terms binary", lambda texts: {"terms": [pack(terms(t)) for t in texts]})
     held = sorted((r["id"], bytes(r["terms"]), r["label"]) for r in packed.collect())
     matrix = np.stack([unpack(t) for _, t, _ in held]) if held else np.zeros((0, TERMS), np.float32)
     return Voter(matrix, np.array([label for _, _, label in held])) if held else Nobody()
