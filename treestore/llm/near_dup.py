@@ -8,12 +8,14 @@ next, after a check of their distance. All fingerprints around one variant are w
 data. Components follow by alternating large-star and small-star rounds over Parquet tables.
 
 Defined results: a text without words (null, empty, blank) has fingerprint zero and is linked like any other; fewer than
-three words form one shingle; rows with equal texts share a component; an empty table gives an empty result. A null
-id is no component's name.
+three words form one shingle; a bit set in exactly half of the shingles (a tie) is 0; texts of any length are read whole, a megabyte at
+a time; rows with equal texts share a component; an empty table gives an empty result. A null id is no component's name.
 """
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterator
 from itertools import combinations
 
 import numpy as np
@@ -26,26 +28,53 @@ from treestore.llm.common import by_text, drop_table, materialize
 SHINGLE, SEED, RADIUS = 3, 42, 2
 #: Shingles whose bits are unpacked at once.
 BLOCK = 1 << 15
+#: Bytes of a text whose words are held at once.
+PIECE = 1 << 20
+SPACE = re.compile(rb"[ \t-\r]")
+#: Fingerprints whose variants a task emits.
+TASK_PRINTS = 1 << 14
 
 
-def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
-    """The unsigned fingerprint of one text."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return 0
+def word_runs(data: bytes) -> Iterator[list[bytes]]:
+    """The words of a text, some PIECE bytes at a time."""
+    at = 0
+    while at < len(data):
+        cut = SPACE.search(data, at + PIECE)
+        to = cut.start() if cut else len(data)
+        yield data[at:to].split()
+        at = to
+
+
+def shingle_hashes(words: list[bytes], size: int) -> np.ndarray:
+    """Hashes of all runs of `size` words."""
     joined = b" ".join(words)
-    lengths = np.fromiter(map(len, words), np.int64, len(words))
-    ends = np.cumsum(lengths + 1) - 1
-    starts = ends - lengths
-    k = min(shingle, len(words)) - 1
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.concatenate([[0], ends[:-1] + 1])
+    spans = zip(starts[: len(words) - size + 1].tolist(), ends[size - 1 :].tolist(), strict=True)
     digest = xxhash.xxh64_intdigest
-    spans = zip(starts[: len(words) - k].tolist(), ends[k:].tolist(), strict=True)
-    hashes = np.array([digest(joined[a:b], SEED) for a, b in spans], "<u8")
-    ones = np.zeros(64, np.int64)
-    for at in range(0, len(hashes), BLOCK):
-        part = hashes[at : at + BLOCK]
-        ones += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * ones > len(hashes), bitorder="little").tobytes(), "little")
+    return np.array([digest(joined[a:b], SEED) for a, b in spans], "<u8")
+
+
+def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
+    """The unsigned fingerprint of one text; a long one is taken piece by piece."""
+    ones, total, tail = np.zeros(64, np.int64), 0, []
+
+    def count(words: list[bytes], size: int) -> None:
+        nonlocal ones, total
+        hashes = shingle_hashes(words, size)
+        total += len(hashes)
+        for at in range(0, len(hashes), BLOCK):
+            part = hashes[at : at + BLOCK]
+            ones += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+
+    for words in word_runs((text or "").encode("utf-8", "surrogatepass").lower()):
+        words = tail + words
+        if len(words) >= shingle:
+            count(words, shingle)
+        tail = words[len(words) - shingle + 1 :] if len(words) >= shingle else words
+    if not total and tail:
+        count(tail, len(tail))
+    return int.from_bytes(np.packbits(2 * ones > total, bitorder="little").tobytes(), "little")
 
 
 def signed(x: int) -> int:
@@ -96,7 +125,8 @@ def components(edges: DataFrame) -> DataFrame:
 def classes(prints: DataFrame, radius: int = RADIUS) -> DataFrame:
     """(doc_id, fp) to one row per fingerprint: cfp, component_id (the smallest id reachable)."""
     firsts = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("first")), "classes")
-    roots = components(links(firsts.select("fp"), radius))
+    tasks = min(20_000, 1 + firsts.count() // TASK_PRINTS)  # 65 variants each: the few rows would be too few tasks
+    roots = components(links(firsts.select("fp").repartition(tasks, "fp"), radius))
     rooted = materialize(firsts.join(roots.withColumnRenamed("node", "fp"), "fp"), "rooted")
     least = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
     linked = rooted.join(least, "root").select("fp", "component_id")
