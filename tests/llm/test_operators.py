@@ -129,9 +129,37 @@ def test_line_runs_by_batches(spark):
     runs = line_dedup.LineRuns(spark, min_docs=3)
     for k in range(7):
         runs.add(spark.createDataFrame([(f"x\ny{k % 3}\nz{k}",)], "text string"))
+        assert sum(1 << level for level, run in enumerate(runs.levels) if run) == k + 1
     assert runs.frequent().count() == 2
 
 
+def test_line_runs_merge_without_shuffle(spark):
+    """A batch meets the runs in sort-merge anti-joins whose sides are read in bucket and sort order."""
+    import contextlib
+    import io
+
+    runs = line_dedup.LineRuns(spark, min_docs=2)
+    for k in range(3):
+        runs.add(spark.createDataFrame([(f"a{j}\nb{k}",) for j in range(50)], "text string"))
+    assert len(runs.runs) == 2
+    batch = line_dedup.Run(line_dedup.counted(spark.createDataFrame([("a1\nc",)], "text string")), runs.buckets)
+    with line_dedup.sorted_buckets(spark), contextlib.redirect_stdout(io.StringIO()) as out:
+        runs.fresh(batch).explain()
+    plan = out.getvalue()
+    assert plan.count("SortMergeJoin") == 2 and plan.count("LeftAnti") == 2 and "Exchange" not in plan and "Sort [" not in plan
+    assert spark.conf.get("spark.sql.legacy.bucketedTableScan.outputOrdering") == "false"
+    batch.drop()
+
+
+def test_line_batches_of_text_ids(spark, docs):
+    """Ids that are no integers are sliced by hash, and no row is lost."""
+    named = docs.withColumn("doc_id", F.concat(F.lit("d"), F.coalesce(F.col("doc_id").cast("string"), F.lit("?"))))
+    parts = line_dedup.slices(named, "doc_id", 4)
+    assert len(parts) == 4 and sum(p.count() for p in parts) == docs.count() and sum(p.count() > 0 for p in parts) > 2
+    a = line_dedup.drop_frequent_lines(named, min_docs=3).selectExpr("kept_text", "n_dropped")
+    assert a.exceptAll(line_dedup.drop_frequent_lines(docs, min_docs=3).selectExpr("kept_text", "n_dropped")).count() == 0
+
+
 # near duplicates
 
 
@@ -237,7 +265,8 @@ def test_slots_reach_the_goal(size, goal):
 
 def test_plan_covers_quotas():
     sizes, goals = [5000, 80_000, 300], [9000, 60_000, 600]
-    rows = mixing.plan(sizes, goals, 128, 50, 1)
+    rows = mixing.plan(sizes, goals, 128, 25, 1)
+    assert len({r[0] for r in rows}) == 25
     for k in range(3):
         mine = sorted((first, n) for _, s, first, n in rows if s == k)
         assert mine[0][0] == 0 and all(a + n == b for (a, n), (b, _) in zip(mine, mine[1:]))
@@ -590,6 +619,27 @@ def test_quality_learns_from_allowed_rows_only(spark, small):
     assert (a.labels == b.labels).all() and np.allclose(a.vectors, b.vectors)
 
 
+def test_terms_piece_by_piece(monkeypatch):
+    """Terms and fingerprints of a text do not depend on the pieces it is read in."""
+    r = random.Random(3)
+    cases = [" ".join(r.choice(["alpha", "Beta", "é", "x"]) + str(r.randint(0, 9)) for _ in range(n)) for n in (0, 1, 2, 3, 4, 50, 400)] + ["y" * 500, " \n " * 90]
+    whole = [(quality_knn.terms(t), near_dup.fingerprint(t), near_dup.fingerprint(t, 5)) for t in cases]
+    for size in (1, 7, 64):
+        monkeypatch.setattr(quality_knn, "PIECE", size)
+        monkeypatch.setattr(near_dup, "PIECE", size)
+        for t, (vector, three, five) in zip(cases, whole):
+            assert np.allclose(quality_knn.terms(t), vector) and (near_dup.fingerprint(t), near_dup.fingerprint(t, 5)) == (three, five)
+    assert [near_dup.fingerprint(t) for t in cases] == [brute_fingerprint(t) for t in cases]
+
+
+def test_quality_of_repeated_rows(spark, small):
+    """Repeats of a labelled row do not reach the driver."""
+    table, labels = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
+    twice = table.union(table).union(table)
+    a, b = quality_knn.fit(table, labels), quality_knn.fit(twice, labels)
+    assert (a.labels == b.labels).all() and np.allclose(a.vectors, b.vectors)
+
+
 def test_exact_neighbours():
     rng = np.random.default_rng(0)
     matrix = np.abs(rng.normal(size=(80, quality_knn.TERMS))).astype(np.float32)

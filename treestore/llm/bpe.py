@@ -1,4 +1,4 @@
-"""Byte-level BPE by replaying merges over a whole set of distinct words.
+"""Byte-level BPE by replaying merges over all distinct words of a run of texts.
 
 Words that are tokens themselves are answered by the vocabulary. A run of texts is cut into words by the vocabulary's pattern. All distinct words become linked lists of
 symbols, and an inverted index maps the rank of each mergeable pair to the positions where it can be applied. Ranks are
@@ -7,7 +7,11 @@ ranks. Within a word the order is that of the usual greedy encoder: lowest rank
 makes a lower rank possible in its word, the word's later positions wait until that rank has been applied. Encoded words
 stay in a bounded cache.
 
-Defined results: null is encoded as the empty text, which has no ids; special tokens are never recognised.
+The index spans a run of RUN_BYTES and what the cache keeps, not the whole corpus: to bring ids back from a table of the corpus's distinct
+words, every pair of document and word would be shuffled, some four times the input (see the README).
+
+Defined results: null is encoded as the empty text, which has no ids; special tokens are never recognised; a text longer than a run
+is a run of its own; repeated rows are each encoded; an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -27,9 +31,9 @@ from treestore.llm.common import by_text
 
 VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 #: Words kept between runs; beyond it the cache starts anew.
-CACHE_WORDS = 120_000
+CACHE_WORDS = 250_000
 #: Bytes of text whose new words are merged together.
-RUN_BYTES = 2_500_000
+RUN_BYTES = 5_000_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
