@@ -1,13 +1,18 @@
 """Blocks, location, the pool, zone maps, Huffman codes and path intervals."""
 
 import random
+from decimal import Decimal
 
+import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from treestore.baselines.item import IntervalPaths, decode_value, encode_value, huffman
-from treestore.functions.values import python_number
+from treestore.functions.values import numeric_value, python_number
 from treestore.measures import compression_ratio, gain, mean_of_ratios, speedup_ratio_of_sums
-from treestore.operators.blocks import Pool, cut, decode_prefix, decompress, fetch_one, locate, simulate
+from treestore.operators.blocks import Pool, cut, cut_blocks, decode, decode_prefix, decompress, fetch_one, locate, prune, simulate, upper
+from treestore.operators.pack import pack_ints, pack_lists, unpack_ints, unpack_lists
+from treestore.plans.evaluate import value_test
 
 
 def rows(values, eid=1):
@@ -94,13 +99,57 @@ def test_batched_cutting_equals_plain(batch, mode):
     rng = random.Random(8)
     source = [(0, eid, 10 * k + eid, rng.choice(["é", "12.50", "$3", "20%", "", "x" * 40])) for eid in (1, 2, 5) for k in range(rng.randint(90, 130))]
     plain = list(cut(source, mode, 25, 300))
-    schema = pa.schema([("part_id", pa.int32()), ("eid", pa.int32()), ("nid", pa.int64()), ("value", pa.string()), ("idx", pa.int64()), ("anc", pa.list_(pa.int64()))])
+    schema = pa.schema([("part_id", pa.int32()), ("eid", pa.int32()), ("nid", pa.int64()), ("value", pa.string()), ("idx", pa.int64()), ("anc", pa.list_(pa.int64())), ("doc_id", pa.int64())])
     batches = []
     for a in range(0, len(source), batch):
-        part = [(*r, r[2], [1, r[2] - 1]) for r in source[a : a + batch]]
+        part = [(*r, r[2], [1, r[2] - 1], r[2] // 50) for r in source[a : a + batch]]
         batches.append(pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*part), schema)], schema=schema))
     made = [r for b in cut_batches(batches, mode, 25, 300, "gzip", 6) for r in b.to_pylist()]
     assert len(made) == len(plain) > 3
     for r, b in zip(made, plain):
-        ours = (r["part_id"], r["eid"], r["block_no"], r["block_id"], r["min_nid"], r["max_nid"], r["n_rec"], r["raw_bytes"], r["comp_bytes"], r["nids"], r["offsets"], r["payload"])
-        assert ours == b[:12] and (r["nmin"], r["nmax"]) == (b[14], b[15]) and r["idxs"] == r["nids"] and r["ancs"][0] == [1, r["nids"][0] - 1]
+        nids, offsets = unpack_ints(r["ids"]).tolist(), [0, *np.cumsum(unpack_ints(r["lens"])).tolist()]
+        ours = (r["part_id"], r["eid"], r["block_no"], r["block_id"], r["min_nid"], r["max_nid"], r["n_rec"], r["raw_bytes"], r["comp_bytes"], nids, offsets, r["payload"])
+        assert ours == b[:12] and (r["vmin"], r["vmax"], r["nmin"], r["nmax"]) == b[12:] and unpack_ints(r["idxs"]).tolist() == nids
+        at, flat = unpack_lists(r["ancs"])
+        assert flat[at[0] : at[1]].tolist() == [1, nids[0] - 1] and at[-1] == 2 * len(nids) and unpack_ints(r["docs"]).tolist() == [n // 50 for n in nids]
+
+
+def test_packing():
+    rng = random.Random(6)
+    for n in (0, 1, 2, 300):
+        for most in (1, 100, 40_000, 1 << 40, 1 << 61):
+            x = np.array([rng.randint(-most, most) for _ in range(n)], np.int64)
+            assert (unpack_ints(pack_ints(x)) == x).all()
+        lists = [[rng.randint(0, 1 << 40) for _ in range(rng.randint(0, 7))] for _ in range(n)]
+        at, flat = unpack_lists(pack_lists(np.array([0, *np.cumsum([len(x) for x in lists])], np.int64), np.array([y for x in lists for y in x], np.int64)))
+        assert [flat[a:b].tolist() for a, b in zip(at, at[1:])] == lists
+
+
+@pytest.mark.parametrize("text", ["x", "é" * 64, "z" * 65, "\U0010ffff" * 70, "a" * 63 + "\ud7ff" * 9, "a" * 63 + "\U0010ffff" * 3])
+def test_zone_ends_are_short_and_high_enough(text):
+    high = upper(text)
+    assert high is None and set(text) == {"\U0010ffff"} or len(high) <= 64 and high.encode() >= text.encode()
+
+
+ODD = ["1e30", "9" * 23, "9" * 32, "1" + "0" * 32, "-1e31", "0.0000005", "-0.0000005", "0.0000015", "2.5%", "$3", "$4%", " 7 ", "5%\n", "1_000", "Infinity", "nan", "1e-9", "+8", ".5", "6.", "٣", "\t9", "1e400", "--1", "", "abc"]
+
+
+def test_python_number_is_the_casts(spark):
+    rows = spark.createDataFrame([(v,) for v in ODD], "value string").select("value", numeric_value(F.col("value")).alias("x")).collect()
+    assert [(r["value"], r["x"]) for r in rows] == [(v, python_number(v)) for v in ODD]
+
+
+def test_zones_lose_no_row(spark):
+    """Blocks that zones leave out hold no match, for random values and conditions, odd numbers and long texts among them."""
+    rng = random.Random(21)
+    pool = [*ODD, *(str(rng.randint(-50, 50)) for _ in range(30)), *(f"{rng.uniform(-3, 3):.7f}" for _ in range(30)), "y" * 70, "y" * 64 + "z", "é" * 80]
+    source = [(0, 1, k, rng.choice(pool)) for k in range(600)]
+    values = spark.createDataFrame(source, "part_id int, eid int, nid long, value string")
+    blocks = cut_blocks(values, "count", max_records=5).cache()
+    for op in ("=", "!=", "<", "<=", ">", ">="):
+        for operand in (0, 1e-06, -3, 2.5, Decimal("0.000001"), 10**30, "abc", "y" * 66, "y" * 64 + "z", "5", "é" * 79):
+            test = value_test(op, operand, False)(F.col("value"))
+            want = sorted(r["nid"] for r in values.where(test).collect())
+            got = sorted(r["nid"] for r in decode(prune(blocks, op, operand), want=("value",)).where(test).collect())
+            assert got == want, (op, operand)
+    blocks.unpersist()

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import re
+from decimal import ROUND_HALF_UP, Context, Decimal, InvalidOperation
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -26,16 +29,20 @@ def plain(x: Column) -> Column:
     return x.cast("string")
 
 
-def python_number(text: str | None):
-    """numeric_value() on the driver."""
-    import re
-    from decimal import Decimal, InvalidOperation
+#: Numbers are below this, as decimal(38,6) has 32 digits before the point.
+LIMIT = Decimal(10) ** 32
+
 
-    if text is None:
+def python_number(text: str | None) -> Decimal | None:
+    """numeric_value() in Python: half away from zero at six places, none beyond decimal(38,6)."""
+    if text is None or "_" in text:
         return None
-    bare = re.sub(r"^\$|%$", "", text.strip(" "))
+    bare = re.sub(r"^\$|%(?=(?:\r\n|[\n\r\u0085\u2028\u2029])?\Z)", "", text.strip(" "))
     try:
         value = Decimal(bare)
     except InvalidOperation:
         return None
-    return value.quantize(Decimal("0.000001")) if value.is_finite() else None
+    if not value.is_finite() or value.copy_abs() >= LIMIT:
+        return None
+    value = value.quantize(Decimal("0.000001"), ROUND_HALF_UP, Context(prec=60))
+    return value if value.copy_abs() < LIMIT else None

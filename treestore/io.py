@@ -21,24 +21,47 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a local one of its own where that is unset."""
+    """The folder of spark.checkpoint.dir; a temporary one where that is unset, in local mode only: elsewhere executors would not share it."""
     if conf := spark.conf.get("spark.checkpoint.dir", None):
         return conf
     if not spark.sparkContext.getCheckpointDir():
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="treestore-"))
     return spark.sparkContext.getCheckpointDir()
 
 
+def hadoop_path(spark: SparkSession, path: str) -> tuple:
+    """File system and path of Hadoop."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), at
+
+
 def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Write df once as Parquet in the shared folder and read it back; removed when the session's file systems close."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(at)
+    fs, at = hadoop_path(spark, path)
+    fs.deleteOnExit(at)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def drop_tables(spark: SparkSession, files: list[str]) -> None:
+    """Remove the tables in the shared folder that some files belong to; other files stay."""
+    root = shared_dir(spark).rstrip("/").rsplit("/", 1)[-1]
+    for path in {f.rsplit("/", 1)[0] for f in files}:
+        if path.rsplit("/", 2)[-2] == root:
+            fs, at = hadoop_path(spark, path)
+            fs.delete(at, True)
+
+
+def stored_bytes(spark: SparkSession, path: str) -> int:
+    """Length of all files below a path."""
+    fs, at = hadoop_path(spark, path)
+    return int(fs.getContentSummary(at).getLength())
+
+
 def collected(df: DataFrame, most: int = DRIVER_ROWS) -> list:
     """Rows of a dictionary-like table; refuses one that is too large for the driver."""
     rows = df.limit(most + 1).collect()

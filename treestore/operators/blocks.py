@@ -1,7 +1,9 @@
 """Values in individually compressed blocks: cutting, encoding, directory, location, decoding, a least-recently-used pool.
 
 A block holds consecutive values of one name inside one part: it is closed after `max_records` values or once its
-bytes reach `max_bytes`. Its id is the largest node id in it.
+bytes reach `max_bytes`. Its id is the largest node id in it. Beside the compressed texts it has, each packed as differences, the
+nodes' ids, lengths, index nodes, documents and ancestors, as columns of their own, so that a scan reads those asked for only.
+Nodes without a value lie in blocks of the same form without texts.
 """
 
 from __future__ import annotations
@@ -11,7 +13,6 @@ import zlib
 from bisect import bisect_left
 from collections import OrderedDict
 from collections.abc import Iterable, Iterator
-from decimal import Decimal
 
 import numpy as np
 import pyarrow as pa
@@ -20,17 +21,22 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from treestore.functions.values import numeric_value, python_number
+from treestore.operators.pack import pack_ints, pack_lists, unpack_ints, unpack_lists
 
 MAX_RECORDS, MAX_BYTES, POOL_BYTES = 1000, 2 << 20, 16 << 20
 #: Rows that decoding hands on together.
 DECODED_ROWS = 20_000
-BLOCKS = "part_id int, eid int, block_no int, block_id bigint, min_nid bigint, max_nid bigint, n_rec int, raw_bytes bigint, comp_bytes bigint, nids array<bigint>, idxs array<bigint>, ancs array<array<bigint>>, offsets array<int>, payload binary, vmin string, vmax string, nmin decimal(38,6), nmax decimal(38,6)"
+BLOCKS = "part_id int, eid int, block_no int, block_id bigint, min_nid bigint, max_nid bigint, n_rec int, raw_bytes bigint, comp_bytes bigint, ids binary, lens binary, idxs binary, docs binary, ancs binary, payload binary, vmin string, vmax string, nmin decimal(38,6), nmax decimal(38,6)"
+#: Columns that hold contents rather than directory entries.
+CONTENT = ("ids", "lens", "idxs", "docs", "ancs", "payload")
+#: Code points of a text that a zone keeps.
+ZONE_CHARS = 64
 MODES = ("greedy", "count", "bytes")
 
 
 def streams(nodes: DataFrame, key: str = "name") -> DataFrame:
-    """part_id, eid, nid, value, idx, anc of every node with a value; key index_node makes a stream of each index node (its id stands as eid)."""
-    rows = nodes.where("value is not null").select("part_id", "eid", "nid", "value", "idx", "anc")
+    """part_id, eid, nid, value, idx, anc, doc_id of every node with a value; key index_node makes a stream of each index node (its id stands as eid)."""
+    rows = nodes.where("value is not null").select("part_id", "eid", "nid", "value", "idx", "anc", "doc_id")
     return rows if key == "name" else rows.withColumn("eid", F.hash("idx"))
 
 
@@ -76,8 +82,19 @@ def encode_block(part: int, eid: int, number: int, nids: list[int], values: list
         offsets.append(offsets[-1] + len(r))
     body = b"".join(raw)
     packed = compress(body, codec, level)
-    numbers = [x for x in map(python_number, values) if x is not None and abs(x) < Decimal(10) ** 32]
-    return (part, eid, number, nids[-1], nids[0], nids[-1], len(nids), len(body), len(packed), nids, offsets, packed, min(raw).decode("utf-8", "replace")[:64], max(raw).decode("utf-8", "replace"), min(numbers, default=None), max(numbers, default=None))
+    numbers = [x for x in map(python_number, values) if x is not None]
+    low, high = (x.decode("utf-8", "replace") for x in (min(raw), max(raw)))
+    return (part, eid, number, nids[-1], nids[0], nids[-1], len(nids), len(body), len(packed), nids, offsets, packed, low[:ZONE_CHARS], upper(high), min(numbers, default=None), max(numbers, default=None))
+
+
+def upper(text: str, most: int = ZONE_CHARS) -> str | None:
+    """A short text that is at least as large in code point order; None where there is none."""
+    if len(text) <= most:
+        return text
+    for k in range(most - 1, -1, -1):
+        if (c := ord(text[k])) < 0x10FFFF:
+            return text[:k] + chr(0xE000 if 0xD7FF <= c < 0xE000 else c + 1)
+    return None
 
 
 def cut(rows: Iterable[tuple], mode: str = "greedy", max_records: int = MAX_RECORDS, max_bytes: int = MAX_BYTES, codec: str = "gzip", level: int = 6) -> Iterator[tuple]:
@@ -100,7 +117,8 @@ def cut(rows: Iterable[tuple], mode: str = "greedy", max_records: int = MAX_RECO
 
 ARROW_BLOCKS = pa.schema(
     [("part_id", pa.int32()), ("eid", pa.int32()), ("block_no", pa.int32()), ("block_id", pa.int64()), ("min_nid", pa.int64()), ("max_nid", pa.int64()), ("n_rec", pa.int32()), ("raw_bytes", pa.int64()), ("comp_bytes", pa.int64())]
-    + [("nids", pa.list_(pa.int64())), ("idxs", pa.list_(pa.int64())), ("ancs", pa.list_(pa.list_(pa.int64()))), ("offsets", pa.list_(pa.int32())), ("payload", pa.binary()), ("vmin", pa.string()), ("vmax", pa.string()), ("nmin", pa.decimal128(38, 6)), ("nmax", pa.decimal128(38, 6))]
+    + [(c, pa.binary()) for c in CONTENT]
+    + [("vmin", pa.string()), ("vmax", pa.string()), ("nmin", pa.decimal128(38, 6)), ("nmax", pa.decimal128(38, 6))]
 )
 PLAIN_NUMBER = r"^-?[0-9]{1,20}(\.[0-9]{1,6})?$"
 
@@ -113,34 +131,31 @@ def numeric_zone(values: pa.Array) -> tuple:
     if len(plain):
         ends = pc.min_max(plain.cast(pa.decimal128(38, 6)))
         found += [ends["min"].as_py(), ends["max"].as_py()]
-    rest = values.filter(pc.and_(pc.invert(simple), pc.match_substring_regex(values, "[0-9]")))
-    found += [x for x in map(python_number, pc.unique(rest).to_pylist()) if x is not None and abs(x) < Decimal(10) ** 32]
+    rest = values.filter(pc.and_(pc.invert(simple), pc.match_substring_regex(values, r"\p{Nd}")))
+    found += [x for x in map(python_number, pc.unique(rest).to_pylist()) if x is not None]
     return min(found, default=None), max(found, default=None)
 
 
 def pack(part: int, eid: int, number: int, run: pa.RecordBatch, codec: str, level: int) -> dict:
-    """A block of consecutive rows (part_id, eid, nid, value, idx, anc), whose texts lie next to each other in one buffer."""
-    values = run.column(3)
+    """A block of consecutive rows (part_id, eid, nid, value, idx, anc, doc_id), whose texts lie next to each other in one buffer."""
+    values, nids, lines = run.column(3), run.column(2).to_numpy(), run.column(5)
+    edges = lines.offsets.to_numpy()
+    out = {
+        "part_id": part, "eid": eid, "block_no": number, "block_id": int(nids[-1]), "min_nid": int(nids[0]), "max_nid": int(nids[-1]), "n_rec": len(nids), "raw_bytes": 0, "comp_bytes": 0,
+        "ids": pack_ints(nids), "idxs": pack_ints(run.column(4).to_numpy()), "docs": pack_ints(run.column(6).to_numpy()), "ancs": pack_lists(edges - edges[0], lines.flatten().to_numpy()),
+    }
+    if values.null_count == len(values):
+        return out
     at = np.frombuffer(values.buffers()[1], np.int32)[values.offset : values.offset + len(values) + 1]
     body = values.buffers()[2][int(at[0]) : int(at[-1])].to_pybytes() if values.buffers()[2] is not None else b""
     packed = compress(body, codec, level)
-    ends, (nmin, nmax), nids = pc.min_max(values), numeric_zone(values), run.column(2)
-    return {
-        "part_id": part, "eid": eid, "block_no": number, "block_id": nids[-1].as_py(), "min_nid": nids[0].as_py(), "max_nid": nids[-1].as_py(), "n_rec": len(values), "raw_bytes": len(body), "comp_bytes": len(packed),
-        "nids": nids, "idxs": run.column(4), "ancs": run.column(5), "offsets": at - at[0], "payload": packed, "vmin": ends["min"].as_py(), "vmax": ends["max"].as_py(), "nmin": nmin, "nmax": nmax,
-    }
-
-
-def listed(arrays: list, kind: pa.DataType) -> pa.Array:
-    """Arrays as one list column."""
-    parts = [a if isinstance(a, pa.Array) else pa.array(a, kind.value_type) for a in arrays]
-    edges = np.concatenate([[0], np.cumsum([len(a) for a in parts])]).astype(np.int32)
-    return pa.ListArray.from_arrays(pa.array(edges), pa.concat_arrays(parts).cast(kind.value_type))
+    ends, (nmin, nmax) = pc.min_max(values), numeric_zone(values)
+    zones = {"vmin": ends["min"].as_py()[:ZONE_CHARS], "vmax": upper(ends["max"].as_py()), "nmin": nmin, "nmax": nmax}
+    return out | {"raw_bytes": len(body), "comp_bytes": len(packed), "lens": pack_ints(np.diff(at)), "payload": packed} | zones
 
 
 def as_batch(held: list[dict]) -> pa.RecordBatch:
-    columns = [listed([h[f.name] for h in held], f.type) if pa.types.is_list(f.type) else pa.array([h[f.name] for h in held], f.type) for f in ARROW_BLOCKS]
-    return pa.RecordBatch.from_arrays(columns, schema=ARROW_BLOCKS)
+    return pa.RecordBatch.from_arrays([pa.array([h.get(f.name) for h in held], f.type) for f in ARROW_BLOCKS], schema=ARROW_BLOCKS)
 
 
 def joined(a: pa.RecordBatch, b: pa.RecordBatch) -> pa.RecordBatch:
@@ -186,14 +201,14 @@ def cut_batches(batches: Iterable[pa.RecordBatch], mode: str, max_records: int,
 
 
 def cut_blocks(values: DataFrame, mode: str = "greedy", max_records: int = MAX_RECORDS, max_bytes: int = MAX_BYTES, whole_streams: bool = False, codec: str = "gzip", level: int = 6) -> DataFrame:
-    """Blocks of values (part_id, eid, nid, value and, if there, idx and anc).
+    """Blocks of values (part_id, eid, nid, value and, if there, idx, anc and doc_id).
 
     Streams are cut inside each part, so no stream is one task; whole_streams cuts each name's stream as a whole
     instead (exact for small data: a stream then is one task).
     """
     if mode not in MODES:
         raise ValueError(mode)
-    none = {"idx": F.lit(0).cast("bigint"), "anc": F.array().cast("array<bigint>")}
+    none = {"idx": F.lit(0).cast("bigint"), "anc": F.array().cast("array<bigint>"), "doc_id": F.lit(0).cast("bigint")}
     extra = [F.col(c) if c in values.columns else none[c].alias(c) for c in none]
     rows = values.select(F.lit(0).alias("part_id") if whole_streams else "part_id", "eid", "nid", "value", *extra)
     rows = rows.repartition("part_id", "eid").sortWithinPartitions("part_id", "eid", "nid")
@@ -201,14 +216,24 @@ def cut_blocks(values: DataFrame, mode: str = "greedy", max_records: int = MAX_R
 
 
 def count_cuts(values: DataFrame, max_records: int = MAX_RECORDS, whole_streams: bool = True) -> DataFrame:
-    """nid to block number by record count alone, as an expression."""
-    order = Window.partitionBy(*(["eid"] if whole_streams else ["part_id", "eid"])).orderBy("nid")
-    return values.withColumn("block_no", F.floor((F.row_number().over(order) - 1) / max_records).cast("int"))
+    """values with block_no by record count alone, as an expression.
+
+    whole_streams cuts a name's stream through all parts: ranks are counted inside parts, and what lies before a part in its stream is added
+    from a table with a row for each part and name.
+    """
+    rank = F.row_number().over(Window.partitionBy("part_id", "eid").orderBy("nid")) - 1
+    rows = values.withColumn("rank", rank)
+    if whole_streams:
+        sums = values.groupBy(F.col("part_id").alias("p"), F.col("eid").alias("e")).agg(F.count(F.lit(1)).alias("n"))
+        before = F.coalesce(F.sum("n").over(Window.partitionBy("e").orderBy("p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        rows = rows.join(sums.select("p", "e", before.alias("before")), (F.col("part_id") == F.col("p")) & (F.col("eid") == F.col("e")))
+        rows = rows.withColumn("rank", F.col("rank") + F.col("before")).drop("p", "e", "before")
+    return rows.withColumn("block_no", F.floor(F.col("rank") / max_records).cast("int")).drop("rank")
 
 
 def directory(blocks: DataFrame) -> DataFrame:
     """Block ids and zone maps, without payloads."""
-    return blocks.drop("payload", "nids", "idxs", "ancs", "offsets")
+    return blocks.drop(*CONTENT)
 
 
 def locate(block_ids: list[int], nid: int) -> int | None:
@@ -217,13 +242,27 @@ def locate(block_ids: list[int], nid: int) -> int | None:
     return k if k < len(block_ids) else None
 
 
+#: Ids of nodes are located in ranges of so many.
+LOCATE_RANGE = 1 << 20
+
+
 def locate_all(blocks_dir: DataFrame, wanted: DataFrame) -> DataFrame:
-    """wanted (part_id, eid, nid) with block_no, as-of: block ends and nodes in one order, the next end is carried back."""
-    ends = blocks_dir.select("part_id", "eid", F.col("block_id").alias("nid"), "block_no", F.lit(1).alias("is_end"))
-    asked = wanted.select("part_id", "eid", "nid", F.lit(None).cast("int").alias("block_no"), F.lit(0).alias("is_end"))
-    order = Window.partitionBy("part_id", "eid").orderBy("nid", "is_end").rowsBetween(0, Window.unboundedFollowing)
-    both = asked.unionByName(ends).withColumn("block_no", F.first("block_no", ignorenulls=True).over(order))
-    return both.where("is_end = 0").select("part_id", "eid", "nid", "block_no")
+    """wanted (part_id, eid, nid) with block_no, as-of: block ends and nodes in one order, the next end is carried back.
+
+    A stream is taken in ranges of ids; a range that no end closes takes the first end after it, from a table with a row for each range that has one.
+    """
+    key = ["part_id", "eid", "range"]
+    ranged = lambda df: df.withColumn("range", F.expr(f"nid div {LOCATE_RANGE}"))
+    ends = ranged(blocks_dir.select("part_id", "eid", F.col("block_id").alias("nid"), "block_no", F.lit(1).alias("is_end")))
+    asked = ranged(wanted.select("part_id", "eid", "nid", F.lit(None).cast("int").alias("block_no"), F.lit(0).alias("is_end")))
+    order = Window.partitionBy(*key).orderBy("nid", "is_end").rowsBetween(0, Window.unboundedFollowing)
+    found = asked.unionByName(ends).withColumn("block_no", F.first("block_no", ignorenulls=True).over(order)).where("is_end = 0")
+    firsts = ends.groupBy(*key).agg(F.min_by("block_no", "nid").alias("next"))
+    asked_ranges = asked.select(*key).distinct().withColumn("next", F.lit(None).cast("int")).withColumn("asks", F.lit(True))
+    line = Window.partitionBy("part_id", "eid").orderBy("range").rowsBetween(1, Window.unboundedFollowing)
+    both = asked_ranges.unionByName(firsts.withColumn("asks", F.lit(False))).groupBy(*key).agg(F.max("next").alias("next"), F.max("asks").alias("asks"))
+    after = both.withColumn("later", F.first("next", ignorenulls=True).over(line)).where("asks").select(*key, "later")
+    return found.join(after, key).select("part_id", "eid", "nid", F.coalesce("block_no", "later").alias("block_no"))
 
 
 def fetch_one(nids: list[int], offsets: list[int], body: bytes, nid: int) -> str | None:
@@ -284,32 +323,43 @@ def together(held: list[list[pa.Array]], schema: pa.Schema) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.concat_arrays(list(c)) for c in zip(*held, strict=True)], schema=schema)
 
 
-def decode(blocks: DataFrame, codec: str = "gzip", store: str = "", pool_bytes: int = POOL_BYTES, structure: bool = True) -> DataFrame:
-    """part_id, eid, nid, value (and idx, anc) of the given blocks; each Python worker keeps a pool of decoded ones."""
-    extra = [("idx", pa.int64()), ("anc", pa.list_(pa.int64()))] if structure else []
-    schema = pa.schema([("part_id", pa.int32()), ("eid", pa.int32()), ("nid", pa.int64()), ("value", pa.string()), *extra])
+#: What decoding gives, and the columns of a block that it takes.
+PARTS = {"value": (("lens", "payload"), pa.string(), "string"), "idx": (("idxs",), pa.int64(), "bigint"), "anc": (("ancs",), pa.list_(pa.int64()), "array<bigint>"), "doc_id": (("docs",), pa.int64(), "bigint")}
+
+
+def decode(blocks: DataFrame, codec: str = "gzip", store: str = "", pool_bytes: int = POOL_BYTES, want: tuple[str, ...] = ("value", "idx", "anc")) -> DataFrame:
+    """part_id, eid, nid and the wanted PARTS of the given blocks; each Python worker keeps a pool of decoded ones."""
+    schema = pa.schema([("part_id", pa.int32()), ("eid", pa.int32()), ("nid", pa.int64()), *((w, PARTS[w][1]) for w in want)])
+    names = ["part_id", "eid", "block_no", "ids", *(c for w in want for c in PARTS[w][0])]
+
+    def texts(block: dict, n: int) -> pa.Array:
+        if block["payload"] is None:
+            return pa.nulls(n, pa.string())
+        body = worker_pool(pool_bytes).get((store, block["part_id"], block["eid"], block["block_no"]), lambda: decompress(block["payload"], codec))
+        offsets = np.concatenate([[0], np.cumsum(unpack_ints(block["lens"]))]).astype(np.int32)
+        return pa.StringArray.from_buffers(n, pa.py_buffer(offsets), pa.py_buffer(body))
+
+    def lists(data: bytes) -> pa.Array:
+        offsets, flat = unpack_lists(data)
+        return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))
 
     def run(batches):
-        pool, held, rows = worker_pool(pool_bytes), [], 0
+        held, rows = [], 0
         for batch in batches:
-            parts, eids, numbers = (batch.column(k).to_pylist() for k in range(3))
-            for i, (part, eid, no) in enumerate(zip(parts, eids, numbers, strict=True)):
-                body = pool.get((store, part, eid, no), lambda k=i: decompress(batch.column(5)[k].as_py(), codec))  # noqa: B023
-                nids = batch.column(3)[i].values
-                offsets = np.ascontiguousarray(batch.column(4)[i].values.to_numpy())
-                values = pa.StringArray.from_buffers(len(nids), pa.py_buffer(offsets), pa.py_buffer(body))
-                columns = [pa.array(np.full(len(nids), part, np.int32)), pa.array(np.full(len(nids), eid, np.int32)), nids, values]
-                columns += [batch.column(k)[i].values for k in (6, 7)] if structure else []
+            for block in batch.to_pylist():
+                nids = unpack_ints(block["ids"])
+                n = len(nids)
+                made = {"value": lambda: texts(block, n), "idx": lambda: pa.array(unpack_ints(block["idxs"])), "anc": lambda: lists(block["ancs"]), "doc_id": lambda: pa.array(unpack_ints(block["docs"]))}  # noqa: B023
+                columns = [pa.array(np.full(n, block["part_id"], np.int32)), pa.array(np.full(n, block["eid"], np.int32)), pa.array(nids), *(made[w]() for w in want)]
                 held.append([c.cast(f.type) for c, f in zip(columns, schema, strict=True)])
-                rows += len(nids)
+                rows += n
                 if rows >= DECODED_ROWS:
                     yield together(held, schema)
                     held, rows = [], 0
         if held:
             yield together(held, schema)
 
-    names = ["part_id", "eid", "block_no", "nids", "offsets", "payload"] + (["idxs", "ancs"] if structure else [])
-    return blocks.select(*names).mapInArrow(run, "part_id int, eid int, nid bigint, value string" + ", idx bigint, anc array<bigint>" * structure)
+    return blocks.select(*names).mapInArrow(run, "part_id int, eid int, nid bigint" + "".join(f", {w} {PARTS[w][2]}" for w in want))
 
 
 def prune(blocks: DataFrame, op: str, operand) -> DataFrame:
@@ -317,9 +367,11 @@ def prune(blocks: DataFrame, op: str, operand) -> DataFrame:
     if isinstance(operand, str):
         low, high, x = F.col("vmin"), F.col("vmax"), F.lit(operand)
     else:
-        low, high, x = F.col("nmin"), F.col("nmax"), F.lit(operand).cast("decimal(38,6)")
+        low, high, x = F.col("nmin"), F.col("nmax"), F.lit(str(operand)).try_cast("decimal(38,6)")
     tests = {"=": (low <= x) & (high >= x), "<": low < x, "<=": low <= x, ">": high > x, ">=": high >= x, "!=": (low != x) | (high != x)}
-    return blocks.where(tests[op]) if op in tests else blocks
+    if op not in tests:
+        return blocks
+    return blocks.where(F.coalesce(tests[op], F.lit(True)) if isinstance(operand, str) else tests[op])
 
 
 def zone_rows(values: DataFrame, max_records: int) -> DataFrame:

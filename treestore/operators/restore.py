@@ -70,9 +70,10 @@ def restore(nodes: DataFrame) -> DataFrame:
 
 
 def restore_store(store) -> DataFrame:
-    """Full decompression: structure from the node table without values, values from all blocks."""
-    values = store.values(list(range(1, len(store.names) + 1)), structure=False).select("nid", "value")
-    return restore(store.nodes.drop("value").join(values, "nid", "left"))
+    """Full decompression: structure and values of all nodes come from the blocks."""
+    names = F.create_map(*[F.lit(x) for k, n in enumerate(store.names, 1) for x in (k, n)])
+    rows = store.decoded(("doc_id", "anc", "value"))
+    return restore(rows.select("part_id", "doc_id", "nid", (F.size("anc") + 1).alias("depth"), names[F.col("eid")].alias("name"), "value"))
 
 
 def subtrees(store, result: DataFrame) -> DataFrame:

@@ -42,7 +42,7 @@ class Truth:
 
 
 class Evaluator:
-    def __init__(self, store, engine: str = "nodes", nested: str = "all"):
+    def __init__(self, store, engine: str = "blocks", nested: str = "all"):
         self.store, self.tree, self.engine, self.nested = store, store.tree, engine, nested
         self.spark = store.spark
         self.touched: list[tuple[int, str | None, object]] = []
@@ -55,7 +55,7 @@ class Evaluator:
         if value and self.engine == "blocks":
             df = self.store.values(eids, zone).select("nid", "idx", "anc", "eid", "value")
         else:
-            df = self.store.structure(eids, value=value)
+            df = self.store.structure(eids, value=value, engine=self.engine)
         everything = {i for i, e in self.tree.eid.items() if e in set(eids) and i}
         if idxs != everything:
             df = self.among(df, idxs)
@@ -416,7 +416,7 @@ class Evaluator:
             if len(set(eid_of.values())) == 1:
                 name = F.lit(self.store.names[next(iter(eid_of.values())) - 1])
             else:
-                rows = rows.join(self.store.structure(sorted(set(eid_of.values()))).select("nid", "eid"), "nid") if "eid" not in rows.columns else rows
+                rows = rows.join(self.store.structure(sorted(set(eid_of.values())), engine=self.engine).select("nid", "eid"), "nid") if "eid" not in rows.columns else rows
                 name = names[F.col("eid")]
             part = rows.select(F.lit(k).alias("arm"), "nid", "idx", name.alias("name"), "value")
             out = part if out is None else out.unionByName(part)
@@ -474,7 +474,7 @@ def value_test(op: str, operand, is_number: bool):
         number = numeric_value(F.lit(operand))
         test = (lambda v: operator(op, v, number)) if is_number else (lambda v: operator(op, v, F.lit(operand)))
     else:
-        exact = F.lit(str(operand)).cast("decimal(38,6)")
+        exact = F.lit(str(operand)).try_cast("decimal(38,6)")
         test = (lambda v: operator(op, v, exact)) if is_number else (lambda v: operator(op, numeric_value(v), exact))
     if not is_number:
         test.zone = (op, operand)

@@ -11,7 +11,7 @@ from treestore.store import store_of
 QUERIES, ORACLES = {}, {}
 
 
-def result(corpus: str, text: str, engine: str = "nodes", nested: str = "all", columns=("name", "value")):
+def result(corpus: str, text: str, engine: str = "blocks", nested: str = "all", columns=("name", "value")):
     """A registered query: result rows by name and value (and arm, or nid), an aggregate or a boolean."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -140,9 +140,9 @@ register("bool_true_trade", "trade", "[//order[total > 400000]]", "SELECT count(
 register("bool_false_trade", "trade", "[//order[total > 99000000]]", "SELECT count(*) > 0 AS result FROM orders WHERE o_totalprice > 99000000")
 register("text_library", "library", "//doc[chars < 100]/text/text()", rows("text", "text", "documents", "n_chars < 100"))
 register("index_form_feed", "feed", "//signup/@id", None, columns=("nid", "idx"))
-register("engine_blocks_q3_line_table", "line_table", "/table/T/price[(. ≥ 1000) and (. ≤ 2000)]", ORACLES["q3_line_table"], engine="blocks")
-register("engine_blocks_q5_trade", "trade", '//customer[(segment = "BUILDING") and orders/order[(total > 400000) and item[(qty ≥ 45) or (discount = 0.1)]]]/@id', ORACLES["q5_trade"], engine="blocks")
-register("engine_blocks_q4_library", "library", '//doc[contains(text, "the") and (quality = 1) and not(toxic = 1)]/@id', ORACLES["q4_library"], engine="blocks")
+register("engine_nodes_q3_line_table", "line_table", "/table/T/price[(. ≥ 1000) and (. ≤ 2000)]", ORACLES["q3_line_table"], engine="nodes")
+register("engine_nodes_q5_trade", "trade", '//customer[(segment = "BUILDING") and orders/order[(total > 400000) and item[(qty ≥ 45) or (discount = 0.1)]]]/@id', ORACLES["q5_trade"], engine="nodes")
+register("engine_nodes_q4_library", "library", '//doc[contains(text, "the") and (quality = 1) and not(toxic = 1)]/@id', ORACLES["q4_library"], engine="nodes")
 
 
 def absorbed(spark: SparkSession, sf_dir: str) -> DataFrame:

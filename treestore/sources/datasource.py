@@ -8,12 +8,14 @@ from __future__ import annotations
 import glob
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.dataset as ds
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from treestore.operators.blocks import decompress
+from treestore.operators.pack import unpack_ints
 
 SCHEMA = "part_id int, eid int, nid bigint, value string"
 
@@ -51,10 +53,10 @@ class BlockReader(DataSourceReader):
         keep = (ds.field("max_nid") >= self.low) & (ds.field("min_nid") <= self.high)
         if self.eids is not None:
             keep = keep & ds.field("eid").isin(sorted(self.eids))
-        columns = ["part_id", "eid", "nids", "offsets", "payload"]
+        columns = ["part_id", "eid", "ids", "lens", "payload"]
         for batch in ds.dataset(partition.value).to_batches(columns=columns, filter=keep, batch_size=256):
             for row in batch.to_pylist():
-                body, at = decompress(row["payload"], self.codec), row["offsets"]
-                values = [body[a:b].decode("utf-8", "surrogatepass") for a, b in zip(at, at[1:], strict=False)]
-                n = len(values)
-                yield pa.RecordBatch.from_arrays([pa.array([row["part_id"]] * n, pa.int32()), pa.array([row["eid"]] * n, pa.int32()), pa.array(row["nids"], pa.int64()), pa.array(values, pa.string())], ["part_id", "eid", "nid", "value"])
+                nids, body = unpack_ints(row["ids"]), decompress(row["payload"], self.codec)
+                n, offsets = len(nids), np.concatenate([[0], np.cumsum(unpack_ints(row["lens"]))]).astype(np.int32)
+                values = pa.StringArray.from_buffers(n, pa.py_buffer(offsets), pa.py_buffer(body))
+                yield pa.RecordBatch.from_arrays([pa.array([row["part_id"]] * n, pa.int32()), pa.array([row["eid"]] * n, pa.int32()), pa.array(nids), values], ["part_id", "eid", "nid", "value"])

@@ -1,14 +1,20 @@
-"""A store: node table, index, names and value blocks of one corpus, as Parquet tables in the shared folder."""
+"""A store: names, index, blocks of values and blocks of nodes without one, as Parquet tables.
+
+That is all that is saved and all that the default engine reads: structure and values are decoded from blocks. The plain node
+table from which blocks are cut stays in the session's shared folder for the baselines (`engine="nodes"` scans it).
+"""
 
 from __future__ import annotations
 
 import json
 import uuid
+from collections import OrderedDict
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treestore.io import DRIVER_ROWS, collected, materialize, small
+from treestore.io import DRIVER_ROWS, collected, drop_tables, materialize, small
 from treestore.operators import blocks as B
 from treestore.operators.index import index_of
 from treestore.operators.number import number
@@ -19,28 +25,47 @@ from treestore.plans.select import on_index
 from treestore.plans.tree import Tree
 from treestore.sources.corpora import CORPORA, Records
 
-NODE_COLUMNS = ["part_id", "doc_id", "nid", "pnid", "depth", "eid", "name", "last_nid", "anc", "idx", "value"]
+NODE_COLUMNS = ["part_id", "doc_id", "nid", "pnid", "depth", "eid", "name", "anc", "idx", "value"]
+#: Bytes of blocks in a file of a saved store.
+FILE_BYTES = 128 << 20
+#: Bytes of decoded texts that a store keeps in the executors' memory, if it keeps any.
+POOL_BYTES = 1 << 30
 
 
 class Store:
-    """nodes: NODE_COLUMNS, clustered by part, sorted by eid and nid, so that a scan of a few names skips the rest."""
+    """nodes: NODE_COLUMNS, clustered by part, sorted by eid and nid; msi: the index."""
 
-    def __init__(self, spark: SparkSession, name: str, names: list[str], nodes: DataFrame, msi: DataFrame, codec: str = "gzip"):
-        self.spark, self.name, self.names, self.nodes, self.msi, self.codec = spark, name, names, nodes, msi, codec
-        self._tree: Tree | None = None
+    def __init__(self, spark: SparkSession, name: str, names: list[str], nodes: DataFrame | None, msi: DataFrame, codec: str = "gzip"):
+        self.spark, self.name, self.names, self.msi, self.codec = spark, name, names, msi, codec
+        self._nodes, self._tree = nodes, None
         self._blocks: DataFrame | None = None
+        self._bare: DataFrame | None = None
         self._unvalued: set[int] | None = None
         self.key = f"{name}-{uuid.uuid4().hex[:8]}"
+        self.pool: StreamPool | None = None
 
     @classmethod
     def create(cls, spark: SparkSession, records: Records, equiv: str = "ordered", eid_order: str = "name") -> Store:
-        classed, names = number(spark, records, equiv, eid_order)
-        classed = materialize(classed, f"{records.name}-classed")
+        raw, names = number(spark, records, equiv, eid_order)
+        classed = materialize(raw, f"{records.name}-classed")
+        drop_tables(spark, raw.inputFiles())
         msi = materialize(index_of(classed), f"{records.name}-msi")
         m = msi.count()
         nodes = classed.join(small(msi.select("cls", "idx"), m), "cls").select(*NODE_COLUMNS)
         nodes = nodes.sortWithinPartitions("part_id", "eid", "nid") if m <= 200_000 else nodes.repartition("part_id").sortWithinPartitions("part_id", "eid", "nid")
-        return cls(spark, records.name, names, materialize(nodes, f"{records.name}-nodes"), msi)
+        nodes = materialize(nodes, f"{records.name}-nodes")
+        drop_tables(spark, classed.inputFiles())
+        return cls(spark, records.name, names, nodes, msi)
+
+    @property
+    def nodes(self) -> DataFrame:
+        """The plain node table; of an opened store, decoded from its blocks."""
+        if self._nodes is None:
+            names = F.create_map(*[F.lit(x) for k, n in enumerate(self.names, 1) for x in (k, n)])
+            rows = self.decoded(("doc_id", "anc", "idx", "value"))
+            made = {"pnid": F.coalesce(F.try_element_at("anc", F.lit(-1)), F.lit(0)), "depth": F.size("anc") + 1, "name": names[F.col("eid")]}
+            self._nodes = rows.withColumns(made).select(*NODE_COLUMNS)
+        return self._nodes
 
     @property
     def tree(self) -> Tree:
@@ -52,36 +77,61 @@ class Store:
 
     @property
     def blocks(self) -> DataFrame:
+        """Blocks of values."""
         if self._blocks is None:
             cut = B.cut_blocks(B.streams(self.nodes), codec=self.codec)
             self._blocks = materialize(cut.sortWithinPartitions("part_id", "eid", "block_no"), f"{self.name}-blocks")
-            self.all_valued(())
         return self._blocks
 
-    def structure(self, eids: list[int], value: bool = False) -> DataFrame:
+    @property
+    def bare(self) -> DataFrame:
+        """Blocks of nodes without a value."""
+        if self._bare is None:
+            rows = self.nodes.where("value is null").select("part_id", "eid", "nid", "value", "idx", "anc", "doc_id")
+            self._bare = materialize(B.cut_blocks(rows).sortWithinPartitions("part_id", "eid", "block_no"), f"{self.name}-bare")
+        return self._bare
+
+    def decoded(self, want: tuple[str, ...], eids: list[int] | None = None) -> DataFrame:
+        """part_id, eid, nid and the wanted parts of all nodes, or of those with some names, from both kinds of blocks."""
+        held = [self.blocks, self.bare]
+        if eids is not None:
+            held = [df.where(F.col("eid").isin(*eids)) if eids else df.limit(0) for df in held]
+        return B.decode(held[0].unionByName(held[1]), self.codec, self.key, want=want)
+
+    def structure(self, eids: list[int], value: bool = False, engine: str = "nodes") -> DataFrame:
         """nid, idx, anc, eid (and value) of the nodes with some names; the filter reaches the scan."""
+        if engine == "blocks":
+            return self.decoded(("idx", "anc", *(["value"] if value else [])), eids).drop("part_id")
         df = self.nodes.where(F.col("eid").isin(*eids)) if eids else self.nodes.limit(0)
         return df.select("nid", "idx", "anc", "eid", *(["value"] if value else []))
 
     def all_valued(self, idxs) -> bool:
-        """Whether every node of some index nodes has a value, so that blocks alone hold them all."""
+        """Whether every node of some index nodes has a value, so that blocks of values alone hold them all."""
         if self._unvalued is None:
-            rows = self.nodes.where("value is null").select("idx").distinct()
-            self._unvalued = {r["idx"] for r in collected(rows)}
+            self._unvalued = {r["idx"] for r in collected(B.decode(self.bare, want=("idx",)).select("idx").distinct())}
         return self._unvalued.isdisjoint(idxs)
 
     def values(self, eids: list[int], zone: tuple[str, object] | None = None, structure: bool = True) -> DataFrame:
-        """part_id, eid, nid, value (and idx, anc), decoded from the blocks of some names that a zone allows."""
+        """part_id, eid, nid, value (and idx, anc), decoded from the blocks of some names that a zone allows; or as the pool has them."""
+        want = ("value", "idx", "anc") if structure else ("value",)
+        columns = ["part_id", "eid", "nid", *want]
+        if self.pool is not None and (held := self.pool.get(eids, add=zone is None)) is not None:
+            return held.select(*columns)
         held = self.blocks.where(F.col("eid").isin(*eids)) if eids else self.blocks.limit(0)
         if zone:
             held = B.prune(held, *zone)
-        return B.decode(held, self.codec, self.key, structure=structure)
+        return B.decode(held, self.codec, self.key, want=want)
+
+    def keep_decoded(self, limit: int = POOL_BYTES) -> StreamPool:
+        """From now on decoded streams stay in the executors' memory, the least recently used go first beyond the limit."""
+        self.pool = StreamPool(self, limit)
+        return self.pool
 
     def kept(self, df: DataFrame) -> DataFrame:
         """A shared part of a plan, computed once."""
         return materialize(df, f"{self.name}-shared")
 
-    def query(self, text: str, nested: str = "all", engine: str = "nodes", ordered: bool = False, strict_parens: bool = False) -> DataFrame:
+    def query(self, text: str, nested: str = "all", engine: str = "blocks", ordered: bool = False, strict_parens: bool = False) -> DataFrame:
         out = Evaluator(self, engine, nested).result(parse(text, strict_parens))
         return out.orderBy("arm", "nid") if ordered and "nid" in out.columns else out
 
@@ -136,20 +186,59 @@ class Store:
         return self.spark.createDataFrame([], "seq int, part_id int, eid int, block_no int, raw_bytes long") if out is None else out
 
     def save(self, path: str) -> None:
-        self.nodes.write.mode("overwrite").parquet(f"{path}/nodes")
-        self.msi.write.mode("overwrite").parquet(f"{path}/msi")
-        self.blocks.write.mode("overwrite").parquet(f"{path}/blocks")
+        for name, df, size in (("blocks", self.blocks, self.blocks.agg(F.sum("comp_bytes")).first()[0]), ("bare", self.bare, None), ("msi", self.msi, None)):
+            files = 1 + (size or 0) // FILE_BYTES if size is not None else 1 + df.count() // 100_000
+            at = df.coalesce(int(files)) if df.rdd.getNumPartitions() > files else df
+            at.sortWithinPartitions(*([] if name == "msi" else ["part_id", "eid", "block_no"]) or ["idx"]).write.mode("overwrite").option("compression", "zstd").parquet(f"{path}/{name}")
         meta = json.dumps({"name": self.name, "names": self.names, "codec": self.codec})
         self.spark.createDataFrame([(meta,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/meta")
 
     @classmethod
     def open(cls, spark: SparkSession, path: str) -> Store:
         meta = json.loads(spark.read.text(f"{path}/meta").first()["value"])
-        out = cls(spark, meta["name"], meta["names"], spark.read.parquet(f"{path}/nodes"), spark.read.parquet(f"{path}/msi"), meta["codec"])
-        out._blocks = spark.read.parquet(f"{path}/blocks")
+        out = cls(spark, meta["name"], meta["names"], None, spark.read.parquet(f"{path}/msi"), meta["codec"])
+        out._blocks, out._bare = spark.read.parquet(f"{path}/blocks"), spark.read.parquet(f"{path}/bare")
         return out
 
 
+class StreamPool:
+    """Decoded streams of a store by name, cached on the executors: a touched one moves to the tail, the head goes until a new one fits."""
+
+    def __init__(self, store: Store, limit: int = POOL_BYTES):
+        self.store, self.limit = store, limit
+        self.sizes = {r["eid"]: r["n"] for r in collected(store.blocks.groupBy("eid").agg(F.sum("raw_bytes").alias("n")))}
+        self.held: OrderedDict[int, DataFrame] = OrderedDict()
+        self.stats = {"hits": 0, "misses": 0, "evictions": 0}
+
+    def get(self, eids: list[int], add: bool) -> DataFrame | None:
+        """The streams of some names where all are held, or all fit and may be added; else None."""
+        new = [e for e in eids if e not in self.held]
+        self.stats["hits"] += len(eids) - len(new)
+        self.stats["misses"] += len(new)
+        if not eids or new and (not add or sum(self.sizes.get(e, 0) for e in eids) > self.limit):
+            return None
+        for e in eids:
+            if e in self.held:
+                self.held.move_to_end(e)
+            else:
+                df = B.decode(self.store.blocks.where(F.col("eid") == e), self.store.codec, self.store.key)
+                self.held[e] = df.persist(StorageLevel.MEMORY_AND_DISK)
+        while sum(self.sizes.get(e, 0) for e in self.held) > self.limit:
+            _, df = self.held.popitem(last=False)
+            df.unpersist()
+            self.stats["evictions"] += 1
+        out = self.held[eids[0]]
+        for e in eids[1:]:
+            out = out.unionByName(self.held[e])
+        return out
+
+    def close(self) -> None:
+        for df in self.held.values():
+            df.unpersist()
+        self.held.clear()
+        self.store.pool = None
+
+
 _stores: dict[tuple, Store] = {}
 
 
