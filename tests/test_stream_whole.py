@@ -23,7 +23,7 @@ def odd(spark, tmp_path_factory):
 
 
 def test_open_blocks_are_flushed(spark, odd):
-    got = {(r["event_type"], r["block_no"]): r["n_rec"] for r in QUERIES["stream_keyed_blocks_whole"](spark, odd).collect()}
+    got = {(r["event_type"], r["block_no"]): r["n_rec"] for r in QUERIES["stream_keyed_blocks"](spark, odd).collect()}
     assert got == {("click", 0): 100, ("click", 1): 100, ("click", 2): 50, ("rare", 0): 7, (None, 0): 3}
 
 
@@ -33,3 +33,20 @@ def test_types_come_from_the_data(spark, odd):
     rows = QUERIES["stream_append"](spark, odd).collect()
     assert {r["name"]: r["n_ext"] for r in rows if r["depth"] == 2} == want
     assert sum(r["n_ext"] for r in rows if r["depth"] == 3) == 5 * 260
+
+
+def test_batches_append_to_one_index(spark, odd):
+    """Four micro-batches, folded in one after another, give the index of one batch; a batch id is taken once."""
+    from treestore.operators.index import index_of
+    from treestore.streaming import ingest
+
+    events = spark.read.parquet(f"{odd}/events.parquet")
+    taken = ingest.Ingest(spark)
+    for k in range(4):
+        for _ in range(2):
+            taken.take(events.where(f"event_id % 4 = {k}"), k)
+    once = ingest.Ingest(spark)
+    once.take(events, 0)
+    rows = lambda msi: sorted((r["name"] or "", r["depth"], r["n_ext"]) for r in msi.collect())
+    assert rows(taken.msi) == rows(once.msi) and taken.mark == once.mark and len(taken.seen) == 4
+    assert rows(index_of(ingest.feed_nodes(events, 1, []))) == rows(once.msi)

@@ -41,7 +41,7 @@ def test_selection_without_index_refuses_values(spark, small):
         NodeSelector(store_of(spark, small, "geo").nodes).select(parse("//supplier[acctbal > 0]").path)
 
 
-@pytest.mark.parametrize("name, table, key", [("ops_join_asof_whole", "events", "event_id"), ("locate_whole_line_table", "lineitem", None)])
+@pytest.mark.parametrize("name, table, key", [("ops_join_asof", "events", "event_id"), ("locate_line_table", "lineitem", None)])
 def test_all_rows_are_answered(spark, small, name, table, key):
     n = spark.read.parquet(f"{small}/{table}.parquet").count()
     out = QUERIES[name](spark, small)
@@ -60,9 +60,9 @@ def test_range_and_asof_by_brute_force(spark, tmp_path):
     for name, rows, schema in (("part", parts, "p_partkey long, p_retailprice double"), ("lineitem", [(x,) for x in prices], "l_extendedprice double"), ("orders", [(x,) for x in orders], "o_orderdate timestamp_ntz"), ("events", events, "event_id long, ts timestamp_ntz")):
         spark.createDataFrame(rows, schema).write.parquet(f"{tmp_path}/{name}.parquet")
     want = {k: sum(p <= x <= p + 50 for x in prices) for k, p in parts}
-    assert {r["p_partkey"]: r["n"] for r in QUERIES["ops_join_range_whole"](spark, str(tmp_path)).collect()} == want
+    assert {r["p_partkey"]: r["n"] for r in QUERIES["ops_join_range"](spark, str(tmp_path)).collect()} == want
     want = {k: max((o for o in orders if o <= t), default=None) for k, t in events}
-    assert {r["event_id"]: r["last_order"] for r in QUERIES["ops_join_asof_whole"](spark, str(tmp_path)).collect()} == want
+    assert {r["event_id"]: r["last_order"] for r in QUERIES["ops_join_asof"](spark, str(tmp_path)).collect()} == want
 
 
 def test_indexes_of_a_deep_tree(spark):

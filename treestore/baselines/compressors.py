@@ -31,6 +31,27 @@ def whole_file(docs: DataFrame, text_col: str = "xml", level: int = 6, split_byt
     return docs.select("doc_id", text_col).mapInArrow(run, "doc_id bigint, raw_bytes bigint, comp_bytes bigint")
 
 
+def whole_pack(docs: DataFrame, text_col: str = "xml", level: int = 6) -> DataFrame:
+    """doc_id, payload: each document compressed whole."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = [gzip.compress((t or "").encode(), level, mtime=0) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(made, pa.binary())], ["doc_id", "payload"])
+
+    return docs.select("doc_id", text_col).mapInArrow(run, "doc_id bigint, payload binary")
+
+
+def whole_unpack(packed: DataFrame) -> DataFrame:
+    """doc_id, xml."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([gzip.decompress(b).decode() for b in batch.column(1).to_pylist()], pa.string())], ["doc_id", "xml"])
+
+    return packed.select("doc_id", "payload").mapInArrow(run, "doc_id bigint, xml string")
+
+
 def container(nodes: DataFrame, group: str = "name", level: int = 6) -> DataFrame:
     """Containers of each part: the values of one name (or of one path, a column of nodes) together, and the structure as name ids and depths."""
     values = nodes.where("value is not null").select("part_id", F.col(group).alias("container"), "nid", F.col("value"))

@@ -1,20 +1,21 @@
 """Queriable item codec: every value is encoded alone, structure stays in document order, a query scans everything.
 
 Names become codes; a value is encoded by its name's static order-0 Huffman code, which is deterministic, so equality can be
-tested on codes. Variants add a path summary with item lists, or give every path an interval in [0, 1).
+tested on codes. A query reads all elements in document order and matches the path of each as it goes; no index is used. Variants add a path summary with item lists, or give every path an interval in [0, 1).
 """
 
 from __future__ import annotations
 
 import heapq
+import re
 from fractions import Fraction
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from treestore.functions.values import numeric_value
 from treestore.io import collected
+from treestore.plans.evaluate import value_test
 from treestore.plans.language import Compare, Literal, Path, Query, UnsupportedQuery
 
 
@@ -51,9 +52,13 @@ def encode_value(value: str, bits: dict[str, str]) -> bytes:
 
 
 def decode_value(code: bytes, bits: dict[str, str]) -> str:
+    return decode_by(code, {b: c for c, b in bits.items()})
+
+
+def decode_by(code: bytes, back: dict[str, str]) -> str:
     text = bin(int.from_bytes(b"\x01" + code, "big"))[3:]
     text = text[: text.rindex("1")]
-    back, out, at = {b: c for c, b in bits.items()}, [], ""
+    out, at = [], ""
     for b in text:
         at += b
         if at in back:
@@ -62,30 +67,81 @@ def decode_value(code: bytes, bits: dict[str, str]) -> str:
     return "".join(out)
 
 
+ITEMS = "part_id int, nid bigint, depth int, name string, code binary"
+
+
 def item_encode(nodes: DataFrame, tables: dict[str, dict[str, str]]) -> DataFrame:
-    """nid, idx, name, code in document order of each part."""
+    """ITEMS: every element with its coded value, parts in document order."""
     shared = nodes.sparkSession.sparkContext.broadcast(tables)
 
     def run(batches):
         for batch in batches:
-            names, values = batch.column(2).to_pylist(), batch.column(3).to_pylist()
+            names, values = batch.column(3).to_pylist(), batch.column(4).to_pylist()
             codes = [None if v is None else encode_value(v, shared.value[n]) for n, v in zip(names, values, strict=True)]
-            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(3)), pa.array(codes, pa.binary())], ["nid", "idx", "name", "code"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(4)), pa.array(codes, pa.binary())], [c.split()[0] for c in ITEMS.split(", ")])
 
-    return nodes.select("nid", "idx", "name", "value").mapInArrow(run, "nid bigint, idx bigint, name string, code binary")
+    rows = nodes.select("part_id", "nid", "depth", "name", "value").repartition("part_id").sortWithinPartitions("part_id", "nid")
+    return rows.mapInArrow(run, ITEMS)
 
 
 def item_decode(items: DataFrame, tables: dict[str, dict[str, str]]) -> DataFrame:
-    """nid, idx, name, value."""
+    """nid, name, value; equal codes of a batch are decoded once."""
     shared = items.sparkSession.sparkContext.broadcast(tables)
 
     def run(batches):
+        back = {name: {b: c for c, b in bits.items()} for name, bits in shared.value.items()}
         for batch in batches:
-            names, codes = batch.column(2).to_pylist(), batch.column(3).to_pylist()
-            values = [None if c is None else decode_value(c, shared.value[n]) for n, c in zip(names, codes, strict=True)]
-            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(3)), pa.array(values, pa.string())], ["nid", "idx", "name", "value"])
+            names, codes, known = batch.column(1).to_pylist(), batch.column(2).to_pylist(), {}
+            for key in {*zip(names, codes, strict=True)}:
+                known[key] = None if key[1] is None else decode_by(key[1], back[key[0]])
+            values = [known[key] for key in zip(names, codes, strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(values, pa.string())], ["nid", "name", "value"])
 
-    return items.select("nid", "idx", "name", "code").mapInArrow(run, "nid bigint, idx bigint, name string, value string")
+    return items.select("nid", "name", "code").mapInArrow(run, "nid bigint, name string, value string")
+
+
+def records_path(nodes: DataFrame) -> list[str]:
+    """Names from the root to the records' parent, which lie above all parts."""
+    above = [r for r in collected(nodes.where("part_id < 0").select("nid", "anc", "name")) if not r["name"].startswith("@")]
+    if not above:
+        return []
+    name, last = {r["nid"]: r["name"] for r in above}, max(above, key=lambda r: len(r["anc"]))
+    return [name[n] for n in (*last["anc"], last["nid"])]
+
+
+def matching(items: DataFrame, pattern: str, prefix: list[str]) -> DataFrame:
+    """The items whose root path matches a pattern: each element's path is followed from that of its parent, in document order.
+
+    A partition must begin with a whole record, as item_encode lays parts out; one that does not is an error.
+    """
+
+    def run(batches):
+        found: dict[tuple, tuple] = {}
+        top = [("", False)]
+
+        def below(parent: tuple, name: str) -> tuple:
+            key = (parent[0], name)
+            if key not in found:
+                path = f"{parent[0]}/{name}"
+                found[key] = (path, re.fullmatch(pattern, path) is not None)
+            return found[key]
+
+        for name in prefix:
+            top.append(below(top[-1], name))
+        stack = []
+        for batch in batches:
+            keep = []
+            for part, depth, name in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                if part < 0 or depth == len(top):
+                    stack = top[:depth]
+                elif len(stack) < depth:
+                    raise RuntimeError("a part of the items was split; read them in whole parts")
+                del stack[depth:]
+                stack.append(below(stack[depth - 1], name))
+                keep.append(stack[-1][1])
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return items.mapInArrow(run, ITEMS)
 
 
 def item_bytes(items: DataFrame) -> DataFrame:
@@ -135,10 +191,9 @@ def path_pattern(path: Path) -> str:
 
 
 def item_query(store, items: DataFrame, tables: dict, query: Query, output: str = "rows") -> DataFrame:
-    """Full scan: every element's path is matched; equality compares codes, everything else decodes. output `found` is one boolean."""
+    """Full scan: every element's path is matched as it is read; equality compares codes, everything else decodes. output `found` is one boolean."""
     path, conditions = simple_path(query)
-    paths = store.spark.createDataFrame(list(index_paths(store.tree).items()), "idx long, path string")
-    rows = items.join(F.broadcast(paths), "idx").where(F.col("path").rlike(path_pattern(path)))
+    rows = matching(items, path_pattern(path), records_path(store.nodes))
     rest = []
     for c in conditions:
         if c.op == "=" and isinstance(c.right.value, str):
@@ -149,12 +204,10 @@ def item_query(store, items: DataFrame, tables: dict, query: Query, output: str
             rest.append(c)
     rows = item_decode(rows, tables)
     for c in rest:
-        value = F.col("value") if isinstance(c.right.value, str) else numeric_value(F.col("value"))
-        right = F.lit(c.right.value) if isinstance(c.right.value, str) else F.lit(str(c.right.value)).cast("decimal(38,6)")
-        rows = rows.where({"=": value == right, "!=": value != right, "<": value < right, "<=": value <= right, ">": value > right, ">=": value >= right}[c.op])
+        rows = rows.where(value_test(c.op, c.right.value, False)(F.col("value")))
     if output == "found":
         return rows.limit(1).agg((F.count(F.lit(1)) > 0).alias("found"))
-    return rows.select("nid", "idx", "name", "value")
+    return rows.select("nid", "name", "value")
 
 
 def path_summary(store) -> DataFrame:
@@ -167,11 +220,11 @@ def path_summary(store) -> DataFrame:
     return store.spark.createDataFrame([(p, sorted(i), n) for p, (i, n) in sorted(rows.items())], "path string, idxs array<long>, n long")
 
 
-def item_with_paths(store, items: DataFrame) -> DataFrame:
+def item_with_paths(store) -> DataFrame:
     """path, items: number of items and bytes of the list of their ids (delta-coded, 7 bits a byte)."""
     paths = store.spark.createDataFrame(list(index_paths(store.tree).items()), "idx long, path string")
     order = Window.partitionBy("path", "part").orderBy("nid")
-    rows = items.join(F.broadcast(paths), "idx").withColumn("part", F.expr("nid div 65536"))
+    rows = store.nodes.select("nid", "idx").join(F.broadcast(paths), "idx").withColumn("part", F.expr("nid div 65536"))
     gap = F.col("nid") - F.coalesce(F.lag("nid").over(order), F.col("part") * 65536)
     return rows.withColumn("bytes", F.ceil((F.floor(F.log2(gap + 1)) + 1) / 7)).groupBy("path").agg(F.count(F.lit(1)).alias("items"), F.sum("bytes").cast("long").alias("list_bytes"))
 

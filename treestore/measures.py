@@ -3,24 +3,28 @@
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Iterable
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treestore.baselines import compressors, indexes, item
-from treestore.io import collected
+from treestore.functions.values import numeric_value
+from treestore.io import collected, hadoop_path, materialize, shared_dir, stored_bytes, write_result
 from treestore.operators import blocks as B
 from treestore.operators.fold import Folder
 from treestore.operators.restore import restore, restore_store
-from treestore.plans.language import parse
+from treestore.plans.evaluate import Evaluator as Evaluation
+from treestore.plans.evaluate import value_test
+from treestore.plans.language import UnsupportedQuery, parse
 from treestore.plans.reference import Evaluator
 from treestore.plans.select import on_index
 from treestore.plans.tree import Tree
 from treestore.sources.corpora import CORPORA, repeated
-from treestore.store import Store, store_of
-from treestore.workloads import CLASSES
+from treestore.store import FILE_BYTES, Store, store_of
+from treestore.workloads import CLASSES, cut_points
 
 
 def compression_ratio(compressed: float, original: float) -> float:
@@ -42,31 +46,32 @@ def mean_of_ratios(ours: Iterable[float], theirs: Iterable[float]) -> float:
     return sum(b / a for a, b in pairs) / len(pairs)
 
 
-def index_bytes(store: Store) -> int:
-    """Bytes of the index file: structure as gzip of (eid, parent distance) rows, extents as gzip of id gaps, value positions as gzip of block ends."""
-    msi = store.msi.select("idx", "parent_idx", "eid")
-    packed = lambda df, *cols: df.withColumn("part_id", F.expr(f"{cols[0]} div 1000000").cast("int")).select("part_id", F.lit(1).alias("eid"), F.col(cols[0]).alias("nid"), F.concat_ws(",", *cols[1:]).alias("value"))
-    order = Window.partitionBy("idx", F.expr("nid div 1000000")).orderBy("nid")
-    gaps = store.nodes.select("idx", "nid", (F.col("nid") - F.lag("nid").over(order)).alias("gap"))
-    parts = [packed(msi, "idx", "parent_idx", "eid"), packed(gaps, "nid", "gap"), packed(B.directory(store.blocks), "block_id", "eid", "n_rec")]
-    total = 0
-    for p in parts:
-        total += B.cut_blocks(p, max_records=1 << 20, max_bytes=2 << 20).agg(F.sum("comp_bytes")).first()[0] or 0
-    return int(total)
+def saved(store: Store, stem: str = "saved") -> str:
+    """Folder in the shared one that a store was saved to."""
+    path = f"{shared_dir(store.spark).rstrip('/')}/{stem}-{uuid.uuid4().hex}"
+    store.save(path)
+    fs, at = hadoop_path(store.spark, path)
+    fs.deleteOnExit(at)
+    return path
 
 
 def compression(store: Store) -> DataFrame:
-    """method, comp_bytes, ratio of one corpus: our blocks without and with the index, whole documents, containers, items."""
+    """method, comp_bytes, ratio of one corpus: our values without and with the index, whole documents, containers, items.
+
+    Ours are lengths of files: of a table that has the compressed texts only, and of all that a saved store has (values, ids, directory,
+    index, names).
+    """
     raw = compressors.serialized_bytes(store.nodes).first()[0]
-    blocks = store.blocks.agg(F.sum("comp_bytes")).first()[0]
-    structure = compressors.container(store.nodes).where("container = '(structure)'").agg(F.sum("comp_bytes")).first()[0]
-    folded = index_bytes(store)
+    path = saved(store)
+    texts = store.blocks.select("payload")
+    texts.coalesce(1 + raw // FILE_BYTES).write.option("compression", "zstd").parquet(f"{path}/only")
+    only = stored_bytes(store.spark, f"{path}/only")
+    whole = sum(stored_bytes(store.spark, f"{path}/{k}") for k in ("blocks", "bare", "msi", "meta"))
     whole_text = restore(store.nodes).groupBy(F.expr("doc_id div 5000").alias("doc_id")).agg(F.concat_ws("", F.collect_list("xml")).alias("xml"))
     gz = compressors.whole_file(whole_text).agg(F.sum("comp_bytes")).first()[0]
     boxes = compressors.container(store.nodes).agg(F.sum("comp_bytes")).first()[0]
     items = item.item_bytes(item.item_encode(store.nodes, item.code_tables(store.nodes))).first()[0]
-    small = store.msi.count() * 8
-    rows = [("msi", blocks + min(structure, small)), ("msi_with_index", blocks + folded), ("whole_file", gz), ("container", boxes), ("item", items)]
+    rows = [("text", raw), ("msi", only), ("msi_with_index", whole), ("whole_file", gz), ("container", boxes), ("item", items)]
     return store.spark.createDataFrame([(store.name, k, int(n), float(compression_ratio(n, raw))) for k, n in rows], "corpus string, method string, comp_bytes long, ratio double")
 
 
@@ -82,22 +87,23 @@ def index_sizes(spark: SparkSession, sf_dir: str, corpora: Iterable[str]) -> Dat
 
 
 def acceleration(spark: SparkSession, sf_dir: str, corpora: Iterable[str]) -> DataFrame:
-    """Nodes compared to select every distinct name, on an unordered bisimulation index and on ours, and their quotient."""
+    """Selecting every distinct name on an unordered bisimulation index and on ours: nodes compared and seconds, their quotients, and that of the seconds of building.
+
+    Building starts with the tables; the bisimulation is refined from the numbered nodes, so its seconds have ours in them.
+    """
     rows = []
     for c in corpora:
         s = store_of(spark, sf_dir, c)
-        blocks = indexes.block_tree(s.nodes, indexes.fb_index(s.nodes)).collect()
+        built, _ = timed(lambda: len(Store.create(spark, CORPORA[c](spark, sf_dir)).tree))  # noqa: B023
+        refining, blocks = timed(lambda: collected(indexes.block_tree(s.nodes, indexes.fb_index(s.nodes))))  # noqa: B023
+        built_fb = built + refining
         eid = {n: k for k, n in enumerate(s.names, 1)}
         fb = Tree((r["idx"], r["parent_idx"], eid[r["name"]], r["name"], None, r["n"]) for r in blocks)
-        ours, theirs = 0, 0
-        paths = item.index_paths(s.tree)
-        for name in s.names:
-            for path in {p for p in paths.values() if p.rsplit("/", 1)[1] == name}:
-                query = parse(path)
-                ours += on_index(s.tree, query, ordered=True).compared
-                theirs += on_index(fb, query, ordered=False).compared
-        rows.append((c, theirs, ours, theirs / max(1, ours)))
-    return spark.createDataFrame(rows, "corpus string, compared_fb long, compared_msi long, factor double")
+        paths = sorted(set(item.index_paths(s.tree).values()))
+        ours = timed(lambda: sum(on_index(s.tree, parse(p), ordered=True).compared for p in paths))  # noqa: B023
+        theirs = timed(lambda: sum(on_index(fb, parse(p), ordered=False).compared for p in paths))  # noqa: B023
+        rows.append((c, theirs[1], ours[1], theirs[1] / max(1, ours[1]), theirs[0], ours[0], theirs[0] / ours[0], built_fb, built, built_fb / built))
+    return spark.createDataFrame(rows, "corpus string, compared_fb long, compared_msi long, factor double, select_fb_s double, select_msi_s double, time_factor double, build_fb_s double, build_msi_s double, build_factor double")
 
 
 def growth(spark: SparkSession, sf_dir: str, corpus: str = "web") -> DataFrame:
@@ -106,8 +112,13 @@ def growth(spark: SparkSession, sf_dir: str, corpus: str = "web") -> DataFrame:
     for length in range(1, 5):
         text += "//*"
         query = parse(text)
-        rows.append((length, on_index(tree, query).visits, on_index(tree, query, prune=False).visits))
-    return spark.createDataFrame(rows, "steps int, visits_pruned long, visits_unpruned long")
+        rows.append(("steps", length, on_index(tree, query).visits, on_index(tree, query, prune=False).visits))
+    inner = "descendant::b"
+    for depth in range(1, 5):
+        query = parse(f"//*[{inner}]")
+        rows.append(("nested predicates", depth, on_index(tree, query).visits, on_index(tree, query, prune=False).visits))
+        inner = f"descendant::*[{inner}]"
+    return spark.createDataFrame(rows, "kind string, n int, visits_pruned long, visits_unpruned long")
 
 
 def query_costs(spark: SparkSession, sf_dir: str, corpus: str) -> DataFrame:
@@ -234,17 +245,94 @@ def path_methods(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "suffix string, elements_scanned long, paths_tested long, index_visits long")
 
 
+def touch(df: DataFrame) -> None:
+    df.write.format("noop").mode("overwrite").save()
+
+
 def phase_times(spark: SparkSession, sf_dir: str, corpus: str) -> DataFrame:
-    """Seconds of building (tree, index and nodes, blocks), of a full restore cold and warm, of loading the index, and of the item codec's coding both ways."""
-    build, s = timed(lambda: Store.create(spark, CORPORA[corpus](spark, sf_dir)))
-    cut, _ = timed(lambda: s.blocks.count())
+    """Seconds of compressing and restoring one corpus, by method and phase, and a phase's share of its method's compression.
+
+    Ours: reading records, folding and indexing, cutting blocks; restoring with and without loading the index, the second time from kept streams.
+    """
+    records = CORPORA[corpus](spark, sf_dir)
+    read, _ = timed(lambda: touch(records.df))
+    build, s = timed(lambda: Store.create(spark, records))
+    cut, _ = timed(lambda: (s.blocks.count(), s.bare.count()))
+    made = {"read": read, "index": max(0.0, build - read), "blocks": cut}
+    rows = [("msi", k, v, v / sum(made.values())) for k, v in made.items()]
+    back, texts = timed(lambda: materialize(restore_store(s), "restored"))
+    rows.append(("msi", "restore", back, None))
     load, _ = timed(lambda: len(s.tree))
-    touch = lambda df: df.write.format("noop").mode("overwrite").save()
-    cold, _ = timed(lambda: touch(restore_store(s)))
-    warm, _ = timed(lambda: touch(restore_store(s)))
+    rows += [("msi", "load_index", load, None), ("msi", "restore_again", timed(lambda: touch(restore_store(s)))[0], None)]
+    there, packed = timed(lambda: materialize(compressors.whole_pack(texts), "whole"))
+    rows += [("whole_file", "compress", there, 1.0), ("whole_file", "restore", timed(lambda: touch(compressors.whole_unpack(packed)))[0], None)]
+    rows.append(("container", "compress", timed(lambda: touch(compressors.container(s.nodes)))[0], 1.0))
+    tables = item.code_tables(s.nodes)
+    there, items = timed(lambda: materialize(item.item_encode(s.nodes, tables), "items"))
+    rows += [("item", "compress", there, 1.0), ("item", "restore", timed(lambda: touch(item.item_decode(items, tables)))[0], None)]
+    return spark.createDataFrame([(corpus, m, k, round(v, 3), None if share is None else round(share, 4)) for m, k, v, share in rows], "corpus string, method string, phase string, seconds double, share double")
+
+
+def query_table(spark: SparkSession, sf_dir: str, corpus: str) -> DataFrame:
+    """The corpus's query classes, column by column: seconds to parse and select on the index, to match values, to write texts and ids of the result,
+    in all, in all again with streams kept from other queries on the same names, of the item codec; bytes of the two results."""
+    s = store_of(spark, sf_dir, corpus)
+    s.blocks.count(), s.bare.count(), len(s.tree)
     tables = item.code_tables(s.nodes)
-    items = item.item_encode(s.nodes, tables)
-    there, _ = timed(lambda: touch(items))
-    back, _ = timed(lambda: touch(item.item_decode(items, tables)))
-    rows = [("build", build), ("blocks", cut), ("load_index", load), ("restore_cold", cold), ("restore_warm", warm), ("item_encode", there), ("item_decode_with_encode", back)]
-    return spark.createDataFrame([(corpus, k, round(v, 3)) for k, v in rows], "corpus string, phase string, seconds double")
+    items, rows = materialize(item.item_encode(s.nodes, tables), "items"), []
+    for k, text in enumerate(CLASSES[corpus], 1):
+        select, query = timed(lambda: (q := parse(text), on_index(s.tree, q))[0])  # noqa: B023
+        path = f"{shared_dir(spark).rstrip('/')}/result-{uuid.uuid4().hex}"
+        fs, at = hadoop_path(spark, path)
+        fs.deleteOnExit(at)
+
+        def phases() -> tuple[float, float, float]:
+            decode, found = timed(lambda: materialize(s.query(text), "result"))  # noqa: B023
+            if query.form not in ("elements", "text"):  # noqa: B023
+                return decode, 0.0, 0.0
+            texts, _ = timed(lambda: write_result(found.select("value"), f"{path}/text", "text"))  # noqa: B023
+            ids, _ = timed(lambda: write_result(found.select("nid", "idx"), f"{path}/index"))  # noqa: B023
+            return decode, texts, ids
+
+        cold = phases()
+        e = Evaluation(s)
+        e.result(query)
+        names = sorted({s.names[eid - 1] for eid, _, _ in e.touched})
+        pool = s.keep_decoded()
+        for name in names:
+            touch(s.query(f"//{name}"))
+        warm = phases()
+        pool.close()
+        try:
+            codec = timed(lambda: materialize(item.item_query(s, items, tables, query), "result"))[0]  # noqa: B023
+        except UnsupportedQuery:
+            codec = None
+        sizes = [stored_bytes(spark, f"{path}/{x}") for x in ("text", "index")] if query.form in ("elements", "text") else [None, None]
+        rows.append((corpus, f"Q{k}", select, *cold, select + sum(cold), select + sum(warm), codec, *sizes))
+    return spark.createDataFrame(rows, "corpus string, query string, select_s double, values_s double, text_s double, index_s double, cold_s double, warm_s double, item_s double, text_bytes long, index_bytes long")
+
+
+def answered(spark: SparkSession, sf_dir: str, corpora: Iterable[str]) -> DataFrame:
+    """Which query classes the item codec can answer at all; ours answers every one."""
+    rows = []
+    for c in corpora:
+        for k, text in enumerate(CLASSES[c], 1):
+            try:
+                item.simple_path(parse(text))
+                rows.append((c, f"Q{k}", True))
+            except UnsupportedQuery:
+                rows.append((c, f"Q{k}", False))
+    return spark.createDataFrame(rows, "corpus string, query string, item_codec boolean")
+
+
+def block_size_times(spark: SparkSession, sf_dir: str, corpus: str, name: str, sizes: Iterable[int] = (100, 1000, 5000)) -> DataFrame:
+    """Mean seconds of range queries on one name by block size and group of selectivities."""
+    s, rows = store_of(spark, sf_dir, corpus), []
+    values = B.streams(s.nodes).where(F.col("eid") == s.names.index(name) + 1)
+    cuts = cut_points(values.withColumn("x", numeric_value(F.col("value"))))
+    for size in sizes:
+        blocks = materialize(B.cut_blocks(values, "count", max_records=size), "sized")
+        for group, marks in cuts.items():
+            seconds = [timed(lambda: touch(B.decode(B.prune(blocks, "<=", x), want=("value",)).where(value_test("<=", x, False)(F.col("value")))))[0] for x in marks]  # noqa: B023
+            rows.append((corpus, size, group, sum(seconds) / len(seconds)))
+    return spark.createDataFrame(rows, "corpus string, block_size int, selectivity string, seconds double")

@@ -328,14 +328,15 @@ PARTS = {"value": (("lens", "payload"), pa.string(), "string"), "idx": (("idxs",
 
 
 def decode(blocks: DataFrame, codec: str = "gzip", store: str = "", pool_bytes: int = POOL_BYTES, want: tuple[str, ...] = ("value", "idx", "anc")) -> DataFrame:
-    """part_id, eid, nid and the wanted PARTS of the given blocks; each Python worker keeps a pool of decoded ones."""
+    """part_id, eid, nid and the wanted PARTS of the given blocks; each Python worker keeps a pool of decoded ones of named stores, whose blocks' numbers mean one thing."""
     schema = pa.schema([("part_id", pa.int32()), ("eid", pa.int32()), ("nid", pa.int64()), *((w, PARTS[w][1]) for w in want)])
     names = ["part_id", "eid", "block_no", "ids", *(c for w in want for c in PARTS[w][0])]
 
     def texts(block: dict, n: int) -> pa.Array:
         if block["payload"] is None:
             return pa.nulls(n, pa.string())
-        body = worker_pool(pool_bytes).get((store, block["part_id"], block["eid"], block["block_no"]), lambda: decompress(block["payload"], codec))
+        load = lambda: decompress(block["payload"], codec)
+        body = worker_pool(pool_bytes).get((store, block["part_id"], block["eid"], block["block_no"]), load) if store else load()
         offsets = np.concatenate([[0], np.cumsum(unpack_ints(block["lens"]))]).astype(np.int32)
         return pa.StringArray.from_buffers(n, pa.py_buffer(offsets), pa.py_buffer(body))
 

@@ -118,18 +118,27 @@ def subtree_equiv(nodes: DataFrame, a: int, b: int) -> bool:
     return keys[0] == keys[1]
 
 
+#: Ids of nodes are expanded in ranges of so many.
+EXPAND_RANGE = 1 << 20
+
+
 def expand(msi: DataFrame, ext: DataFrame) -> DataFrame:
     """nid, idx, pnid, eid, name from index and extents (nid, idx): a node's parent is the largest smaller id in its parent's extent.
 
-    An as-of join: parents and children of an index edge are put in one order, and the last parent id is carried on.
+    An as-of join: parents and children of an index edge are put in one order, and the last parent id is carried on. An edge is
+    taken in ranges of ids; what a range inherits is the largest parent before it, from a table with a row for each edge and range.
     """
     edges = msi.select("idx", "parent_idx", "eid", "name")
-    child = ext.select("nid", "idx").join(edges, "idx").select(F.col("idx").alias("edge"), "parent_idx", "nid", F.lit(1).alias("is_child"), "eid", "name")
+    child = ext.select("nid", "idx").join(edges, "idx").select(F.col("idx").alias("edge"), "nid", F.lit(1).alias("is_child"), "eid", "name")
     up = msi.select(F.col("parent_idx").alias("idx"), F.col("idx").alias("edge")).where("idx <> 0")
-    parent = ext.select("nid", "idx").join(up, "idx").select("edge", F.col("idx").alias("parent_idx"), "nid", F.lit(0).alias("is_child"), F.lit(None).cast("int").alias("eid"), F.lit(None).cast("string").alias("name"))
-    order = Window.partitionBy("edge").orderBy("nid", "is_child").rowsBetween(Window.unboundedPreceding, 0)
-    found = child.unionByName(parent).withColumn("pnid", F.last(F.when(F.col("is_child") == 0, F.col("nid")), ignorenulls=True).over(order))
-    return found.where("is_child = 1").select("nid", F.col("edge").alias("idx"), F.coalesce("pnid", F.lit(0)).alias("pnid"), "eid", "name")
+    parent = ext.select("nid", "idx").join(up, "idx").select("edge", "nid", F.lit(0).alias("is_child"), F.lit(None).cast("int").alias("eid"), F.lit(None).cast("string").alias("name"))
+    both = child.unionByName(parent).withColumn("range", F.expr(f"nid div {EXPAND_RANGE}"))
+    own = F.when(F.col("is_child") == 0, F.col("nid"))
+    order = Window.partitionBy("edge", "range").orderBy("nid", "is_child").rowsBetween(Window.unboundedPreceding, 0)
+    found = both.withColumn("pnid", F.last(own, ignorenulls=True).over(order)).where("is_child = 1")
+    line = Window.partitionBy("edge").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    before = both.groupBy("edge", "range").agg(F.max(own).alias("top")).select("edge", "range", F.max("top").over(line).alias("before"))
+    return found.join(before, ["edge", "range"]).select("nid", F.col("edge").alias("idx"), F.coalesce("pnid", "before", F.lit(0)).alias("pnid"), "eid", "name")
 
 
 def append(msi: DataFrame, batch: DataFrame) -> DataFrame:

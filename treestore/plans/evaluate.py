@@ -13,7 +13,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from treestore.functions.values import numeric_value
+from treestore.plans.distributed import structural
 from treestore.plans.language import Aggregate, Both, Compare, Exists, Literal, Not, Path, Query, Step, Test
+from treestore.plans.select import Selector
 
 DOWNWARD = frozenset({"child", "attribute", "descendant", "descendant-or-self", "self"})
 #: Sets of index nodes up to this size become IN lists, larger ones a small joined table.
@@ -46,6 +48,7 @@ class Evaluator:
         self.store, self.tree, self.engine, self.nested = store, store.tree, engine, nested
         self.spark = store.spark
         self.touched: list[tuple[int, str | None, object]] = []
+        self.visits = 0
 
     # rows of the store
 
@@ -143,11 +146,23 @@ class Evaluator:
         return NodeSet(idxs, sure.unionByName(self.among(base, truth.maybe).join(truth.df.select("nid"), "nid", "left_semi")))
 
     def nodes(self, path: Path, at: NodeSet | None = None) -> NodeSet:
-        at = NodeSet(frozenset([0])) if at is None or path.absolute else at
-        for s in path.steps:
+        """From the root, the leading steps that structure alone decides are one selection with visited flags; the rest goes step by step."""
+        steps = path.steps
+        if at is None or path.absolute:
+            n = next((k for k, s in enumerate(steps) if not all(structural(p) for p in s.preds)), len(steps))
+            at, steps = NodeSet(self.selected(steps[:n])), steps[n:]
+        for s in steps:
             at = self.step(at, s)
         return at
 
+    def selected(self, steps: tuple) -> frozenset[int]:
+        if not steps:
+            return frozenset([0])
+        picked, out = Selector(self.tree), set()
+        picked.select(tuple(steps), 0, out)
+        self.visits += picked.visits
+        return frozenset(out)
+
     # pairs of context and result
 
     def structural(self, idxs: frozenset[int], steps: tuple) -> tuple[dict[int, frozenset[int]], bool]:

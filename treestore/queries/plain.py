@@ -58,8 +58,8 @@ def join_theta(s: SparkSession, d: str) -> DataFrame:
     return a.join(table(s, d, "nation").alias("b"), F.expr("a.n_regionkey = b.n_regionkey and a.n_name < b.n_name")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@op("join_range_whole", "SELECT p_partkey, count(*) AS n FROM part JOIN lineitem ON l_extendedprice BETWEEN p_retailprice AND p_retailprice + 50 GROUP BY p_partkey")
-def join_range_whole(s: SparkSession, d: str) -> DataFrame:
+@op("join_range", "SELECT p_partkey, count(*) AS n FROM part JOIN lineitem ON l_extendedprice BETWEEN p_retailprice AND p_retailprice + 50 GROUP BY p_partkey")
+def join_range(s: SparkSession, d: str) -> DataFrame:
     """Ranges of distinct prices spread over buckets of 100, an equi-join on the bucket with counted distinct prices, the rest as a condition."""
     part = table(s, d, "part", "p_partkey", "p_retailprice")
     ranges = part.select("p_retailprice").distinct().withColumn("b", F.explode(F.sequence(F.floor(F.col("p_retailprice") / 100), F.floor((F.col("p_retailprice") + 50) / 100))))
@@ -68,14 +68,8 @@ def join_range_whole(s: SparkSession, d: str) -> DataFrame:
     return part.join(held, "p_retailprice").groupBy("p_partkey").agg(F.sum("n").alias("n"))
 
 
-@op("join_range", "SELECT p_partkey, count(*) AS n FROM part JOIN lineitem ON l_extendedprice BETWEEN p_retailprice AND p_retailprice + 50 WHERE p_partkey <= 40 GROUP BY p_partkey")
-def join_range(s: SparkSession, d: str) -> DataFrame:
-    """The parts of the whole join that the SQL twin asks for."""
-    return join_range_whole(s, d).where("p_partkey <= 40")
-
-
-@op("join_asof_whole", "SELECT e.event_id, o.o_orderdate AS last_order FROM events e ASOF LEFT JOIN (SELECT DISTINCT o_orderdate FROM orders) o ON e.ts >= o.o_orderdate")
-def join_asof_whole(s: SparkSession, d: str) -> DataFrame:
+@op("join_asof", "SELECT e.event_id, o.o_orderdate AS last_order FROM events e ASOF LEFT JOIN (SELECT DISTINCT o_orderdate FROM orders) o ON e.ts >= o.o_orderdate")
+def join_asof(s: SparkSession, d: str) -> DataFrame:
     """The last order date at or before each event: both in one order per day, earlier days' maxima carried over."""
     orders = table(s, d, "orders", "o_orderdate").select(F.col("o_orderdate").alias("ts")).where("ts is not null").distinct().withColumn("event_id", F.lit(None).cast("long"))
     events = table(s, d, "events", "ts", "event_id").withColumn("asked", F.lit(True))
@@ -87,12 +81,6 @@ def join_asof_whole(s: SparkSession, d: str) -> DataFrame:
     return asked.join(F.broadcast(earlier), "m", "left").select("event_id", F.coalesce("inside", "before").alias("last_order"))
 
 
-@op("join_asof", "SELECT e.event_id, (SELECT max(o_orderdate) FROM orders WHERE o_orderdate <= e.ts) AS last_order FROM events e WHERE event_id < 500")
-def join_asof(s: SparkSession, d: str) -> DataFrame:
-    """The events of the whole join that the SQL twin asks for."""
-    return join_asof_whole(s, d).where("event_id < 500")
-
-
 @op("aggregates", "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(round(sum(CAST(l_quantity AS DECIMAL(18,2))), 2) AS DOUBLE) AS qty, min(l_shipdate) AS first, max(l_shipdate) AS last, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1, 2")
 def aggregates(s: SparkSession, d: str) -> DataFrame:
     return table(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("l_quantity").cast("decimal(18,2)")).cast("double").alias("qty"), F.min("l_shipdate").alias("first"), F.max("l_shipdate").alias("last"), F.count_distinct("l_suppkey").alias("suppliers"))

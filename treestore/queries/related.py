@@ -79,9 +79,10 @@ def xpath(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES["raw_xpath_geo"] = xpath
 ORACLES["raw_xpath_geo"] = paths.rows("name", "s_name", "supplier", "CAST(s_acctbal AS DECIMAL(18,2)) > 5000")
-for corpus in ("library", "feed", "dialogue", "trade_sparse", "order_book"):
+VIEWS = ("line_table", "order_book", "order_book_sparse", "trade", "trade_sparse", "library", "feed", "dialogue", "web", "web_plain", "geo", "vectors", "passages", "prose")
+for corpus in VIEWS:
     QUERIES[f"ratio_{corpus}"] = lambda s, d, c=corpus: measures.compression(store_of(s, d, c))
-QUERIES["acceleration"] = lambda s, d: measures.acceleration(s, d, ("feed", "web", "dialogue"))
+QUERIES["acceleration"] = lambda s, d: measures.acceleration(s, d, ("geo", "feed", "dialogue", "web", "library", "order_book"))
 QUERIES["query_growth"] = lambda s, d: measures.growth(s, d)
 QUERIES["query_cost"] = lambda s, d: measures.query_costs(s, d, "library")
 QUERIES["index_size"] = lambda s, d: measures.index_sizes(s, d, ("geo", "feed", "dialogue", "web", "web_plain"))
@@ -95,5 +96,13 @@ QUERIES["block_size_by_index_node"] = lambda s, d: measures.block_sizes(store_of
 QUERIES["fold_counters"] = lambda s, d: measures.fold_counters(store_of(s, d, "order_book"))
 ORACLES["fold_counters"] = "WITH o AS (SELECT o_orderkey, count(l_orderkey) AS n FROM orders LEFT JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1) SELECT CAST(sum(6 + 10 * n) AS BIGINT) AS nodes, CAST(sum(greatest(n - 1, 0)) AS BIGINT) AS merges, CAST(sum(5 + 10 * n) AS BIGINT) AS lookups, CAST(3 AS BIGINT) AS max_stack FROM o"
 QUERIES["path_methods"] = measures.path_methods
-QUERIES["phase_times_dialogue"] = lambda s, d: measures.phase_times(s, d, "dialogue")
+for corpus in ("dialogue", "library", "feed", "web"):
+    QUERIES[f"phase_times_{corpus}"] = lambda s, d, c=corpus: measures.phase_times(s, d, c)
+for corpus in ("line_table", "library", "feed"):
+    QUERIES[f"query_table_{corpus}"] = lambda s, d, c=corpus: measures.query_table(s, d, c)
+for corpus, name in (("line_table", "price"), ("order_book", "total"), ("library", "chars")):
+    QUERIES[f"block_size_times_{corpus}"] = lambda s, d, c=corpus, n=name: measures.block_size_times(s, d, c, n)
+QUERIES["item_codec_answers"] = lambda s, d: measures.answered(s, d, ("line_table", "trade", "order_book", "library", "feed", "dialogue"))
+ORACLES["item_codec_answers"] = "SELECT corpus, 'Q' || q AS query, q <= 3 AS item_codec FROM (SELECT unnest(['line_table', 'trade', 'order_book', 'library', 'feed', 'dialogue']) AS corpus), (SELECT unnest(range(1, 6)) AS q)"
+QUERIES["item_path_lists_trade"] = lambda s, d: item.item_with_paths(store_of(s, d, "trade")).select("path", "items")
 QUERIES["space"] = lambda s, d: measures.space(store_of(s, d, "order_book"))

@@ -12,7 +12,6 @@ QUERIES = {
     "stream_dedup": ingest.deduplicated,
     "stream_static_join": ingest.joined,
     "stream_keyed_blocks": ingest.keyed_blocks,
-    "stream_keyed_blocks_whole": ingest.keyed_blocks_whole,
 }
 FIELD = "SELECT '{}' AS name, CAST(3 AS INT) AS depth, count(*) AS n_ext FROM events GROUP BY event_type"
 ORACLES = {
@@ -22,6 +21,5 @@ ORACLES = {
     "stream_session": "WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS n FROM events), s AS (SELECT user_id, ts, sum(n) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, strftime(date_trunc('second', min(ts)), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM s GROUP BY user_id, k",
     "stream_dedup": "SELECT event_type, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY event_type",
     "stream_static_join": "SELECT event_type, CAST(2 AS INT) AS depth, count(*) AS n FROM events GROUP BY event_type",
-    "stream_keyed_blocks": "SELECT event_type, CAST(unnest(range(count(*) // 100)) AS BIGINT) AS block_no, CAST(100 AS BIGINT) AS n_rec FROM events GROUP BY event_type",
-    "stream_keyed_blocks_whole": "SELECT event_type, CAST(b AS BIGINT) AS block_no, CAST(least(100, n - 100 * b) AS BIGINT) AS n_rec FROM (SELECT event_type, n, unnest(range((n + 99) // 100)) AS b FROM (SELECT event_type, count(*) AS n FROM events GROUP BY event_type))",
+    "stream_keyed_blocks": "SELECT event_type, CAST(b AS BIGINT) AS block_no, CAST(least(100, n - 100 * b) AS BIGINT) AS n_rec FROM (SELECT event_type, n, unnest(range((n + 99) // 100)) AS b FROM (SELECT event_type, count(*) AS n FROM events GROUP BY event_type))",
 }

@@ -10,6 +10,7 @@ from treestore.operators import blocks as B
 from treestore.operators.index import expand
 from treestore.operators.restore import restore_store
 from treestore.store import store_of
+from treestore.workloads import SHARES, cut_points
 
 QUERIES, ORACLES = {}, {}
 LINE_FIELDS = ("orderkey", "partkey", "suppkey", "linenumber", "qty", "price", "discount", "tax", "flag", "status", "shipdate")
@@ -199,17 +200,14 @@ SELECT CAST(block_no AS BIGINT) AS block_no, max(recs)::BIGINT AS n_rec, max(siz
 
 def located(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Block of every value, found from block ends alone."""
-    values = whole(store_of(spark, sf_dir, "line_table")).withColumn("part_id", F.lit(0))
-    ends = B.count_cuts(values).groupBy("part_id", "eid", "block_no").agg(F.max("nid").alias("block_id"))
+    values = whole(store_of(spark, sf_dir, "line_table"))
+    ends = B.count_cuts(values).withColumn("part_id", F.lit(0)).groupBy("part_id", "eid", "block_no").agg(F.max("nid").alias("block_id"))
     names = values.select("eid", "name").distinct()
-    return B.locate_all(ends, values).join(F.broadcast(names), "eid").select("name", "nid", F.col("block_no").cast("long").alias("block_no"))
+    return B.locate_all(ends, values.withColumn("part_id", F.lit(0))).join(F.broadcast(names), "eid").select("name", "nid", F.col("block_no").cast("long").alias("block_no"))
 
 
-QUERIES["locate_whole_line_table"] = located
-ORACLES["locate_whole_line_table"] = LINE_VALUES + " SELECT name, CAST(nid AS BIGINT) AS nid, CAST(block_no AS BIGINT) AS block_no FROM b"
-#: What the SQL twin asks for: nodes whose id is divisible by 997.
-QUERIES["locate_line_table"] = lambda s, d: located(s, d).where("nid % 997 = 0")
-ORACLES["locate_line_table"] = LINE_VALUES + " SELECT name, CAST(nid AS BIGINT) AS nid, CAST(block_no AS BIGINT) AS block_no FROM b WHERE nid % 997 = 0"
+QUERIES["locate_line_table"] = located
+ORACLES["locate_line_table"] = LINE_VALUES + " SELECT name, CAST(nid AS BIGINT) AS nid, CAST(block_no AS BIGINT) AS block_no FROM b"
 
 
 def offsets(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -247,27 +245,40 @@ UNION ALL SELECT 'between 1000 and 1010', count(*), CAST(sum(CASE WHEN lo <= 101
 
 def sweep(corpus: str, name: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """For each block size and selectivity (0.1, 1, 20 %): matching records, and blocks that hold one."""
+        """For each block size and group of selectivities: the means of matching records, and of blocks that hold one."""
         s = store_of(spark, sf_dir, corpus)
         values = B.streams(s.nodes).where(F.col("eid") == s.names.index(name) + 1).withColumn("x", numeric_value(F.col("value")))
-        cuts = values.agg(*[F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY x)").alias(f"q{k}") for k, q in enumerate((0.001, 0.01, 0.2))]).first()
-        out = None
+        cuts, out = cut_points(values), None
         for size in SELECTIVITY:
-            blocks = B.count_cuts(values, size).groupBy("block_no").agg(*[F.sum((F.col("x") <= F.lit(str(c)).cast("decimal(38,6)")).cast("long")).alias(f"m{k}") for k, c in enumerate(cuts)])
-            total = blocks.agg(*[F.sum(f"m{k}").alias(f"matched{k}") for k in range(3)], *[F.sum((F.col(f"m{k}") > 0).cast("long")).alias(f"touched{k}") for k in range(3)])
-            part = total.select(F.lit(size).cast("long").alias("block_size"), *total.columns)
+            hits = {f"{g}{k}": F.sum((F.col("x") <= F.lit(str(c)).cast("decimal(38,6)")).cast("long")) for g, cs in cuts.items() for k, c in enumerate(cs)}
+            blocks = B.count_cuts(values, size).groupBy("block_no").agg(*[h.alias(k) for k, h in hits.items()])
+            total = blocks.agg(*[F.sum(k).alias(f"m{k}") for k in hits], *[F.sum((F.col(k) > 0).cast("long")).alias(f"t{k}") for k in hits])
+            mean = lambda kind, g: sum((F.col(f"{kind}{g}{k}") for k in range(5)), F.lit(0)) / 5
+            rows = F.explode(F.array(*[F.struct(F.lit(g).alias("selectivity"), mean("m", g).alias("matched"), mean("t", g).alias("touched")) for g in cuts]))
+            part = total.select(rows.alias("r")).select(F.lit(size).cast("long").alias("block_size"), "r.*")
             out = part if out is None else out.union(part)
         return out
 
     return run
 
 
+def sweep_sql(value: str, source: str, key: str) -> str:
+    flat = [q for qs in SHARES.values() for q in qs]
+    cuts = ", ".join(f"quantile_disc(x, {q}) AS q{k}" for k, q in enumerate(flat))
+    hits = ", ".join(f"count(*) FILTER (WHERE x <= q{k}) AS m{k}" for k in range(15))
+    parts = []
+    for size in SELECTIVITY:
+        for at, group in enumerate(SHARES):
+            ks = range(5 * at, 5 * at + 5)
+            matched, touched = "+".join(f"sum(m{k})" for k in ks), "+".join(f"count(*) FILTER (WHERE m{k} > 0)" for k in ks)
+            parts.append(f" SELECT CAST({size} AS BIGINT) AS block_size, '{group}' AS selectivity, CAST(({matched}) / 5.0 AS DOUBLE) AS matched, CAST(({touched}) / 5.0 AS DOUBLE) AS touched FROM b{size}")
+    grouped = ", ".join(f"b{size} AS (SELECT i // {size} AS b, {hits} FROM p, c GROUP BY 1)" for size in SELECTIVITY)
+    return f"WITH p AS (SELECT {value} AS x, row_number() OVER (ORDER BY {key}) - 1 AS i FROM {source}), c AS (SELECT {cuts} FROM p), {grouped}" + " UNION ALL ".join(parts)
+
+
 for corpus, name, value, source, key in (("line_table", "price", "l_extendedprice", "lineitem", LINE_KEY), ("order_book", "total", "o_totalprice", "orders", "o_orderkey"), ("library", "chars", "n_chars", "documents", "doc_id")):
     QUERIES[f"selectivity_sweep_{corpus}"] = sweep(corpus, name)
-    ORACLES[f"selectivity_sweep_{corpus}"] = f"WITH p AS (SELECT {value} AS x, row_number() OVER (ORDER BY {key}) - 1 AS i FROM {source}), c AS (SELECT quantile_disc(x, 0.001) AS q0, quantile_disc(x, 0.01) AS q1, quantile_disc(x, 0.2) AS q2 FROM p)" + " UNION ALL ".join(
-        f" SELECT CAST({k} AS BIGINT) AS block_size, CAST(sum(m0) AS BIGINT) AS matched0, CAST(sum(m1) AS BIGINT) AS matched1, CAST(sum(m2) AS BIGINT) AS matched2, CAST(count(*) FILTER (WHERE m0 > 0) AS BIGINT) AS touched0, CAST(count(*) FILTER (WHERE m1 > 0) AS BIGINT) AS touched1, CAST(count(*) FILTER (WHERE m2 > 0) AS BIGINT) AS touched2 FROM (SELECT i // {k} AS b, count(*) FILTER (WHERE x <= q0) AS m0, count(*) FILTER (WHERE x <= q1) AS m1, count(*) FILTER (WHERE x <= q2) AS m2 FROM p, c GROUP BY 1)"
-        for k in SELECTIVITY
-    )
+    ORACLES[f"selectivity_sweep_{corpus}"] = sweep_sql(value, source, key)
 
 
 def pool_sim(spark: SparkSession, sf_dir: str) -> DataFrame:

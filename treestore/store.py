@@ -146,6 +146,9 @@ class Store:
         return self.nodes.select("nid", "name").join(found.withColumnRenamed("idx", "nid"), "nid", "left_semi")
 
     def query_many(self, texts: list[str], **options) -> dict[str, DataFrame]:
+        """Several queries; streams that more than one of them reads are decoded once and kept (close the pool when done)."""
+        if self.pool is None:
+            self.keep_decoded()
         return {t: self.query(t, **options) for t in texts}
 
     def view(self, name: str, text: str, **options) -> DataFrame:

@@ -22,6 +22,14 @@ def event_stream(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files).option("pathGlobFilter", "events.parquet").load(sf_dir, format="parquet")
 
 
+def batched_stream(spark: SparkSession, sf_dir: str, batches: int = 4) -> DataFrame:
+    """The events as a stream of so many files, which come one after another."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet")
+    path = f"{shared_dir(spark).rstrip('/')}/stream-in-{uuid.uuid4().hex}"
+    events.repartition(batches, "event_id").write.parquet(path)
+    return spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
 def finished(stream: DataFrame, sink: Callable[[DataFrame, int], None], mode: str = "append") -> None:
     """Run a stream over all that is there, batch by batch."""
     at = f"{shared_dir(stream.sparkSession).rstrip('/')}/stream-{uuid.uuid4().hex}"
@@ -91,7 +99,7 @@ def feed_nodes(events: DataFrame, mark: int, names: list[str | None]) -> DataFra
 def append_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Index of the feed after streaming ingest: name, depth, n_ext."""
     ingest = Ingest(spark)
-    finished(event_stream(spark, sf_dir), ingest.take)
+    finished(batched_stream(spark, sf_dir), ingest.take)
     return ingest.msi.select("name", "depth", "n_ext")
 
 
@@ -131,13 +139,14 @@ def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def joined(spark: SparkSession, sf_dir: str) -> DataFrame:
     """event_type, depth, n: stream joined with the static index of its record types."""
-    kinds = kinds_of(spark.read.parquet(f"{sf_dir}/events.parquet"))
-    static = spark.createDataFrame([(k, 2) for k in kinds], "kind string, depth int")
+    ingest = Ingest(spark)
+    finished(batched_stream(spark, sf_dir), ingest.take)
+    static = ingest.msi.where("depth = 2").select(F.col("name").alias("kind"), "depth")
     both = event_stream(spark, sf_dir).join(F.broadcast(static), F.col("event_type").eqNullSafe(F.col("kind")))
     return last_result(both.groupBy("event_type", "depth").agg(F.count(F.lit(1)).alias("n")))
 
 
-def keyed_blocks_whole(spark: SparkSession, sf_dir: str, max_records: int = 100) -> DataFrame:
+def keyed_blocks(spark: SparkSession, sf_dir: str, max_records: int = 100) -> DataFrame:
     """event_type, block_no, n_rec of all blocks; each name's open block is keyed state, and its last standing is its short last block."""
 
     def cut(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -161,8 +170,3 @@ def keyed_blocks_whole(spark: SparkSession, sf_dir: str, max_records: int = 100)
     for df in held[1:]:
         out = out.unionByName(df)
     return out.groupBy("event_type", "block_no").agg(F.max("n_rec").alias("n_rec"))
-
-
-def keyed_blocks(spark: SparkSession, sf_dir: str, max_records: int = 100) -> DataFrame:
-    """event_type, block_no, n_rec of the full blocks, which are those that the SQL twin asks for."""
-    return keyed_blocks_whole(spark, sf_dir, max_records).where(F.col("n_rec") == max_records)
