@@ -22,6 +22,7 @@ def main() -> None:
     from treestore import measures
     from treestore.baselines import item
     from treestore.io import materialize
+    from treestore.plans.evaluate import Evaluator
     from treestore.plans.language import parse
     from treestore.store import store_of
     from treestore.workloads import CLASSES
@@ -43,23 +44,29 @@ def main() -> None:
         return round(time.perf_counter() - at, 3)
 
     spark.range(10).groupBy("id").count().collect()
-    store_of(spark, os.path.join(os.path.dirname(SF_DIR), "sf0.001"), "feed").query("//error/k", engine="blocks").collect()
+    store_of(spark, os.path.join(os.path.dirname(SF_DIR), "sf0.001"), "feed").query("//error/k").collect()
     queries: dict[str, float] = {}
     cold, warm, codec, ratios = [], [], [], {}
     for corpus in CORPORA:
         at = time.perf_counter()
         s = store_of(spark, SF_DIR, corpus)
-        s.blocks.count()
+        s.blocks.count(), s.bare.count()
         queries[f"build_{corpus}"] = round(time.perf_counter() - at, 3)
         at = time.perf_counter()
         tables = item.code_tables(s.nodes)
         items = materialize(item.item_encode(s.nodes, tables), "bench-items")
         queries[f"build_item_{corpus}"] = round(time.perf_counter() - at, 3)
         for k, text in enumerate(CLASSES[corpus], 1):
-            queries[f"q{k}_{corpus}_cold"] = a = seconds(lambda: s.query(text, engine="blocks"))  # noqa: B023
-            queries[f"q{k}_{corpus}_warm"] = b = seconds(lambda: s.query(text, engine="blocks"))  # noqa: B023
+            query = parse(text)
+            queries[f"q{k}_{corpus}_cold"] = a = seconds(lambda: s.query(text))  # noqa: B023
+            pool = s.keep_decoded()  # warm: other queries on the same names have gone before
+            e = Evaluator(s)
+            e.result(query)
+            for eid in sorted({eid for eid, _, _ in e.touched}):
+                seconds(lambda: s.query(f"//{s.names[eid - 1]}"))  # noqa: B023
+            queries[f"q{k}_{corpus}_warm"] = b = seconds(lambda: s.query(text))  # noqa: B023
+            pool.close()
             if k <= 3:
-                query = parse(text)
                 queries[f"q{k}_{corpus}_item"] = c = seconds(lambda: item.item_query(s, items, tables, query))  # noqa: B023
                 cold.append(a), warm.append(b), codec.append(c)
         ratios[corpus] = {r["method"]: round(r["ratio"], 2) for r in measures.compression(s).collect()}
@@ -67,6 +74,7 @@ def main() -> None:
     relations = {
         "speedup_over_item_cold": round(measures.speedup_ratio_of_sums(cold, codec), 2),
         "speedup_over_item_warm": round(measures.speedup_ratio_of_sums(warm, codec), 2),
+        "warm_over_cold": round(measures.speedup_ratio_of_sums([v for k, v in queries.items() if k.endswith("_warm")], [v for k, v in queries.items() if k.endswith("_cold")]), 2),
         "mean_of_ratios_cold": round(measures.mean_of_ratios(cold, codec), 2),
         "build_item_over_build_msi": round(sum(queries[f"build_item_{c}"] for c in CORPORA) / sum(queries[f"build_{c}"] for c in CORPORA), 2),
         "ratio_percent_mean": mean,
