@@ -196,6 +196,34 @@ def brute_components(prints):
     return {i: find(i) for i in ids}
 
 
+def jaccard(a, b):
+    return len(a & b) / len(a | b) if a | b else 0.0
+
+
+def shingle_set(text):
+    w = [x.lower() for x in words(text)]
+    return {" ".join(w[i : i + 5]) for i in range(len(w) - 4)} or ({" ".join(w)} if w else set())
+
+
+def grouped(text):
+    """The smallest id of each group, by all pairs."""
+    prints = {i: near_dup.fingerprint(t, 5) for i, t in text.items()}
+    sets = {i: shingle_set(t) for i, t in text.items()}
+    root = {i: i for i in text}
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for a in text:
+        for b in text:
+            if a < b and ((prints[a] ^ prints[b]).bit_count() <= 2 or jaccard(sets[a], sets[b]) >= 0.8):
+                x, y = sorted((top(a), top(b)))
+                root[y] = x
+    return {top(i) for i in text}
+
+
 def test_near_dup(docs, empty):
     known = docs.where("doc_id is not null")
     text = {r["doc_id"]: r["text"] for r in known.select("doc_id", "text").collect()}
@@ -207,7 +235,7 @@ def test_near_dup(docs, empty):
             assert int(r["fingerprint"], 16) == (prints | long)[r["doc_id"]] and r["component_id"] == want[r["doc_id"]]
     kept = near_dup.keep_first(docs)
     assert kept.columns == docs.columns
-    assert sorted(r["doc_id"] for r in kept.where("doc_id is not null").collect()) == sorted(set(want.values()))
+    assert sorted(r["doc_id"] for r in kept.where("doc_id is not null").collect()) == sorted(grouped(text))
     assert near_dup.near_duplicates(empty).count() == 0 and near_dup.keep_first(empty).count() == 0
 
 

@@ -7,7 +7,7 @@ import pytest
 from treestore.llm import mixing, near_dup, quality_rules
 
 corpus_pipeline = pytest.importorskip("corpus_pipeline")
-from test_operators import brute_components, brute_lines, measures, words  # noqa: E402
+from test_operators import brute_lines, grouped, measures, words  # noqa: E402
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -62,11 +62,39 @@ def test_lines(stages):
 
 
 def test_near(stages):
-    prints = {r["doc_id"]: near_dup.fingerprint(r["text"]) for r in stages[2]}
-    want = set(brute_components(prints).values())
+    want = grouped({r["doc_id"]: r["text"] for r in stages[2]})
     assert sorted(r["doc_id"] for r in stages[3]) == sorted(want) and set(stages[3]) <= set(stages[2])
 
 
+def test_near_copies_beyond_the_radius(spark):
+    """Copies with a few words changed, in and out of a large group that shares every band, and texts that share a passage only."""
+    import random
+
+    rng = random.Random(5)
+    vocabulary = [f"w{k}" for k in range(3000)]
+    passage = [rng.choice(vocabulary) for _ in range(60)]
+    text = {}
+    for k in range(40):
+        base = [rng.choice(vocabulary) for _ in range(160)]
+        text[10 * k] = " ".join(base)
+        for m, changes in enumerate((1, 2, 3, 4, 12)):
+            other = list(base)
+            for at in rng.sample(range(160), changes):
+                other[at] = "changed"
+            text[10 * k + m + 1] = " ".join(other)
+        text[10 * k + 8] = " ".join(passage + base[:5] + [rng.choice(vocabulary) for _ in range(100)])
+    base = [rng.choice(vocabulary) for _ in range(120)]
+    for k in range(300):
+        text[1000 + k] = " ".join(base[: k % 110] + [f"only{k}"] + base[k % 110 + 1 :])
+    text |= {2000: None, 2001: "", 2002: "one two", 2003: "One two", 2004: "one two three"}
+    rows = [(i, t, "x") for i, t in text.items()] + [(None, "one two", "x"), (1000, text[1000], "y")]
+    kept = near_dup.keep_first(spark.createDataFrame(rows, "doc_id long, text string, fp string"))
+    got = [r["doc_id"] for r in kept.collect()]
+    assert kept.columns == ["doc_id", "text", "fp"] and got.count(None) == 1
+    assert sorted(i for i in got if i is not None) == sorted(grouped(text))
+    assert 1000 in got and sum(1000 <= i < 2000 for i in got if i is not None) == 1
+
+
 def test_mix(stages):
     text = {r["doc_id"]: r["text"] for r in stages[3]}
     size, got, repeats = Counter(), Counter(), Counter()
