@@ -19,6 +19,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
@@ -152,21 +153,21 @@ def led(firsts: DataFrame, orders: list[Column], radius: int) -> DataFrame:
     return found.where(F.bit_count(F.col("u").bitwiseXOR(F.col("fp"))) > radius).select("u", F.col("fp").alias("v")).distinct()
 
 
-def compared(pairs: DataFrame, firsts: DataFrame, docs: DataFrame, shingle: int, least: tuple[int, int] = ALIKE) -> DataFrame:
-    """Those pairs whose texts' sets of shingles have a Jaccard similarity of `least` or more; docs is (doc_id, text)."""
-    pairs = materialize(pairs, "pairs")
-    wanted = pairs.select(F.explode(F.array("u", "v")).alias("fp")).distinct()
-    ids = firsts.join(wanted, "fp", "left_semi").select("first")
+def sets_of(pairs: list[DataFrame], firsts: DataFrame, docs: DataFrame, shingle: int) -> DataFrame:
+    """fp, hashes: the whole sets of shingles of all texts in the pairs. Their ids are a table, so that a small one needs no shuffle of texts."""
+    wanted = reduce(DataFrame.unionAll, [p.select(F.explode(F.array("u", "v")).alias("fp")) for p in pairs]).distinct()
+    ids = materialize(firsts.join(wanted, "fp", "left_semi").select("first"), "wanted")
     rows = docs.join(ids, F.col("doc_id") == F.col("first"), "left_semi")
-    sets = materialize(shingle_sets(rows, "doc_id", "text", shingle).groupBy("fp").agg(F.first("hashes").alias("hashes")), "sets")
+    return materialize(shingle_sets(rows, "doc_id", "text", shingle).groupBy("fp").agg(F.first("hashes").alias("hashes")), "sets")
+
+
+def compared(pairs: DataFrame, sets: DataFrame, least: tuple[int, int] = ALIKE) -> DataFrame:
+    """Those pairs whose sets have a Jaccard similarity of `least` or more."""
     both = pairs.join(sets.select(F.col("fp").alias("u"), F.col("hashes").alias("hu")), "u")
     both = both.join(sets.select(F.col("fp").alias("v"), F.col("hashes").alias("hv")), "v")
     common = F.size(F.array_intersect("hu", "hv")).cast("long")
     union = F.size("hu").cast("long") + F.size("hv") - common
-    edges = materialize(both.where(common * least[1] >= union * least[0]).select("u", "v"), "alike")
-    for table in (pairs, sets):
-        drop_table(table)
-    return edges
+    return materialize(both.where(common * least[1] >= union * least[0]).select("u", "v"), "alike")
 
 
 def alike(near: DataFrame, docs: DataFrame, prints: DataFrame, shingle: int, radius: int) -> DataFrame:
@@ -179,13 +180,15 @@ def alike(near: DataFrame, docs: DataFrame, prints: DataFrame, shingle: int, rad
         prints.where("doc_id is not null and bands is not null").groupBy("fp").agg(F.min("doc_id").alias("first"), F.min_by("bands", "doc_id").alias("bands")),
         "banded",
     )
-    close = compared(led(firsts, [F.lit(0)], radius), firsts, docs, shingle)
-    joined = materialize(components(near.union(close)), "joined")
-    pairs = led(firsts, [1 + F.col("band") % ORDERS, 1 + (F.col("band") + ORDERS // 2) % ORDERS], radius)
+    one = materialize(led(firsts, [F.lit(0)], radius), "pairs")
+    more = materialize(led(firsts, [1 + F.col("band") % ORDERS, 1 + (F.col("band") + ORDERS // 2) % ORDERS], radius), "pairs")
+    sets = sets_of([one, more], firsts, docs, shingle)
+    joined = materialize(components(near.union(compared(one, sets))), "joined")
+    apart = more
     for end in ("u", "v"):
-        pairs = pairs.join(joined.select(F.col("node").alias(end), F.col("root").alias(f"{end}_root")), end, "left")
-    apart = pairs.where(F.coalesce("u_root", "u") != F.coalesce("v_root", "v")).select("u", "v")
-    return joined.select(F.col("node").alias("u"), F.col("root").alias("v")).union(compared(apart, firsts, docs, shingle))
+        apart = apart.join(joined.select(F.col("node").alias(end), F.col("root").alias(f"{end}_root")), end, "left")
+    apart = apart.where(F.coalesce("u_root", "u") != F.coalesce("v_root", "v")).select("u", "v")
+    return joined.select(F.col("node").alias("u"), F.col("root").alias("v")).union(compared(apart, sets))
 
 
 def ball(radius: int) -> list[int]:
