@@ -263,11 +263,14 @@ def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     prints = materialize(signatures(docs, id_col, text_col, shingle), "prints")
     texts = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     edges = alike(near_links(prints, radius), texts, prints, shingle, radius)
-    keep = materialize(classes(prints, radius, edges).select(F.col("component_id").alias("keep_id")).where("keep_id is not null").distinct(), "keep")
+    kept = classes(prints, radius, edges).select(F.col("component_id").alias("keep_id")).where("keep_id is not null").distinct()
+    times = prints.groupBy("doc_id").agg(F.count(F.lit(1)).alias("times"))
+    keep = materialize(kept.join(times, F.col("keep_id") == F.col("doc_id")).select("keep_id", "times"), "keep")
     rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), F.col(id_col).alias("rid"))
-    kept = rows.where("rid is not null").join(keep, F.col("rid") == F.col("keep_id"), "left_semi")
-    kept = kept.withColumn("nth", F.row_number().over(Window.partitionBy("rid").orderBy("rid"))).where("nth = 1")
-    return kept.select("row.*").union(rows.where("rid is null").select("row.*"))
+    once = rows.join(keep.where("times = 1"), F.col("rid") == F.col("keep_id"), "left_semi")
+    many = rows.join(keep.where("times > 1"), F.col("rid") == F.col("keep_id"), "left_semi")  # only these are shuffled to be counted
+    many = many.withColumn("nth", F.row_number().over(Window.partitionBy("rid").orderBy("rid"))).where("nth = 1")
+    return once.select("row.*").union(many.select("row.*")).union(rows.where("rid is null").select("row.*"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
