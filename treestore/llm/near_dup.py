@@ -142,11 +142,21 @@ def shingle_sets(docs: DataFrame, id_col: str, text_col: str, shingle: int) -> D
     return by_text(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col)), f"doc_id {kind}, fp bigint, hashes array<bigint>", work)
 
 
-def led(firsts: DataFrame, orders: list[Column], radius: int) -> DataFrame:
-    """Pairs u, v of fingerprints beyond the radius that share a band, u being the band's first by one of the orders (seeds by band)."""
+def shared_bands(firsts: DataFrame) -> DataFrame:
+    """fp, band, key of the bands that stand at several fingerprints.
+
+    Most stand at one: counting keys alone sheds them before fingerprints are shuffled. Up to the broadcast threshold the shared keys
+    are looked up without a shuffle; above it they are joined, where the adaptive planner splits a key that holds many rows.
+    """
     near = firsts.select("fp", F.posexplode("bands").alias("band", "key"))
+    often = materialize(near.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key"), "often")
+    return materialize(near.join(often, "key", "left_semi").select("fp", "band", "key"), "shared")
+
+
+def led(near: DataFrame, orders: list[Column], radius: int) -> DataFrame:
+    """Pairs u, v of fingerprints beyond the radius that share a band, u being the band's first by one of the orders (seeds by band)."""
     first = [F.min_by("fp", F.xxhash64("fp", seed)) for seed in orders]
-    leaders = near.groupBy("key").agg(F.array_distinct(F.array(*first)).alias("us"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    leaders = near.groupBy("key").agg(F.array_distinct(F.array(*first)).alias("us"))
     leaders = leaders.select("key", F.explode("us").alias("u"), F.sequence(F.lit(0), F.lit(SPLITS - 1)).alias("splits"))
     leaders = leaders.select("key", "u", F.explode("splits").alias("split"))
     found = near.withColumn("split", F.pmod(F.xxhash64("fp"), F.lit(SPLITS)).cast("int")).join(leaders, ["key", "split"])
@@ -180,8 +190,9 @@ def alike(near: DataFrame, docs: DataFrame, prints: DataFrame, shingle: int, rad
         prints.where("doc_id is not null and bands is not null").groupBy("fp").agg(F.min("doc_id").alias("first"), F.min_by("bands", "doc_id").alias("bands")),
         "banded",
     )
-    one = materialize(led(firsts, [F.lit(0)], radius), "pairs")
-    more = materialize(led(firsts, [1 + F.col("band") % ORDERS, 1 + (F.col("band") + ORDERS // 2) % ORDERS], radius), "pairs")
+    near_bands = shared_bands(firsts)
+    one = materialize(led(near_bands, [F.lit(0)], radius), "pairs")
+    more = materialize(led(near_bands, [1 + F.col("band") % ORDERS, 1 + (F.col("band") + ORDERS // 2) % ORDERS], radius), "pairs")
     sets = sets_of([one, more], firsts, docs, shingle)
     joined = materialize(components(near.union(compared(one, sets))), "joined")
     apart = more
