@@ -5,8 +5,6 @@ from __future__ import annotations
 import contextlib
 import ctypes
 import gc
-import tempfile
-import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
@@ -15,6 +13,8 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from treestore.io import hadoop_path, materialize, shared_dir
+
 #: The white space that separates words, as a character class and as characters.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 SPACE_CHARS = " \t\n\x0b\x0c\r"
@@ -24,32 +24,6 @@ RUN_BYTES = 2_000_000
 ARROW_BYTES = 8 << 20
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a local one where that is unset."""
-    conf = spark.conf.get("spark.checkpoint.dir", None)
-    if conf:
-        return conf
-    held = spark.sparkContext.getCheckpointDir()
-    if not held:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="treestore-"))
-        held = spark.sparkContext.getCheckpointDir()
-    return held
-
-
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Write df once as Parquet in the shared folder and read it back: cuts lineage, survives lost executors.
-
-    The table is removed when the session's file systems close.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    jvm = spark.sparkContext._jvm
-    at = jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(at)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def drop_table(df: DataFrame) -> None:
     """Remove the files of a materialized table that nothing reads any more."""
     for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
@@ -57,8 +31,8 @@ def drop_table(df: DataFrame) -> None:
 
 
 def drop_path(spark: SparkSession, path: str) -> None:
-    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+    fs, at = hadoop_path(spark, path)
+    fs.delete(at, True)
 
 
 def runs_of(column: pa.Array, most: int = RUN_BYTES) -> Iterator[tuple[int, int]]:
