@@ -13,15 +13,13 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treestore.io import hadoop_path, materialize, shared_dir
+from treestore.io import ARROW_BYTES, bound_batches, hadoop_path, materialize, shared_dir
 
 #: The white space that separates words, as a character class and as characters.
 SPACE_CLASS = r"[\x20\x09-\x0D]"
 SPACE_CHARS = " \t\n\x0b\x0c\r"
 #: Texts are handed to numpy or to a tokenizer in runs of about this many bytes.
 RUN_BYTES = 2_000_000
-#: Bytes of an Arrow batch that goes to a Python worker.
-ARROW_BYTES = 8 << 20
 
 
 def drop_table(df: DataFrame) -> None:
@@ -47,15 +45,6 @@ def runs_of(column: pa.Array, most: int = RUN_BYTES) -> Iterator[tuple[int, int]
         at = to
 
 
-def bound_batches(spark: SparkSession) -> None:
-    """Batches to Python workers end at ARROW_BYTES: ten thousand long texts would be more than a worker should hold."""
-    key = "spark.sql.execution.arrow.maxBytesPerBatch"
-    held = spark.conf.get(key, None)
-    size = spark.sparkContext._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(held) if held and held[0] != "-" else 0
-    if not 0 < size <= ARROW_BYTES:
-        spark.conf.set(key, str(ARROW_BYTES))
-
-
 def give_back() -> None:
     """Hand memory that a task has freed back to the system; idle workers stay alive between tasks."""
     gc.collect()
