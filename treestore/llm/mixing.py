@@ -240,10 +240,14 @@ def mixed_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     rows, pieces = mix(docs, id_col, text_col, source_col)
     parts = pieces.groupBy("rid", "th", "start", "epoch").agg(F.sum("n").alias("n"), F.sort_array(F.collect_list(F.struct("first", "n"))).alias("spans"))
     parts = materialize(parts.groupBy("rid", "th", "start").agg(F.collect_list(F.struct("n", "spans")).alias("epochs")), "mix-parts")
+    # texts of rows that nothing else is alike to are shuffled once, for the join; only the others are numbered among their like before
+    often = materialize(rows.groupBy("rid", "th").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("rid", "th"), "mix-often")
     nth = F.row_number().over(Window.partitionBy("rid", "th").orderBy("th"))
-    parts = parts.withColumn("nth", nth).drop("start")
-    whole = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), *identity(docs, id_col, text_col, source_col)).withColumn("nth", nth)
-    out = whole.join(parts, ["rid", "th", "nth"]).select("row", F.explode("epochs").alias("e"))
+    whole = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), *identity(docs, id_col, text_col, source_col))
+    alone, alike = (tuple(df.join(often, ["rid", "th"], kind) for df in (whole, parts.drop("start"))) for kind in ("left_anti", "left_semi"))
+    once = alone[0].join(alone[1], ["rid", "th"])
+    many = alike[0].withColumn("nth", nth).join(alike[1].withColumn("nth", nth), ["rid", "th", "nth"]).drop("nth")
+    out = once.unionByName(many).select("row", F.explode("epochs").alias("e"))
     out = out.withColumn("words", words_of(F.col(f"row.{text_col}")))
     cut = F.array_join(F.flatten(F.transform("e.spans", lambda s: F.slice(F.col("words"), s["first"].cast("int") + 1, s["n"].cast("int")))), " ")
     text = F.when(F.col("e.n") == F.size("words"), F.col(f"row.{text_col}")).otherwise(cut)
