@@ -45,3 +45,17 @@ def test_zone_of_dates_and_numbers():
     numbers = [x for x in map(python_number, values) if x is not None]
     assert numeric_zone(pa.array(values)) == (min(numbers), max(numbers))
     assert numeric_zone(pa.array(values[:2])) == (None, None)
+
+
+def test_large_index_writes_the_same_nodes(spark, small, monkeypatch):
+    """An index that is too large to broadcast takes the node table; nodes and index are the same."""
+    import treestore.store
+
+    records = CORPORA["geo"](spark, small)
+    s = Store.create(spark, records)
+    monkeypatch.setattr(treestore.store, "BROADCAST_ROWS", 0)
+    big = Store.create(spark, records)
+    assert s._nodes is None and big._nodes is not None
+    columns = ["doc_id", "nid", "pnid", "depth", "eid", "name", "anc", "idx", "value"]
+    rows = lambda x: sorted(map(tuple, x.nodes.select(*columns).collect()), key=lambda r: r[1])
+    assert rows(s) == rows(big) and len(rows(s)) == s.msi.agg({"n_ext": "sum"}).first()[0]
