@@ -4,10 +4,15 @@ import pytest
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from treestore import measures, store
+from treestore.baselines import indexes
 from treestore.operators import blocks as B
+from treestore.operators import number
 from treestore.operators.index import merge_partials, pointers
 from treestore.operators.number import Numbered
+from treestore.queries import QUERIES
 from treestore.sources.corpora import CORPORA
+from treestore.store import store_of
 
 
 @pytest.mark.parametrize("corpus, key", [("order_book_sparse", "index_node"), ("line_table", "name")])
@@ -24,3 +29,42 @@ def test_sizes_of_one_scan_are_those_of_the_blocks(spark, small, corpus, key):
     for k, mode in enumerate(("count", "bytes")):
         cut = B.cut_blocks(values, mode, max_records=100, max_bytes=1024)
         assert got[k] == tuple(cut.agg(F.count(F.lit(1)), F.sum("comp_bytes"), F.sum("raw_bytes")).first())
+
+
+def test_bisimulation_of_the_index_is_that_of_the_nodes(spark, small):
+    """Refining the index gives the blocks that refining all nodes does, as index rows with the same sizes; here it has fewer than the index."""
+    for corpus, fewer in (("geo", False), ("order_book_sparse", True)):
+        s = store_of(spark, small, corpus)
+        held = indexes.index_rows(s.msi)
+        rows = lambda nodes, blocks: sorted(map(tuple, indexes.block_tree(nodes, blocks).collect()))
+        got = rows(held, indexes.fb_of_index(s.msi))
+        assert got == rows(held, indexes.fb_index(held)) == rows(s.nodes, indexes.fb_index(s.nodes)) and sum(r[3] for r in got) == s.nodes.count()
+        assert len(got) < s.msi.count() if fewer else len(got) <= s.msi.count()
+
+
+def test_the_bisimulation_query_makes_no_store(spark, small, monkeypatch):
+    monkeypatch.setattr(store, "_stores", {})
+    monkeypatch.setattr(store.Store, "create", lambda *_: 1 / 0)
+    assert QUERIES["fb_index_feed"](spark, small).first()["blocks"] > 1
+    assert {r["corpus"] for r in measures.acceleration(spark, small, ("feed",)).collect()} == {"feed"}
+
+
+@pytest.mark.parametrize("corpus, equiv", [("prose_tree", "ordered"), ("trade_sparse", "ordered"), ("order_book_sparse", "set"), ("web", "ordered")])
+def test_sizes_of_records_are_those_of_the_index(spark, small, monkeypatch, corpus, equiv):
+    """Sizes and names come from a scan of the records alone, whatever the folder forgets, and are those of the whole store."""
+    records = CORPORA[corpus](spark, small)
+    s = store_of(spark, small, corpus, equiv)
+    monkeypatch.setattr(number, "SIZED_CLASSES", 50)
+    want = s.msi.agg(F.sum("n_ext"), F.count(F.lit(1)), F.max("depth")).first()
+    assert tuple(number.index_size(records, equiv).first()) == tuple(want)
+    counts = lambda df: sorted(map(tuple, df.collect()))
+    assert counts(number.name_counts(records)) == counts(s.msi.groupBy("name").agg(F.sum("n_ext")))
+    with pytest.raises(ValueError):
+        number.index_size(records, "branch")
+
+
+def test_prose_sizes_make_no_store(spark, small, monkeypatch):
+    monkeypatch.setattr(store, "_stores", {})
+    monkeypatch.setattr(store.Store, "create", lambda *_: 1 / 0)
+    counted = sum(r["n"] for r in QUERIES["names_prose_tree"](spark, small).collect())
+    assert QUERIES["msi_size_prose_tree"](spark, small).first()["nodes"] == counted
