@@ -68,3 +68,13 @@ def test_prose_sizes_make_no_store(spark, small, monkeypatch):
     monkeypatch.setattr(store.Store, "create", lambda *_: 1 / 0)
     counted = sum(r["n"] for r in QUERIES["names_prose_tree"](spark, small).collect())
     assert QUERIES["msi_size_prose_tree"](spark, small).first()["nodes"] == counted
+
+
+@pytest.mark.parametrize("text", ["//s[wt/wh]", "//wa[not(descendant::wt)]", "//doc[count(s) > 20]/s/*"])
+def test_selection_by_joins_folds_nothing(spark, small, monkeypatch, text):
+    """The prose queries number texts laid out as they came, and select what the index does, without one."""
+    want = sorted(map(tuple, store_of(spark, small, "prose_tree").query(text).select("nid", "name").collect()))
+    assert "tree" not in CORPORA["prose"](spark, small).df.columns
+    monkeypatch.setattr(number.Numbering, "codes", lambda *_: 1 / 0)
+    monkeypatch.setattr(number, "PLAIN_NODES", 3000)
+    assert sorted(map(tuple, store.select_in(spark, small, "prose_tree", text).collect())) == want and want
