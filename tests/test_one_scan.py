@@ -78,3 +78,14 @@ def test_selection_by_joins_folds_nothing(spark, small, monkeypatch, text):
     monkeypatch.setattr(number.Numbering, "codes", lambda *_: 1 / 0)
     monkeypatch.setattr(number, "PLAIN_NODES", 3000)
     assert sorted(map(tuple, store.select_in(spark, small, "prose_tree", text).collect())) == want and want
+
+
+@pytest.mark.parametrize("corpus, name", [("order_book", "total"), ("line_table", "@ID")])
+def test_stream_of_one_name(spark, small, monkeypatch, corpus, name):
+    """The values of one name, taken from the records, are those of the store; nothing is folded."""
+    s = store_of(spark, small, corpus)
+    want = sorted(map(tuple, B.streams(s.nodes).where(F.col("eid") == s.names.index(name) + 1).select("eid", "nid", "value").collect()))
+    monkeypatch.setattr(number.Numbering, "codes", lambda *_: 1 / 0)
+    monkeypatch.setattr(number, "PLAIN_NODES", 500)
+    got = Numbered(spark, CORPORA[corpus](spark, small)).stream(name).select("eid", "nid", "value")
+    assert sorted(map(tuple, got.collect())) == want and want
