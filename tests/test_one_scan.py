@@ -13,6 +13,7 @@ from treestore.operators.number import Numbered
 from treestore.queries import QUERIES
 from treestore.sources.corpora import CORPORA
 from treestore.store import store_of
+from treestore.workloads import SHARES, cut_points
 
 
 @pytest.mark.parametrize("corpus, key", [("order_book_sparse", "index_node"), ("line_table", "name")])
@@ -89,3 +90,20 @@ def test_stream_of_one_name(spark, small, monkeypatch, corpus, name):
     monkeypatch.setattr(number, "PLAIN_NODES", 500)
     got = Numbered(spark, CORPORA[corpus](spark, small)).stream(name).select("eid", "nid", "value")
     assert sorted(map(tuple, got.collect())) == want and want
+
+
+def test_stream_of_one_name_lays_out_no_trees(spark, small, monkeypatch):
+    """Only sizes, names and the one name's values are laid out."""
+    monkeypatch.setattr(number, "laid_out", lambda *_: 1 / 0)
+    assert Numbered(spark, CORPORA["order_book"](spark, small)).stream("total").count() == spark.read.parquet(f"{small}/orders.parquet").count()
+
+
+@pytest.mark.parametrize("n", [0, 1, 7, 999, 1000])
+def test_cut_points_by_counts(spark, monkeypatch, n):
+    """Exact percentiles without a task that holds all numbers: equal ones, nulls and an empty column too."""
+    values = spark.range(n).select((F.xxhash64("id") % 401).cast("decimal(38,6)").alias("x")).union(spark.range(3).select(F.lit(None).cast("decimal(38,6)")))
+    flat = [q for qs in SHARES.values() for q in qs]
+    want = list(values.agg(*[F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY x)").alias(f"q{k}") for k, q in enumerate(flat)]).first())
+    monkeypatch.setattr(F, "expr", lambda *_: 1 / 0)
+    got = cut_points(values)
+    assert [x for g in SHARES for x in got[g]] == want and list(got) == list(SHARES)
